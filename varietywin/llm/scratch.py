@@ -39,3 +39,11 @@ def text_slices(texts: list[str | None], most_chars: int = 4_000_000) -> Iterato
             lo, size = i + 1, 0
     if lo < len(texts):
         yield lo, len(texts)
+
+
+def release(spark: SparkSession) -> None:
+    """Let Spark drop the shuffle files of plans that nobody holds any more; it does so when the driver collects garbage."""
+    import gc
+
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
