@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from varietywin.llm import bit_sliced_topk, packing, quality_rules, simhash, token_store, word_substrings
+from varietywin.llm import bit_sliced_topk, byte_substrings, packing, quality_rules, simhash, token_store, word_substrings
 from varietywin.llm.scratch import cut, new_path
 
 
@@ -48,8 +48,21 @@ def op9_quality_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.quality_report(_table(spark, sf_dir, "documents"))
 
 
+def op10_bounded_bwt_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return byte_substrings.repeated_bytes(_table(spark, sf_dir, "documents"), window=200)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_bit_sliced_topk, op3_token_store, op5_best_two_fit, op7_fixed_block_anchors, op8_bit_sliced_simhash, op9_quality_cascade)}
+    operators = (
+        op1_bit_sliced_topk,
+        op3_token_store,
+        op5_best_two_fit,
+        op7_fixed_block_anchors,
+        op8_bit_sliced_simhash,
+        op9_quality_cascade,
+        op10_bounded_bwt_repeats,
+    )
+    return {f.__name__: f for f in operators}
 
 
 _OP1_SQL = """

@@ -13,6 +13,10 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
+#: Stands for a null doc_id in packed arrays.
+NULL_ID = -(1 << 63)
+
+
 def planes(values: np.ndarray) -> bytes:
     v = np.ascontiguousarray(values)
     return v.view(np.uint8).reshape(-1, v.itemsize).T.tobytes()
@@ -55,7 +59,7 @@ def numbered(docs: DataFrame) -> DataFrame:
 
 def shard_of(doc_id: str, variant: str, shards: int) -> F.Column:
     """The shard of a document; shard_numbers gives the same in numpy."""
-    return F.pmod(F.coalesce(F.col(doc_id), F.lit(0)) + F.col(variant), F.lit(shards)).cast("int")
+    return F.pmod(F.coalesce(F.col(doc_id), F.lit(NULL_ID)) + F.col(variant), F.lit(shards)).cast("int")
 
 
 def shard_numbers(doc_ids: np.ndarray, variants: np.ndarray, shards: int) -> np.ndarray:
