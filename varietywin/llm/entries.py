@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from varietywin.llm import bit_sliced_topk, byte_substrings, packing, quality_rules, simhash, token_store, word_substrings
+from varietywin.llm import bit_sliced_topk, byte_substrings, packing, quality_rules, simhash, token_store, word_substrings, wrapper_induction
 from varietywin.llm.scratch import cut, new_path
 
 
@@ -26,6 +26,10 @@ def op1_bit_sliced_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bit_sliced_topk.search(codes, codes.where(F.col("vec_id") % 20 == 0), k=20)
 
 
+def op2_wrapper_induction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return wrapper_induction.extract_pages(_table(spark, sf_dir, "pages"))
+
+
 def op3_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = new_path(spark, "tokens")
     token_store.write_tokens(_table(spark, sf_dir, "documents"), path, word_bpe_path(), end_id=2)
@@ -55,6 +59,7 @@ def op10_bounded_bwt_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     operators = (
         op1_bit_sliced_topk,
+        op2_wrapper_induction,
         op3_token_store,
         op5_best_two_fit,
         op7_fixed_block_anchors,
