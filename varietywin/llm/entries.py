@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from varietywin.llm import bit_sliced_topk, byte_substrings, packing, quality_rules, simhash, token_store, word_substrings, wrapper_induction
+from varietywin.llm import bit_sliced_topk, byte_substrings, line_join, packing, piece_lattice, quality_rules, simhash, token_store, word_substrings, wrapper_induction
 from varietywin.llm.scratch import cut, new_path
 
 
@@ -30,6 +30,20 @@ def op2_wrapper_induction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return wrapper_induction.extract_pages(_table(spark, sf_dir, "pages"))
 
 
+def piece_bpe_path() -> str:
+    from varietywin import _tokenizer_assets
+
+    return _tokenizer_assets.path("piece_bpe_32k.model")
+
+
+def op4_n_best_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return piece_lattice.encode_n_best(_table(spark, sf_dir, "documents"), piece_bpe_path(), n=3)
+
+
+def op6_line_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_join.repeated_lines(_table(spark, sf_dir, "documents"))
+
+
 def op3_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = new_path(spark, "tokens")
     token_store.write_tokens(_table(spark, sf_dir, "documents"), path, word_bpe_path(), end_id=2)
@@ -61,7 +75,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         op1_bit_sliced_topk,
         op2_wrapper_induction,
         op3_token_store,
+        op4_n_best_pieces,
         op5_best_two_fit,
+        op6_line_join,
         op7_fixed_block_anchors,
         op8_bit_sliced_simhash,
         op9_quality_cascade,

@@ -277,7 +277,7 @@ def _replaced(docs: DataFrame, slim: DataFrame, changed: DataFrame, columns: lis
         raise ValueError("columns _v and _text are reserved")
     single = slim.schema["variant"].nullable is False and not slim.select("variant").where("variant > 0").limit(1).count()
     keyed = docs.withColumn("_v", F.lit(0)) if single else docs.withColumn("_v", F.row_number().over(packed.Window.partitionBy("doc_id").orderBy("text")) - 1)
-    joined = keyed.join(changed, (F.col("doc_id") == F.col("_id")) & (F.col("_v") == F.col("_variant")), "left")
+    joined = keyed.join(changed, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_v") == F.col("_variant")), "left")
     text = F.coalesce(F.col("_text"), keyed["text"])
     kept = joined.where(F.col("_text").isNull() | (F.translate("_text", " \t\n\x0b\x0c\r", "") != ""))
     return kept.select(*(text.alias("text") if c == "text" else keyed[f"`{c}`"] for c in columns))
