@@ -3,19 +3,51 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from varietywin.llm import entries, packing
+from varietywin.llm import entries, line_join, packing, quality_rules, simhash, word_substrings
 from varietywin.llm.scratch import cut
 
 
+def _recounted(docs: DataFrame) -> DataFrame:
+    """n_chars as the changed text has it, where the table has that column."""
+    return docs.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else docs
+
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that no quality rule rejects."""
+    return quality_rules.quality_filter(docs)
+
+
+def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Lines with an earlier match go; documents that keep no word go."""
+    return _recounted(line_join.remove_repeated_lines(docs))
+
+
+def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each component of close fingerprints stays."""
+    return simhash.simhash_dedup(docs)
+
+
+def substring_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Words in windows that an earlier document has go; documents that keep no word go."""
+    return _recounted(word_substrings.remove_repeated_words(docs))
+
+
 def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Every piece of every document with its sequence and offset."""
     return packing.pack_documents(docs, entries.word_bpe_path())
 
 
-STAGES = [("best-fit packing", best_fit_packing)]
+STAGES = [
+    ("quality rules", quality),
+    ("line dedup", line_dedup),
+    ("SimHash near-dedup", near_dedup),
+    ("substring dedup", substring_dedup),
+    ("best-fit packing", best_fit_packing),
+]
 
-#: SQL has no byte-pair tokenizer.
+#: SQL has neither the fingerprints nor a byte-pair tokenizer.
 ORACLE_SQL = None
 
 
