@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from varietywin.llm.scratch import cut, text_slices
-from varietywin.llm.word_memo import WordMemo
+from varietywin.llm.word_memo import word_memo
 
 PIECE_SCHEMA = "doc_id bigint, piece int, start bigint, length bigint, ids_crc32 bigint"
 PACKED_SCHEMA = PIECE_SCHEMA + ", sequence_id bigint, offset bigint"
@@ -26,7 +26,7 @@ def cut_pieces(docs: DataFrame, tokenizer_path: str, end_id: int, capacity: int)
     """Encode each text (null: empty) plus end_id; documents beyond capacity fall into capacity-sized pieces."""
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo = WordMemo(tokenizer_path)
+        memo = word_memo(tokenizer_path)
         end = np.array([end_id], "<u4").tobytes()
         for batch in batches:
             texts = batch.column(1).to_pylist()

@@ -19,9 +19,11 @@ from pyspark.sql import functions as F
 
 from varietywin.llm.elias_fano import EliasFano
 from varietywin.llm.scratch import text_slices
-from varietywin.llm.word_memo import WordMemo
+from varietywin.llm.word_memo import word_memo
 
 SEGMENT = 1 << 20
+#: Starts of so many segments (under 10 MB) may be broadcast.
+BROADCAST_SEGMENTS = 200_000
 STORE_SCHEMA = "shard int, segment int, doc_ids array<bigint>, n_tokens bigint, id_bytes int, bounds binary, ids binary"
 READ_SCHEMA = "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint"
 
@@ -42,7 +44,7 @@ def write_tokens(docs: DataFrame, path: str, tokenizer_path: str, end_id: int) -
     """
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo = WordMemo(tokenizer_path)
+        memo = word_memo(tokenizer_path)
         id_bytes = 2 if max(memo.tokenizer.get_vocab_size() - 1, end_id) < 1 << 16 else 4
         end = np.array([end_id], "<u4").tobytes()
         shard, number, doc_ids, parts, size = TaskContext.get().partitionId(), 0, [], [], 0
@@ -72,7 +74,8 @@ def read_tokens(spark: SparkSession, path: str) -> DataFrame:
     before = size.groupBy("shard").agg(F.sum("n_tokens").alias("n")).withColumn("shard_start", F.sum("n").over(Window.orderBy("shard")) - F.col("n")).drop("n")
     inside = Window.partitionBy("shard").orderBy("segment")
     starts = size.withColumn("base", F.sum("n_tokens").over(inside) - F.col("n_tokens")).join(before, "shard").select("shard", "segment", (F.col("base") + F.col("shard_start")).alias("base"))
-    # array_size-bounded rows, a few per file; the ids themselves are not shuffled when this side is small enough to broadcast.
+    if size.count() <= BROADCAST_SEGMENTS:  # else the ids are shuffled to their starts
+        starts = F.broadcast(starts)
     placed = store.join(starts, ["shard", "segment"]).select("base", "doc_ids", "id_bytes", "bounds", "ids")
 
     def decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

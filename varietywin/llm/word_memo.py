@@ -16,8 +16,18 @@ _ODD_SPACE = re.compile("[\x1c-\x1f]")
 _LONGEST = 64
 
 
+_OF_PROCESS: dict[str, WordMemo] = {}
+
+
+def word_memo(path: str) -> WordMemo:
+    """The memo of this Python worker, which outlives a task."""
+    if path not in _OF_PROCESS:
+        _OF_PROCESS[path] = WordMemo(path)
+    return _OF_PROCESS[path]
+
+
 class WordMemo:
-    def __init__(self, path: str, entries: int = 500_000):
+    def __init__(self, path: str, entries: int = 1_200_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -39,9 +49,9 @@ class WordMemo:
         plain = [c for c in chunks if "<|" not in c and self.mark not in c]
         if len(plain) < len(chunks):
             memo.update((c, self._whole(c)) for c in set(chunks).difference(plain))
-        for k in range(0, len(plain), 4096):
-            part = plain[k : k + 4096]
-            ids = np.array(self.tokenizer.encode(self.mark.join(part), add_special_tokens=False).ids, "<u4")
+        for k in range(0, len(plain), 1024):
+            part = plain[k : k + 1024]
+            ids = np.array(self.tokenizer.encode_batch_fast([self.mark.join(part)], add_special_tokens=False)[0].ids, "<u4")
             ends = np.flatnonzero(ids == self.mark_id)
             if len(ends) != len(part) - 1:
                 memo.update((c, self._whole(c)) for c in part)
