@@ -116,44 +116,30 @@ def tile_groups(copies: DataFrame, spec: SearchSpec, reduce: bool = True) -> Dat
     return copies.groupBy("stripe", "row").applyInArrow(run, schema)
 
 
-def as_swept(points: list[tuple], a: float, b: float, holds=None) -> list[frozenset]:
-    """Groups in the order and with the repeats of a plain two-way sweep, for small inputs.
+def _peaks(low: np.ndarray, high: np.ndarray) -> np.ndarray:
+    """Lower edges after which the next edge of any interval is an upper one (equal edges: lower ones come first)."""
+    t = np.unique(low)
+    ends = np.sort(high)
+    end_after = ends[np.searchsorted(ends, t, "left")]
+    return t[end_after < np.append(t[1:], np.inf)]
 
-    points: (id, x, y, ...). An active set is closed whenever a lower edge was followed by an upper edge; in it groups
-    close likewise from left to right, and a group replaces those it contains. Sets of different active sets are only
-    united, so repeats and contained groups remain. holds(ids): tested before containment (early filtering).
-    """
 
-    def edges(items: list[tuple], axis: int, size: float) -> list[tuple]:
-        return sorted([(p[axis] - size / 2, 0, k) for k, p in enumerate(items)] + [(p[axis] + size / 2, 1, k) for k, p in enumerate(items)])
-
-    def across(items: list[tuple]) -> list[frozenset]:
-        kept: list[frozenset] = []
-        live: set = set()
-        opened = False
-        for _, closing, k in edges(items, 1, a):
-            if not closing:
-                live.add(items[k][0])
-                opened = True
-                continue
-            if opened:
-                group = frozenset(live)
-                if (holds is None or holds(group)) and not any(group <= g for g in kept):
-                    kept = [g for g in kept if not g <= group] + [group]
-            opened = False
-            live.discard(items[k][0])
-        return kept
+def as_swept(points: list[tuple], a: float, b: float, holds=None) -> list[frozenset]:
+    """Groups as a sweep over sweeps leaves them, for small inputs: contained groups go only within one active set.
 
+    points: (id, x, y, ...). Active sets are what stands over the peaks in y, their groups what stands over the peaks
+    in x; the lists of different active sets are only put together, so repeats and contained groups remain.
+    holds(ids) is asked before containment, as early filtering does.
+    """
+    if not points:
+        return []
+    ids = np.array([p[0] for p in points])
+    x, y = (np.array([p[k] for p in points], float) for k in (1, 2))
     out: list[frozenset] = []
-    active: list[tuple] = []
-    opened = False
-    for _, closing, k in edges(points, 2, b):
-        if not closing:
-            active.append(points[k])
-            opened = True
-            continue
-        if opened:
-            out += across(active)
-        opened = False
-        active.remove(points[k])
+    for level in _peaks(y - b / 2, y + b / 2):
+        active = np.flatnonzero((y - b / 2 <= level) & (level <= y + b / 2))
+        at = x[active]
+        over = [frozenset(ids[active[(at - a / 2 <= t) & (t <= at + a / 2)]].tolist()) for t in _peaks(at - a / 2, at + a / 2)]
+        asked = [g for g in over if holds is None or holds(g)]
+        out += [g for g in asked if not any(g < other for other in asked)]
     return out
