@@ -28,11 +28,11 @@ COUNT_BITS, COUNT_PARTS = 18, 16
 OFFERED = 2
 _KEY = ("doc_ids", "variants", "lines")
 _LINE_SCHEMA = "bucket int, doc_ids binary, variants binary, lines binary, one binary, two binary"
-_POST_SCHEMA = "bucket int, doc_ids binary, variants binary, lines binary, codes binary, sizes binary, places binary, one binary, two binary"
+_POST_SCHEMA = "bucket int, doc_ids binary, variants binary, lines binary, codes binary, sizes binary, places binary, one binary, two binary, asks binary"
 _GONE_SCHEMA = "shard int, doc_ids binary, variants binary, lines binary"
 _ASK_SCHEMA = "shard int, doc_ids binary, variants binary, lines binary, pairs binary, later binary, more binary"
 _VERIFY_SCHEMA = "bucket int, doc_ids binary, variants binary, lines binary, pairs binary, later binary, more binary, ends binary, words binary"
-_TYPES = {"doc_ids": "<i8", "variants": "<i4", "lines": "<u4", "one": "<u8", "two": "<u8", "codes": "<u8", "sizes": "<u4", "places": "<u4", "pairs": "<u8", "later": "u1", "more": "u1", "ends": "<i8"}
+_TYPES = {"doc_ids": "<i8", "variants": "<i4", "lines": "<u4", "one": "<u8", "two": "<u8", "codes": "<u4", "sizes": "<u4", "places": "<u4", "pairs": "<u8", "later": "u1", "more": "u1", "asks": "u1", "ends": "<i8"}
 RESULT_SCHEMA = "doc_id bigint, n_lines bigint, n_removed bigint, kept_sha256 string"
 
 
@@ -71,6 +71,13 @@ class _Lines:
         at = np.array(doc, np.int64)
         self.key = {"doc_ids": np.array(ids, np.int64)[at], "variants": np.array(kinds, np.int32)[at], "lines": np.array(line, np.uint32)} if len(at) else {k: np.zeros(0, _TYPES[k]) for k in _KEY}
 
+    def ask(self, chosen: dict[tuple[int, int], set[int]] | None) -> None:
+        """Mark the lines that look for a partner (None: all)."""
+        self.asks = np.ones(len(self.sizes), np.uint8)
+        if chosen is not None:
+            keys = zip(*(self.key[n].tolist() for n in _KEY))
+            self.asks = np.array([k in chosen.get((d, v), ()) for d, v, k in keys], np.uint8)
+
     def set_hashes(self) -> tuple[np.ndarray, np.ndarray]:
         if not len(self.sizes):
             return np.zeros(0, np.uint64), np.zeros(0, np.uint64)
@@ -133,6 +140,21 @@ def _gone(key: dict[str, np.ndarray], shards: int) -> pa.Table:
     return _pack(packed.shard_numbers(key["doc_ids"], key["variants"], shards), key, _GONE_SCHEMA)
 
 
+def _open_lines(verified: DataFrame, shards: int) -> DataFrame:
+    """Line answers, marked open, of lines that matched nothing so far but had more candidates than were offered."""
+
+    def run(table: pa.Table) -> pa.Table:
+        got = _open(table, *_KEY, "later")
+        keys = np.stack([got[n].astype(np.int64) for n in _KEY], 1)
+        unique, number = np.unique(keys, axis=0, return_inverse=True)
+        matched = np.zeros(len(unique), bool)
+        matched[number[got["later"] == 1]] = True
+        left = unique[~matched]
+        return _gone({n: left[:, k] for k, n in enumerate(_KEY)}, shards)
+
+    return verified.groupBy("shard").applyInArrow(run, _GONE_SCHEMA)
+
+
 def _line_sets(answers: pa.Table) -> dict[tuple[int, int], set[int]]:
     got, out = _open(answers, *_KEY), {}
     for d, v, k in zip(*(got[n].tolist() for n in _KEY)):
@@ -140,12 +162,14 @@ def _line_sets(answers: pa.Table) -> dict[tuple[int, int], set[int]]:
     return out
 
 
-def _post(docs: pa.Table, answers: pa.Table, steps: np.ndarray, buckets: int) -> pa.Table:
-    """Prefix tokens of every line whose set is new, by bucket of the token."""
-    out, dropped = [], _line_sets(answers)
+def _post(docs: pa.Table, answers: pa.Table, steps: np.ndarray, buckets: int, all_ask: bool) -> pa.Table:
+    """Prefix tokens of every line whose set is new, by bucket of the token; all lines ask for partners, or the open ones."""
+    marks = answers["open"].to_numpy()
+    out, dropped, open_ = [], _line_sets(answers.filter(pa.array(marks == 0))), _line_sets(answers.filter(pa.array(marks == 1)))
     ids, kinds, texts = _ids(docs["doc_id"].to_pylist()), docs["variant"].to_pylist(), docs["text"].to_pylist()
     for lo, hi in text_slices(texts, 8_000_000):
         lines = _Lines(ids[lo:hi], kinds[lo:hi], texts[lo:hi], dropped)
+        lines.ask(None if all_ask else open_)
         if not len(lines.sizes):
             continue
         for at in range(0, len(lines.sizes), 1 << 16):
@@ -153,17 +177,19 @@ def _post(docs: pa.Table, answers: pa.Table, steps: np.ndarray, buckets: int) ->
             hashes = lines.hashes[lines.first[at] : lines.first[at] + sizes.sum()]
             number = np.repeat(np.arange(len(sizes), dtype=np.uint64), sizes)
             first = np.concatenate(([0], np.cumsum(sizes)))[:-1]
-            bit = hashes & np.uint64(127)
-            one = np.bitwise_xor.reduceat(np.where(bit < 64, np.uint64(1) << (bit & np.uint64(63)), np.uint64(0)), first)
-            two = np.bitwise_xor.reduceat(np.where(bit >= 64, np.uint64(1) << (bit & np.uint64(63)), np.uint64(0)), first)
+            bit = np.uint64(1) << (hashes & np.uint64(63))
+            upper = (hashes & np.uint64(64)) != 0
+            one = np.bitwise_xor.reduceat(np.where(upper, np.uint64(0), bit), first)
+            two = np.bitwise_xor.reduceat(np.where(upper, bit, np.uint64(0)), first)
             # Line number, rarity and hash in one sortable integer; tokens that collide stay apart as repeats.
             rare = steps[(hashes >> np.uint64(64 - COUNT_BITS)).astype(np.int64)].astype(np.uint64)
             code = np.sort(number << np.uint64(48) | rare << np.uint64(42) | hashes >> np.uint64(22)) & np.uint64((1 << 48) - 1)
             place = np.arange(len(code)) - first[number.astype(np.int64)]
             in_prefix = place < (sizes - (NUM * sizes + DEN - 1) // DEN + 1)[number.astype(np.int64)]
             own = number[in_prefix].astype(np.int64)
-            columns = {n: lines.key[n][at + own] for n in _KEY} | {"codes": code[in_prefix], "sizes": sizes[own], "places": place[in_prefix], "one": one[own], "two": two[own]}
-            out.append(_pack((packed.mixed(code[in_prefix]) % np.uint64(buckets)).astype(np.int64), columns, _POST_SCHEMA))
+            token = packed.mixed(code[in_prefix])  # tokens that meet in its lower half only bring more candidates
+            columns = {n: lines.key[n][at + own] for n in _KEY} | {"codes": token & np.uint64(0xFFFFFFFF), "sizes": sizes[own], "places": place[in_prefix], "one": one[own], "two": two[own], "asks": lines.asks[at + own]}
+            out.append(_pack(((token >> np.uint64(32)) % np.uint64(buckets)).astype(np.int64), columns, _POST_SCHEMA))
     return pa.concat_tables(out) if out else _pack(np.zeros(0, np.int64), {n: np.zeros(0, _TYPES[n]) for n in _TYPES}, _POST_SCHEMA)
 
 
@@ -174,14 +200,17 @@ def _overlap(total: np.ndarray) -> np.ndarray:
 
 def _candidates(table: pa.Table, shards: int, offered: int | None) -> pa.Table:
     """Requests for both lines of candidate pairs that share a prefix token, `offered` for each later line (None: all)."""
-    got = _open(table, *_KEY, "codes", "sizes", "places", "one", "two")
+    got = _open(table, *_KEY, "codes", "sizes", "places", "one", "two", "asks")
+    if not got["asks"].all():
+        with_asks = np.isin(got["codes"], np.unique(got["codes"][got["asks"] == 1]))
+        got = {n: v[with_asks] for n, v in got.items()}
     order = np.lexsort((got["lines"], got["variants"], got["doc_ids"], got["sizes"], got["codes"]))
     same = np.diff(got["codes"][order]) == 0
     shared = np.zeros(len(order), bool)
     shared[1:] = same
     shared[:-1] |= same
     order = order[shared]
-    code, size, place, one, two = (got[n][order].astype(np.int64) if n in ("sizes", "places") else got[n][order] for n in ("codes", "sizes", "places", "one", "two"))
+    code, size, place, one, two, asks = (got[n][order].astype(np.int64) if n in ("sizes", "places") else got[n][order] for n in ("codes", "sizes", "places", "one", "two", "asks"))
     line_order = np.lexsort((got["lines"][order], got["variants"][order], got["doc_ids"][order]))
     rank = np.empty(len(order), np.int64)
     rank[line_order] = np.arange(len(order))
@@ -201,9 +230,10 @@ def _candidates(table: pa.Table, shards: int, offered: int | None) -> pa.Table:
         fit = (bound >= least) & (differ <= total - 2 * least)
         a, b = live[fit], j[fit]
         a, b = np.where(rank[a] < rank[b], a, b), np.where(rank[a] < rank[b], b, a)
+        wanted = asks[b] == 1
         if offered is not None:
-            wanted = count[b] < offered
-            a, b = a[wanted], b[wanted]
+            wanted &= count[b] < offered
+        a, b = a[wanted], b[wanted]
         np.add.at(count, b, 1)
         early.append(a)
         late.append(b)
@@ -275,16 +305,18 @@ def _judged(docs: DataFrame) -> tuple[DataFrame, int]:
     release(spark)
 
     def joined(settled: DataFrame, offered: int | None) -> DataFrame:
-        posts = packed.by_shard(docs, settled, shards, lambda d, a: _post(d, a, steps.value, buckets), _POST_SCHEMA)
+        posts = packed.by_shard(docs, settled, shards, lambda d, a: _post(d, a, steps.value, buckets, offered is not None), _POST_SCHEMA)
         asks = cut(posts.groupBy("bucket").applyInArrow(lambda t: _candidates(t, shards, offered), _ASK_SCHEMA), "candidates")
+        del posts
         release(spark)
         lines = packed.by_shard(docs, asks, shards, lambda d, a: _bring(d, a, buckets), _VERIFY_SCHEMA)
         out = cut(lines.groupBy("bucket").applyInArrow(lambda t: _verify(t, shards), _ASK_SCHEMA), "verified")
+        del lines
         release(spark)
         return out
 
     def part_of(verified: DataFrame) -> DataFrame:
-        """Only rows with a match, as line answers; what is left open counts where nothing matched."""
+        """Only rows with a match, as line answers."""
 
         def run(table: pa.Table) -> pa.Table:
             got = _open(table, *_KEY, "later")
@@ -292,20 +324,13 @@ def _judged(docs: DataFrame) -> tuple[DataFrame, int]:
 
         return verified.groupBy("shard").applyInArrow(run, _GONE_SCHEMA)
 
-    def n_open(verified: DataFrame) -> int:
-        def run(table: pa.Table) -> pa.Table:
-            got = _open(table, *_KEY, "later")
-            keys = list(zip(*(got[n].tolist() for n in _KEY)))
-            matched = {k for k, x in zip(keys, got["later"].tolist()) if x}
-            return pa.table([pa.array([len({k for k, x in zip(keys, got["later"].tolist()) if not x} - matched)], pa.int64())], names=["n"])
-
-        return verified.groupBy("shard").applyInArrow(run, "n bigint").agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
-
-    first = joined(equal, OFFERED)
+    settled = equal.withColumn("open", F.lit(0))
+    first = joined(settled, OFFERED)
     gone = equal.unionByName(part_of(first))
-    if n_open(first):
-        # Some line had more candidates than were offered and none of those held: all candidates, for all lines.
-        gone = equal.unionByName(part_of(joined(equal, None)))
+    left = cut(_open_lines(first, shards), "open-lines")
+    if left.limit(1).count():
+        # Those had more candidates than were offered, and none of those held: now all of theirs.
+        gone = gone.unionByName(part_of(joined(settled.unionByName(left.withColumn("open", F.lit(1))), None)))
     return gone, shards
 
 

@@ -44,6 +44,9 @@ def text_slices(texts: list[str | None], most_chars: int = 4_000_000) -> Iterato
 def release(spark: SparkSession) -> None:
     """Let Spark drop the shuffle files of plans that nobody holds any more; it does so when the driver collects garbage."""
     import gc
+    import time
 
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    for _ in range(2):  # the second round finds what the first one's objects held
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.3)
