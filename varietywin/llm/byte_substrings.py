@@ -22,7 +22,7 @@ from varietywin.llm.suffix_bwt import repeated_starts
 
 GRAM = 32
 #: Bytes that one transform takes in, unless a single anchor has more.
-TRANSFORM_BYTES = 4_000_000
+TRANSFORM_BYTES = 1_000_000
 _FACTOR = 0x9E3779B97F4A7C15
 _ANCHOR_SCHEMA = "bucket int, doc_ids binary, variants binary, lo binary, span binary, grams binary, left binary, right binary"
 _ANSWER_SCHEMA = "shard int, open int, doc_ids binary, variants binary, lo binary, span binary, grams binary"
@@ -89,8 +89,8 @@ def segments(raw: np.ndarray, sizes: np.ndarray, window: int) -> tuple[np.ndarra
 
 
 def _pieces(ids: list, kinds: list, texts: list, window: int) -> Iterator[list[tuple]]:
-    """Lists of (doc_id, variant, bytes, place in the document), 4 MB a list; longer documents in overlapping pieces."""
-    most, out, held = 1 << 22, [], 0
+    """Lists of (doc_id, variant, bytes, place in the document), 2 MB a list; longer documents in overlapping pieces."""
+    most, out, held = 1 << 21, [], 0
     for d, v, text in zip(ids, kinds, texts):
         raw = _raw(text)
         for at in range(0, len(raw) - window + 1, most):
