@@ -72,24 +72,21 @@ def maximal_groups(poi: DataFrame, a: float, b: float) -> DataFrame:
     return maximal(contents(anchors(neighbourhoods(poi, a, b), a, b), a, b), a, b).select("x_lo", "x_hi", "y_lo", "y_hi", "n_objects", "n_categories", "members")
 
 
-def all_windows(poi: DataFrame, a: float, b: float) -> DataFrame:
-    """Every distinct content of a window, maximal or not: anchored at a left or right and a bottom or top edge.
+def _placements(values: Column, own: Column, size: float) -> Column:
+    """Lower edges that tell apart all contents of windows over own: where a point enters or leaves, and between those."""
+    ends = F.flatten(F.transform(values, lambda v: F.array(v.cast("double"), v.cast("double") - size)))
+    ends = F.array_sort(F.array_distinct(F.filter(ends, lambda v: (v >= own - size) & (v <= own))))
+    between = F.filter(F.transform(ends, lambda v, i: (v + F.get(ends, i + 1)) / 2), lambda v: v.isNotNull())
+    return F.concat(ends, between)
+
 
-    A window can be slid until a member touches its left or its right edge (and lower or upper), so the four corners
-    anchored at pairs of members give all contents. Contents are told apart by their member ids.
-    """
+def all_windows(poi: DataFrame, a: float, b: float) -> DataFrame:
+    """Every distinct content of a window, maximal or not, by its member ids."""
     nbh = neighbourhoods(poi, a, b)
-    out = None
-    for side_x in (0, 1):
-        for side_y in (0, 1):
-            heights = F.array_distinct(F.transform("nbh", lambda p: p["y"]))
-            placed = nbh.withColumn("_edge", F.explode(heights))
-            left = F.col("x") - (a if side_x else 0)
-            low = F.col("_edge") - (b if side_y else 0)
-            inside = F.filter("nbh", lambda p: geometry.in_box(p["x"], p["y"], left, left + a, low, low + b))
-            part = placed.select(F.array_sort(inside).alias("members")).where(F.size("members") > 0)
-            out = part if out is None else out.unionByName(part)
-    out = out.dropDuplicates(["members"])
+    nbh = nbh.withColumn("_xs", _placements(F.transform("nbh", lambda p: p["x"]), F.col("x"), a)).withColumn("_ys", _placements(F.transform("nbh", lambda p: p["y"]), F.col("y"), b))
+    placed = nbh.withColumn("_l", F.explode("_xs")).withColumn("_w", F.explode("_ys"))
+    inside = F.filter("nbh", lambda p: geometry.in_box(p["x"], p["y"], F.col("_l"), F.col("_l") + a, F.col("_w"), F.col("_w") + b))
+    out = placed.select(F.array_sort(inside).alias("members")).dropDuplicates(["members"])
     of = lambda f, c: f(F.transform("members", lambda p: p[c]))
     labels = F.array_distinct(F.transform("members", lambda p: p["cat"]))
     return out.select(of(F.array_min, "x").alias("x_lo"), of(F.array_max, "x").alias("x_hi"), of(F.array_min, "y").alias("y_lo"), of(F.array_max, "y").alias("y_hi"), F.size("members").alias("n_objects"), F.size(labels).alias("n_categories"), "members")
