@@ -27,7 +27,7 @@ def word_memo(path: str) -> WordMemo:
 
 
 class WordMemo:
-    def __init__(self, path: str, entries: int = 1_200_000):
+    def __init__(self, path: str, entries: int = 1_500_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -36,42 +36,66 @@ class WordMemo:
         self.memo: dict[str, bytes] = {}
         special = [(t.content, i) for i, t in self.tokenizer.get_added_tokens_decoder().items() if t.special]
         self.mark, self.mark_id = special[0] if special else (None, None)
+        suffix, self.word_end = getattr(self.tokenizer.model, "end_of_word_suffix", None), None
+        if suffix:
+            vocabulary = self.tokenizer.get_vocab()
+            self.word_end = np.zeros(max(vocabulary.values()) + 1, bool)
+            self.word_end[[i for token, i in vocabulary.items() if token.endswith(suffix)]] = True
 
     def _whole(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def _learn(self, chunks: list[str]) -> None:
-        """One call for many chunks, parted by a special token, which the library matches before all else."""
+    def _learn(self, chunks: set[str]) -> None:
+        """One call for many chunks.
+
+        A chunk of letters is one pre-token and ends at its first end-of-word id; others are parted by a special token,
+        which the library matches before all else. Where the count of ends is not that of chunks, they go one by one.
+        """
+        letters = [c for c in chunks if c.isalpha()] if self.word_end is not None else []
+        rest = chunks.difference(letters)
+        odd = [c for c in rest if self.mark is None or "<|" in c or self.mark in c]
+        self.memo.update((c, self._whole(c)) for c in odd)
+        self._learn_joined(letters, " ")
+        self._learn_joined(list(rest.difference(odd)), self.mark)
+
+    def _learn_joined(self, chunks: list[str], between: str | None) -> None:
         memo = self.memo
-        if self.mark is None:
-            memo.update((c, self._whole(c)) for c in chunks)
-            return
-        plain = [c for c in chunks if "<|" not in c and self.mark not in c]
-        if len(plain) < len(chunks):
-            memo.update((c, self._whole(c)) for c in set(chunks).difference(plain))
-        for k in range(0, len(plain), 1024):
-            part = plain[k : k + 1024]
-            ids = np.array(self.tokenizer.encode_batch_fast([self.mark.join(part)], add_special_tokens=False)[0].ids, "<u4")
-            ends = np.flatnonzero(ids == self.mark_id)
-            if len(ends) != len(part) - 1:
+        for k in range(0, len(chunks), 1024):
+            part = chunks[k : k + 1024]
+            ids = np.array(self.tokenizer.encode_batch_fast([between.join(part)], add_special_tokens=False)[0].ids, "<u4")
+            if between == self.mark:
+                ends = np.append(np.flatnonzero(ids == self.mark_id), len(ids))
+                starts = np.append(0, ends[:-1] + 1)
+            else:
+                ends = np.flatnonzero(self.word_end[ids]) + 1
+                starts = np.append(0, ends[:-1])
+            if len(ends) != len(part):
                 memo.update((c, self._whole(c)) for c in part)
                 continue
-            raw, lo = ids.tobytes(), 0
-            for c, hi in zip(part, [*(ends * 4).tolist(), len(raw)]):
+            raw = ids.tobytes()
+            for c, lo, hi in zip(part, (4 * starts).tolist(), (4 * ends).tolist()):
                 memo[c] = raw[lo:hi]
-                lo = hi + 4
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers (null: none)."""
-        if len(self.memo) > self.entries:
-            self.memo.clear()
-        split = [None if t and _ODD_SPACE.search(t) else (t or "").split() for t in texts]
-        seen = set().union(*(s for s in split if s))
-        unseen = seen.difference(self.memo)
-        long = {c for c in unseen if len(c) > _LONGEST}
-        self._learn(list(unseen))
-        get = self.memo.__getitem__
-        out = [self._whole(t) if s is None else b"".join(map(get, s)) for t, s in zip(texts, split)]
-        for c in long:
-            del self.memo[c]
+        memo = self.memo
+        if len(memo) > self.entries:
+            memo.clear()
+        get, unseen, rows = memo.get, set(), []
+        for text in texts:
+            if text and _ODD_SPACE.search(text):
+                rows.append((text, None))
+                continue
+            words = (text or "").split()
+            ids = list(map(get, words))
+            if None in ids:
+                unseen.update([w for w, i in zip(words, ids) if i is None])
+                rows.append((words, ids))
+            else:
+                rows.append((None, b"".join(ids)))
+        self._learn(unseen)
+        out = [i if w is None else self._whole(w) if i is None else b"".join([memo[c] if x is None else x for c, x in zip(w, i)]) for w, i in rows]
+        for c in unseen:
+            if len(c) > _LONGEST:
+                memo.pop(c, None)
         return out
