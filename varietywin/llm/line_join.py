@@ -96,7 +96,7 @@ def _survey(docs: DataFrame, buckets: int) -> DataFrame:
         counts = np.zeros(1 << COUNT_BITS, np.int64)
         for batch in batches:
             ids, kinds, texts = _ids(batch.column(0).to_pylist()), batch.column(1).to_pylist(), batch.column(2).to_pylist()
-            for lo, hi in text_slices(texts, 8_000_000):
+            for lo, hi in text_slices(texts, 2_000_000):
                 lines = _Lines(ids[lo:hi], kinds[lo:hi], texts[lo:hi])
                 counts += np.bincount((lines.hashes >> np.uint64(64 - COUNT_BITS)).astype(np.int64), minlength=1 << COUNT_BITS)
                 one, two = lines.set_hashes()
@@ -167,7 +167,7 @@ def _post(docs: pa.Table, answers: pa.Table, steps: np.ndarray, buckets: int, al
     marks = answers["open"].to_numpy()
     out, dropped, open_ = [], _line_sets(answers.filter(pa.array(marks == 0))), _line_sets(answers.filter(pa.array(marks == 1)))
     ids, kinds, texts = _ids(docs["doc_id"].to_pylist()), docs["variant"].to_pylist(), docs["text"].to_pylist()
-    for lo, hi in text_slices(texts, 8_000_000):
+    for lo, hi in text_slices(texts, 2_000_000):
         lines = _Lines(ids[lo:hi], kinds[lo:hi], texts[lo:hi], dropped)
         lines.ask(None if all_ask else open_)
         if not len(lines.sizes):

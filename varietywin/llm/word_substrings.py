@@ -178,7 +178,7 @@ def _repeated_windows(docs: DataFrame, window: int) -> tuple[DataFrame, int]:
     def probe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids, kinds, texts = (batch.column(k).to_pylist() for k in range(3))
-            for lo, hi in text_slices(texts, 16_000_000):
+            for lo, hi in text_slices(texts, 8_000_000):
                 words = _Words(ids[lo:hi], kinds[lo:hi], texts[lo:hi], window)
                 at = words.inside(block)
                 if len(at):
@@ -188,7 +188,7 @@ def _repeated_windows(docs: DataFrame, window: int) -> tuple[DataFrame, int]:
         ids, kinds, texts = _columns(key_docs)
         places, out = _places(answers), []
         mine = [i for i, key in enumerate(zip(ids, kinds)) if key in places]
-        for lo, hi in text_slices([texts[i] for i in mine], 16_000_000):
+        for lo, hi in text_slices([texts[i] for i in mine], 8_000_000):
             part = mine[lo:hi]
             words = _Words([ids[i] for i in part], [kinds[i] for i in part], [texts[i] for i in part], window)
             opened = [start + places[int(d), int(v)] for d, v, start in zip(words.doc_ids, words.variants, words.starts)]
