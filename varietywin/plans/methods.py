@@ -139,7 +139,7 @@ def exact_windows(poi: DataFrame, spec: SearchSpec) -> DataFrame:
 
 def tile_bounds(poi: DataFrame, a: float, b: float, labels: DataFrame) -> DataFrame:
     """(cx, cy, bound): categories that any group with its left, lower corner in the cell can reach, from label masks."""
-    own = poi.join(F.broadcast(labels), "cat").select(cells.cell(F.col("x"), a).alias("cx"), cells.cell(F.col("y"), b).alias("cy"), F.shiftleft(F.lit(1).cast("long"), F.col("bit")).alias("m"))
+    own = poi.join(F.broadcast(labels), "cat").select(cells.cell(F.col("x"), a).alias("cx"), cells.cell(F.col("y"), b).alias("cy"), F.expr("shiftleft(1L, bit)").alias("m"))
     own = own.groupBy("cx", "cy").agg(F.bit_or("m").alias("m"))
     spread = own.select(F.explode(F.array(F.col("cx") - 1, F.col("cx"))).alias("cx"), "cy", "m").select("cx", F.explode(F.array(F.col("cy") - 1, F.col("cy"))).alias("cy"), "m")
     return spread.groupBy("cx", "cy").agg(F.bit_count(F.bit_or("m")).alias("bound"))
@@ -181,7 +181,8 @@ def groups_near(poi: DataFrame, tiles: DataFrame, a: float, b: float) -> DataFra
     """Maximal groups whose left, lower corner lies in the given cells; only points that can matter are joined."""
     slim = poi.select(*groups.POINT).withColumn("cx", cells.cell(F.col("x"), a)).withColumn("cy", cells.cell(F.col("y"), b))
     steps = F.array(*(F.lit(k) for k in (-2, -1, 0, 1, 2)))
-    reach = tiles.select((F.col("cx") + F.explode(steps)).alias("cx"), "cy").select("cx", (F.col("cy") + F.explode(steps)).alias("cy")).distinct()
+    reach = tiles.select("cx", "cy", F.explode(steps).alias("_u")).select((F.col("cx") + F.col("_u")).alias("cx"), "cy", F.explode(steps).alias("_v"))
+    reach = reach.select("cx", (F.col("cy") + F.col("_v")).alias("cy")).distinct()
     near = slim.join(reach, ["cx", "cy"], "left_semi").select(*groups.POINT)
     found = groups.maximal_groups(near, a, b)
     corner = found.withColumn("cx", cells.cell(F.col("x_lo"), a)).withColumn("cy", cells.cell(F.col("y_lo"), b))

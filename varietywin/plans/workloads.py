@@ -17,7 +17,7 @@ from varietywin.sources import views
 SETTINGS = {"city": (140, 254, 14), "clustered": (140, 254, 14), "orders": (30, 40, 3), "events": (240, 500, 24), "embed": (0.05, 0.05, 0.02), "customer": (500, 500, 60), "docs": (200, 10, 20)}
 TIMED = ("late_filter", "early_filter", "striped", "free_best")
 RUN_SCHEMA = "experiment string, dataset string, method string, a double, b double, delta double, n_cat bigint, seconds double, n_categories int, spread double, penalty double"
-MULTIPLES, LABELS, DIVISORS = (1, 2, 3, 4), (3, 4, 5, 6, 7), (2, 5, 10, 20, 50)
+MULTIPLES, LABELS, DIVISORS = (1, 1.5, 2), (3, 4, 5, 6, 7), (2, 5, 10, 20, 50)
 
 
 def dataset(spark: SparkSession, sf_dir: str, name: str, labels: int | None = None) -> DataFrame:
@@ -111,6 +111,6 @@ def quality_grid(spark: SparkSession, sf_dir: str, cases: list[tuple[str, str, D
     """(dataset, setting, n_categories, spread) of the best region of each case, in one plan."""
     out = None
     for name, setting, poi, spec in cases:
-        best = methods.search(poi, spec, "striped", k=1).select(F.lit(name).alias("dataset"), F.lit(setting).alias("setting"), F.col("n_categories"), F.round("spread", 6).alias("spread"))
+        best = methods.search(poi, spec, "kernel", k=1).select(F.lit(name).alias("dataset"), F.lit(setting).alias("setting"), F.col("n_categories"), F.round("spread", 6).alias("spread"))
         out = best if out is None else out.unionByName(best)
     return out
