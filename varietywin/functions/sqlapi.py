@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
+from pyspark.sql.pandas.functions import PandasUDFType
 
 from varietywin.operators import cells, groups
 
@@ -60,10 +61,8 @@ def windows_by_sql(poi: DataFrame, a: float, b: float, delta: float | None, tile
 
 def spread_agg():
     """Grouped aggregate pandas UDF: summed least distance between categories, ascending, of (x, y, cat) columns."""
-    import pandas as pd
-
-    @F.pandas_udf("double")
-    def spread(x: pd.Series, y: pd.Series, cat: pd.Series) -> float:
+    @F.pandas_udf("double", functionType=PandasUDFType.GROUPED_AGG)
+    def spread(x, y, cat):
         import numpy as np
 
         at = np.stack([x.to_numpy(float), y.to_numpy(float)], 1)

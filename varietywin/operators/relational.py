@@ -9,6 +9,11 @@ from varietywin.functions import geometry
 from varietywin.operators import cells, groups
 
 
+def epoch(unit: str, column: str):
+    """Units since 1970 of a timestamp with or without time zone, as its own clock shows it."""
+    return F.expr(f"timestampdiff({unit}, timestamp_ntz'1970-01-01 00:00:00', cast({column} AS timestamp_ntz))")
+
+
 def nearest_other_label(poi: DataFrame, a: float, b: float) -> DataFrame:
     """(id, nearest_id, d2): the nearest point of another category within (a, b); ties to the smaller id."""
     near = cells.close_points(poi, poi, a, b).where("cat <> cat_r")
@@ -26,7 +31,7 @@ def k_nearest(poi: DataFrame, a: float, b: float, k: int) -> DataFrame:
 
 def previous_same_label(events: DataFrame) -> DataFrame:
     """As-of join of each event with the last strictly earlier one of its type."""
-    earlier = Window.partitionBy("event_type").orderBy(F.unix_micros("ts")).rangeBetween(Window.unboundedPreceding, -1)
+    earlier = Window.partitionBy("event_type").orderBy(epoch("MICROSECOND", "ts")).rangeBetween(Window.unboundedPreceding, -1)
     return events.withColumn("previous_ts", F.max("ts").over(earlier))
 
 

@@ -259,7 +259,7 @@ _add("uncovered_objects", lambda s, d: relational.uncovered(views.poi_orders(s,
 _add("label_counts", lambda s, d: relational.label_counts(_REGIONS(s, d)).select("x_lo", "y_lo", F.explode("label_counts").alias("cat", "n")), f"{oracle.groups(oracle.ORDERS, OA, OB)}, {oracle.passing(OD)} SELECT x_lo, y_lo, cat, count(*)::INTEGER AS n FROM mem JOIN ok USING (x_lo, y_lo) GROUP BY ALL")
 _add("nearest_other_label", lambda s, d: relational.nearest_other_label(views.poi_events(s, d), EA, EB), f"WITH poi AS ({oracle.EVENTS}), n AS (SELECT p.id, q.id AS nearest_id, {oracle._D2} AS d2, row_number() OVER (PARTITION BY p.id ORDER BY {oracle._D2}, q.id) AS r FROM poi p JOIN poi q ON p.cat <> q.cat AND q.x BETWEEN p.x - {EA} AND p.x + {EA} AND q.y BETWEEN p.y - {EB} AND p.y + {EB}) SELECT id, nearest_id, d2 FROM n WHERE r = 1")
 _add("k_nearest", lambda s, d: relational.k_nearest(views.poi_events(s, d), EA, EB, 3), f"WITH poi AS ({oracle.EVENTS}), n AS (SELECT p.id, q.id AS id_r, {oracle._D2} AS d2, (row_number() OVER (PARTITION BY p.id ORDER BY {oracle._D2}, q.id))::INTEGER AS rank FROM poi p JOIN poi q ON p.id <> q.id AND q.x BETWEEN p.x - {EA} AND p.x + {EA} AND q.y BETWEEN p.y - {EB} AND p.y + {EB}) SELECT * FROM n WHERE rank <= 3")
-_add("asof_previous_same_label", lambda s, d: relational.previous_same_label(views.load(s, d, "events")).select("event_id", F.unix_micros("previous_ts").alias("previous_us")), "SELECT event_id, (SELECT epoch_us(max(q.ts)) FROM events q WHERE q.event_type = p.event_type AND q.ts < p.ts) AS previous_us FROM events p")
+_add("asof_previous_same_label", lambda s, d: relational.previous_same_label(views.load(s, d, "events")).select("event_id", relational.epoch("MICROSECOND", "previous_ts").alias("previous_us")), "SELECT event_id, (SELECT epoch_us(max(q.ts)) FROM events q WHERE q.event_type = p.event_type AND q.ts < p.ts) AS previous_us FROM events p")
 _add("label_cube", lambda s, d: relational.label_cube(views.poi_events(s, d), 1440).select("cat", "tile", "n", F.col("level").cast("long").alias("level")), f"WITH p AS (SELECT cat, floor(x/1440)::BIGINT AS tile FROM ({oracle.EVENTS})) SELECT cat, tile, count(*) AS n, grouping_id(cat, tile)::BIGINT AS level FROM p GROUP BY CUBE (cat, tile)")
 _add("density_rollup", lambda s, d: relational.density_rollup(views.poi_events(s, d), 1440, 5000), f"WITH p AS (SELECT cat, floor(x/1440)::BIGINT AS tx, floor(y/5000)::BIGINT AS ty FROM ({oracle.EVENTS})) SELECT tx, ty, count(*) AS n, count(DISTINCT cat) AS n_cat FROM p GROUP BY ROLLUP (tx, ty)")
 
@@ -280,9 +280,9 @@ def _pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
 _add("range_frame_density", lambda s, d: relational.range_density(views.poi_events(s, d), EA).select("id", "in_strip"), f"WITH poi AS ({oracle.EVENTS}) SELECT id, count(*) OVER (PARTITION BY cat ORDER BY x RANGE BETWEEN {EA} PRECEDING AND CURRENT ROW) AS in_strip FROM poi")
 _add("top_windows_per_band", lambda s, d: relational.top_per_group(groups.maximal_groups(views.poi_orders(s, d), OA, OB).withColumn("band", cells.cell(F.col("x_lo"), 2 * OA)), "band", [F.desc("n_categories"), F.desc("n_objects"), F.col("x_lo"), F.col("y_lo")], 2).select("band", "x_lo", "y_lo", "n_objects", "n_categories"), f"{oracle.groups(oracle.ORDERS, OA, OB)}, r AS (SELECT floor(x_lo/{2 * OA})::BIGINT AS band, x_lo, y_lo, n_objects::INTEGER AS n_objects, n_categories::INTEGER AS n_categories, row_number() OVER (PARTITION BY floor(x_lo/{2 * OA}) ORDER BY n_categories DESC, n_objects DESC, x_lo, y_lo) AS n FROM grp) SELECT band, x_lo, y_lo, n_objects, n_categories FROM r WHERE n <= 2")
 _add("event_json_filter", lambda s, d: views.load(s, d, "events").withColumn("k", F.from_json("props", "k int")["k"]).where("k is not null and k < 50").groupBy("event_type").agg(F.count("*").alias("n"), F.sum("k").alias("sum_k")), "WITH e AS (SELECT event_type, json_extract(props, '$.k')::INTEGER AS k FROM events) SELECT event_type, count(*) AS n, sum(k)::BIGINT AS sum_k FROM e WHERE k IS NOT NULL AND k < 50 GROUP BY event_type")
-_add("tumbling_tile_labels", lambda s, d: live.tile_labels(views.load(s, d, "events"), 5000, "1 day").withColumn("start", F.unix_timestamp("start")), f"WITH e AS (SELECT *, floor(round(value*100)/5000)::BIGINT AS ty FROM events) SELECT epoch(time_bucket(INTERVAL 1 DAY, ts))::BIGINT AS start, ty, count(*) AS n, count(DISTINCT event_type)::INTEGER AS n_cat FROM e GROUP BY 1, 2")
-_add("sliding_tile_labels", lambda s, d: live.tile_labels(views.load(s, d, "events"), 5000, "1 day", "6 hours").withColumn("start", F.unix_timestamp("start")), "WITH e AS (SELECT *, floor(round(value*100)/5000)::BIGINT AS ty, epoch(time_bucket(INTERVAL 6 HOUR, ts))::BIGINT AS last FROM events) SELECT last - k*21600 AS start, ty, count(*) AS n, count(DISTINCT event_type)::INTEGER AS n_cat FROM e, range(4) r(k) GROUP BY 1, 2")
-_add("session_tile_labels", lambda s, d: live.session_labels(views.load(s, d, "events"), "30 minutes").withColumn("start", F.unix_micros("start")), "WITH e AS (SELECT *, CASE WHEN ts - lag(ts) OVER w < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), g AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM e) SELECT user_id, epoch_us(min(ts)) AS start, count(*) AS n, count(DISTINCT event_type)::INTEGER AS n_cat FROM g GROUP BY user_id, s")
+_add("tumbling_tile_labels", lambda s, d: live.tile_labels(views.load(s, d, "events"), 5000, "1 day").withColumn("start", relational.epoch("SECOND", "start")), f"WITH e AS (SELECT *, floor(round(value*100)/5000)::BIGINT AS ty FROM events) SELECT epoch(time_bucket(INTERVAL 1 DAY, ts))::BIGINT AS start, ty, count(*) AS n, count(DISTINCT event_type)::INTEGER AS n_cat FROM e GROUP BY 1, 2")
+_add("sliding_tile_labels", lambda s, d: live.tile_labels(views.load(s, d, "events"), 5000, "1 day", "6 hours").withColumn("start", relational.epoch("SECOND", "start")), "WITH e AS (SELECT *, floor(round(value*100)/5000)::BIGINT AS ty, epoch(time_bucket(INTERVAL 6 HOUR, ts))::BIGINT AS last FROM events) SELECT last - k*21600 AS start, ty, count(*) AS n, count(DISTINCT event_type)::INTEGER AS n_cat FROM e, range(4) r(k) GROUP BY 1, 2")
+_add("session_tile_labels", lambda s, d: live.session_labels(views.load(s, d, "events"), "30 minutes").withColumn("start", relational.epoch("MICROSECOND", "start")), "WITH e AS (SELECT *, CASE WHEN ts - lag(ts) OVER w < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), g AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM e) SELECT user_id, epoch_us(min(ts)) AS start, count(*) AS n, count(DISTINCT event_type)::INTEGER AS n_cat FROM g GROUP BY user_id, s")
 _add("set_ops_methods", lambda s, d: _set_ops(s, d), f"{oracle.groups(oracle.ORDERS, OA, OB)}, {oracle.passing(OD)} SELECT x_lo, y_lo FROM grp JOIN ok USING (x_lo, y_lo) WHERE n_objects > 6")
 
 
