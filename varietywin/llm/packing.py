@@ -90,7 +90,13 @@ class _Lengths:
 
 
 def plan_bins(counts: dict[int, int], capacity: int) -> list[tuple[int, dict[int, int]]]:
-    """[(number of equal bins, {length: pieces in each})], by best-two-fit.
+    """[(number of equal bins, {length: pieces in each})]: best-two-fit, or plain greedy filling where that takes fewer."""
+    plans = [_fill(counts, capacity, exchange) for exchange in (True, False)]
+    return min(plans, key=lambda plan: sum(n for n, _ in plan))
+
+
+def _fill(counts: dict[int, int], capacity: int, exchange: bool) -> list[tuple[int, dict[int, int]]]:
+    """Bins filled one by one.
 
     A bin is filled greedily with the longest piece that fits; then, while it helps, its smallest piece gives way to
     the two unpacked pieces that fill the widened gap best. The same bin is repeated while every length it uses lasts,
@@ -105,7 +111,7 @@ def plan_bins(counts: dict[int, int], capacity: int) -> list[tuple[int, dict[int
             bin_[length] = bin_.get(length, 0) + 1
             room -= length
             length = lengths.best(room)
-        while room and sum(bin_.values()) > 1:
+        while exchange and room and sum(bin_.values()) > 1:
             smallest = min(bin_)
             a, b = lengths.best_two(room + smallest)
             if a + b <= smallest:

@@ -193,6 +193,9 @@ def simhash_components(docs: DataFrame, radius: int = 2, shingle: int = 3) -> Da
 
 
 def simhash_dedup(docs: DataFrame, radius: int = 2, shingle: int = 3) -> DataFrame:
-    """docs with one document of each component: the one with the smallest doc_id; rows that repeat it stay."""
+    """docs with one document of each component: the one with the smallest doc_id; rows that repeat it stay.
+
+    Rows with a null doc_id cannot be told apart and stay.
+    """
     keep = simhash_components(docs, radius, shingle).where("doc_id = component_id").select("doc_id").distinct()
-    return docs.join(keep, "doc_id", "left_semi").select(docs.columns)
+    return docs.join(keep, "doc_id", "left_semi").select(docs.columns).unionByName(docs.where("doc_id is null"))

@@ -270,14 +270,18 @@ def remove_repeated_words(docs: DataFrame, window: int = 13) -> DataFrame:
 
 
 def _replaced(docs: DataFrame, slim: DataFrame, changed: DataFrame, columns: list[str]) -> DataFrame:
+    """docs with the texts of changed (doc_id, variant, text); rows whose changed text has no word go."""
+    from pyspark.sql import Window
     from pyspark.sql import functions as F
 
-    changed = cut(changed, "changed").select(F.col("doc_id").alias("_id"), F.col("variant").alias("_variant"), F.col("text").alias("_text"))
-    if "_v" in columns or "_text" in columns:
-        raise ValueError("columns _v and _text are reserved")
-    single = slim.schema["variant"].nullable is False and not slim.select("variant").where("variant > 0").limit(1).count()
-    keyed = docs.withColumn("_v", F.lit(0)) if single else docs.withColumn("_v", F.row_number().over(packed.Window.partitionBy("doc_id").orderBy("text")) - 1)
-    joined = keyed.join(changed, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_v") == F.col("_variant")), "left")
-    text = F.coalesce(F.col("_text"), keyed["text"])
-    kept = joined.where(F.col("_text").isNull() | (F.translate("_text", " \t\n\x0b\x0c\r", "") != ""))
-    return kept.select(*(text.alias("text") if c == "text" else keyed[f"`{c}`"] for c in columns))
+    own = [F.col(f"`{c.replace('`', '``')}`") for c in columns]
+    # The row travels as one struct, so that columns of any name pass unharmed.
+    keyed = docs.select(F.struct(*own).alias("row"), F.col("doc_id").alias("id"), F.col("text").alias("old"))
+    if slim.select("variant").where("variant > 0").limit(1).count():
+        keyed = keyed.withColumn("v", F.row_number().over(Window.partitionBy("id").orderBy("old")) - 1)
+    else:
+        keyed = keyed.withColumn("v", F.lit(0))
+    new = cut(changed, "changed").select(F.col("doc_id").alias("new_id"), F.col("variant").alias("new_v"), F.col("text").alias("new"))
+    joined = keyed.join(new, F.col("id").eqNullSafe(F.col("new_id")) & (F.col("v") == F.col("new_v")), "left")
+    kept = joined.where(F.col("new").isNull() | (F.translate("new", " \t\n\x0b\x0c\r", "") != ""))
+    return kept.select(*((F.coalesce("new", "old") if c == "text" else F.col("row")[c]).alias(c) for c in columns))
