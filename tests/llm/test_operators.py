@@ -132,7 +132,7 @@ def test_two_replace_one():
     assert used == counts and sum(n for n, _ in plan) <= 1.02 * sum(k * c for k, c in counts.items()) / 100 + 1
 
 
-def _n_best(model, text, n):
+def _segmentations(model, text):
     found = []
 
     def walk(i, score, ids):
@@ -148,15 +148,20 @@ def _n_best(model, text, n):
             walk(i + 1, score + model.unknown_score, ids + model._fallback(text[i]))
 
     walk(0, 0.0, ())
-    return sorted(found)[:n]
+    return sorted(found)
 
 
 def test_n_best(spark):
     model = piece_lattice.PieceModel(entries.piece_bpe_path())
     for text in ("the cat", "a  b", "été ☃x", "to be or", "xx\ny", "hello"):
         got = [(-s, tuple(np.frombuffer(x, "<u4").tolist())) for s, x in model.n_best(text, 5)]
-        assert got == _n_best(model, model.processor.normalize(text), 5)
+        every = _segmentations(model, model.processor.normalize(text))
+        assert [s for s, _ in got] == [s for s, _ in every[:5]] and len(set(got)) == len(got) and set(got) <= set(every)
         assert model.decode(got[0][1]) == text
+    for chunk in ("▁the", "▁aaaaaaa", "▁===="):
+        every = sorted(_segmentations(model, chunk), key=lambda x: (x[0], x[1][::-1]))
+        assert [(-s, ids) for s, ids in model.lattice_best(chunk, 6)] == every[:6]
+    assert len(model.lattice_best("▁" + "=" * 400, 4)) == 4  # very many equal paths
     rows = piece_lattice.encode_n_best(table(spark, ODD), entries.piece_bpe_path(), 3).collect()
     assert {r.doc_id for r in rows if r["rank"] == 1} == {i for i, _ in ODD}
     for i, t in ODD:
