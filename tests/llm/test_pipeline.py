@@ -2,6 +2,7 @@
 
 import corpus_pipeline
 from varietywin.llm import entries, packing
+from varietywin.llm.scratch import cut
 
 
 def test_stages(spark, sf):
@@ -11,7 +12,7 @@ def test_stages(spark, sf):
     names = docs.columns
     counts = [docs.count()]
     for _, stage in corpus_pipeline.STAGES[:-1]:
-        docs = stage(spark, docs, sf).localCheckpoint()
+        docs = cut(stage(spark, docs, sf), "stage")
         assert docs.columns == names
         counts.append(docs.count())
     assert counts == sorted(counts, reverse=True) and counts[-1] > 0.5 * counts[0]
