@@ -32,7 +32,6 @@ def tile_labels(events: DataFrame, height: float, size: str, slide: str | None =
     if watermark:
         tiles = tiles.withWatermark("ts", watermark)
     window = F.window("ts", size, slide) if slide else F.window("ts", size)
-    # Distinct categories as a mask of the hash's low bits would lose some; sets stay small (one per category).
     return tiles.groupBy(window.alias("w"), "ty").agg(F.count("*").alias("n"), F.size(F.collect_set("event_type")).alias("n_cat")).select(F.col("w.start").alias("start"), "ty", "n", "n_cat")
 
 
