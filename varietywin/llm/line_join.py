@@ -1,9 +1,9 @@
 """Line dedup by an exact set-similarity join over line tokens.
 
 A line is the set of its words. It goes if an earlier line of the input (by doc_id, then place) has a Jaccard
-similarity of at least NUM / DEN with it. Lines with equal sets are settled first by a hash of the set. Each set that
-is left orders its tokens by rarity (from hashed counts over all lines, a table of fixed size), and its prefix tokens
-find partners; length, positional and parity-bitmap filters leave few candidates, which are verified on the words.
+similarity of at least NUM / DEN with it. Equal lines are settled first by a hash of the line. Each line that is left
+orders its tokens by rarity (from hashed counts over all lines, a table of fixed size), and its prefix tokens find
+partners; length, positional and parity-bitmap filters leave few candidates, which are verified on the words.
 A line needs one partner only: each bucket first offers its nearest few, and lines that fail with those but had more
 are joined again with all of theirs. So a group of like lines makes no square of pairs, and no link is lost.
 """
@@ -28,11 +28,11 @@ COUNT_BITS, COUNT_PARTS = 18, 16
 OFFERED = 2
 _KEY = ("doc_ids", "variants", "lines")
 _LINE_SCHEMA = "bucket int, doc_ids binary, variants binary, lines binary, one binary, two binary"
-_POST_SCHEMA = "bucket int, doc_ids binary, variants binary, lines binary, codes binary, sizes binary, places binary, one binary, two binary, asks binary"
+_POST_SCHEMA = "bucket int, doc_ids binary, variants binary, lines binary, codes binary, sizes binary, places binary, one binary, two binary"
 _GONE_SCHEMA = "shard int, doc_ids binary, variants binary, lines binary"
 _ASK_SCHEMA = "shard int, doc_ids binary, variants binary, lines binary, pairs binary, later binary, more binary"
 _VERIFY_SCHEMA = "bucket int, doc_ids binary, variants binary, lines binary, pairs binary, later binary, more binary, ends binary, words binary"
-_TYPES = {"doc_ids": "<i8", "variants": "<i4", "lines": "<u4", "one": "<u8", "two": "<u8", "codes": "<u4", "sizes": "<u4", "places": "<u4", "pairs": "<u8", "later": "u1", "more": "u1", "asks": "u1", "ends": "<i8"}
+_TYPES = {"doc_ids": "<i8", "variants": "<i4", "lines": "<u4", "one": "<u8", "two": "<u8", "codes": "<u4", "sizes": "<u4", "places": "<u4", "pairs": "<u8", "later": "u1", "more": "u1", "ends": "<i8"}
 RESULT_SCHEMA = "doc_id bigint, n_lines bigint, n_removed bigint, kept_sha256 string"
 
 
@@ -49,58 +49,62 @@ def _open(table: pa.Table, *names: str) -> dict[str, np.ndarray]:
 
 
 class _Lines:
-    """Token hashes of the chosen lines of some documents; chosen(doc number) gives line numbers or None for all."""
+    """Token hashes of lines of some documents: all but those in dropped, or only those in chosen."""
 
-    def __init__(self, ids: list, kinds: list, texts: list, dropped: dict[tuple[int, int], set[int]] | None = None):
+    def __init__(self, ids: list, kinds: list, texts: list, dropped: dict[tuple[int, int], set[int]], chosen: dict[tuple[int, int], set[int]] | None = None):
         import xxhash
 
-        digest = xxhash.xxh3_64_intdigest
+        digest = xxhash.xxh3_64_digest
         doc, line, sizes, hashes = [], [], [], []
         for i, (d, v, text) in enumerate(zip(ids, kinds, texts)):
-            gone = dropped.get((d, v), ()) if dropped else ()
+            if chosen is not None and (d, v) not in chosen:
+                continue
+            gone = dropped.get((d, v), ())
             for k, raw in enumerate((text or "").encode("utf-8", "surrogatepass").split(b"\n")):
+                if k in gone or chosen is not None and k not in chosen[d, v]:
+                    continue
                 words = set(raw.split())
-                if words and k not in gone:
+                if words:
                     doc.append(i)
                     line.append(k)
                     sizes.append(len(words))
-                    hashes += map(digest, words)
-        self.hashes = np.array(hashes, np.uint64)
+                    hashes.append(b"".join(map(digest, words)))
+        self.hashes = np.frombuffer(b"".join(hashes), ">u8").astype(np.uint64)
         self.sizes = np.array(sizes, np.int64)
         self.first = np.concatenate(([0], np.cumsum(self.sizes)))[:-1]
         at = np.array(doc, np.int64)
         self.key = {"doc_ids": np.array(ids, np.int64)[at], "variants": np.array(kinds, np.int32)[at], "lines": np.array(line, np.uint32)} if len(at) else {k: np.zeros(0, _TYPES[k]) for k in _KEY}
 
-    def ask(self, chosen: dict[tuple[int, int], set[int]] | None) -> None:
-        """Mark the lines that look for a partner (None: all)."""
-        self.asks = np.ones(len(self.sizes), np.uint8)
-        if chosen is not None:
-            keys = zip(*(self.key[n].tolist() for n in _KEY))
-            self.asks = np.array([k in chosen.get((d, v), ()) for d, v, k in keys], np.uint8)
-
-    def set_hashes(self) -> tuple[np.ndarray, np.ndarray]:
-        if not len(self.sizes):
-            return np.zeros(0, np.uint64), np.zeros(0, np.uint64)
-        mixed = packed.mixed(self.hashes)
-        return np.add.reduceat(mixed, self.first), np.add.reduceat(packed.mixed(mixed ^ self.hashes), self.first)
-
 
 def _ids(column: list) -> list[int]:
     return [packed.NULL_ID if d is None else d for d in column]
 
 
 def _survey(docs: DataFrame, buckets: int) -> DataFrame:
-    """Set hashes of all lines by bucket, and hashed token counts (negative buckets), in one pass."""
+    """Hashes of all lines by bucket, and hashed token counts (negative buckets), in one pass."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import xxhash
+
+        whole, token = xxhash.xxh3_128_digest, xxhash.xxh3_64_digest
         counts = np.zeros(1 << COUNT_BITS, np.int64)
         for batch in batches:
             ids, kinds, texts = _ids(batch.column(0).to_pylist()), batch.column(1).to_pylist(), batch.column(2).to_pylist()
             for lo, hi in text_slices(texts, 2_000_000):
-                lines = _Lines(ids[lo:hi], kinds[lo:hi], texts[lo:hi])
-                counts += np.bincount((lines.hashes >> np.uint64(64 - COUNT_BITS)).astype(np.int64), minlength=1 << COUNT_BITS)
-                one, two = lines.set_hashes()
-                yield from _pack((one % np.uint64(buckets)).astype(np.int64), lines.key | {"one": one, "two": two}, _LINE_SCHEMA).to_batches()
+                doc, line, tokens, digests = [], [], [], []
+                for i in range(lo, hi):
+                    raw = (texts[i] or "").encode("utf-8", "surrogatepass")
+                    tokens.append(b"".join(map(token, raw.split())))
+                    for k, part in enumerate(raw.split(b"\n")):
+                        if part and not part.isspace():
+                            doc.append(i)
+                            line.append(k)
+                            digests.append(whole(part))
+                hashes = np.frombuffer(b"".join(tokens), ">u8").astype(np.uint64)
+                counts += np.bincount((hashes >> np.uint64(64 - COUNT_BITS)).astype(np.int64), minlength=1 << COUNT_BITS)
+                hashed = np.frombuffer(b"".join(digests), "<u8").reshape(-1, 2)
+                columns = {"doc_ids": np.array([ids[i] for i in doc], np.int64), "variants": np.array([kinds[i] for i in doc], np.int32), "lines": np.array(line, np.uint32), "one": hashed[:, 0], "two": hashed[:, 1]}
+                yield from _pack((hashed[:, 0] % np.uint64(buckets)).astype(np.int64), columns, _LINE_SCHEMA).to_batches()
         if counts.any():
             empty = [b""] * COUNT_PARTS
             parts = [packed.planes(p) for p in np.split(counts, COUNT_PARTS)]
@@ -127,7 +131,7 @@ def _rarity(spark: SparkSession, survey: DataFrame):
 
 
 def _repeats(table: pa.Table, shards: int) -> pa.Table:
-    """Lines whose token set an earlier line has."""
+    """Lines that an earlier line equals, byte for byte."""
     got = _open(table, *_KEY, "one", "two")
     order = np.lexsort((got["lines"], got["variants"], got["doc_ids"], got["two"], got["one"]))
     a, b = got["one"][order], got["two"][order]
@@ -141,7 +145,7 @@ def _gone(key: dict[str, np.ndarray], shards: int) -> pa.Table:
 
 
 def _open_lines(verified: DataFrame, shards: int) -> DataFrame:
-    """Line answers, marked open, of lines that matched nothing so far but had more candidates than were offered."""
+    """Line answers of lines that matched nothing so far but had more candidates than were offered."""
 
     def run(table: pa.Table) -> pa.Table:
         got = _open(table, *_KEY, "later")
@@ -162,14 +166,12 @@ def _line_sets(answers: pa.Table) -> dict[tuple[int, int], set[int]]:
     return out
 
 
-def _post(docs: pa.Table, answers: pa.Table, steps: np.ndarray, buckets: int, all_ask: bool) -> pa.Table:
-    """Prefix tokens of every line whose set is new, by bucket of the token; all lines ask for partners, or the open ones."""
-    marks = answers["open"].to_numpy()
-    out, dropped, open_ = [], _line_sets(answers.filter(pa.array(marks == 0))), _line_sets(answers.filter(pa.array(marks == 1)))
+def _post(docs: pa.Table, answers: pa.Table, steps: np.ndarray, buckets: int, only: bool) -> pa.Table:
+    """Prefix tokens by bucket of the token, of every line but the answered ones, or only of those."""
+    out, answered = [], _line_sets(answers)
     ids, kinds, texts = _ids(docs["doc_id"].to_pylist()), docs["variant"].to_pylist(), docs["text"].to_pylist()
     for lo, hi in text_slices(texts, 2_000_000):
-        lines = _Lines(ids[lo:hi], kinds[lo:hi], texts[lo:hi], dropped)
-        lines.ask(None if all_ask else open_)
+        lines = _Lines(ids[lo:hi], kinds[lo:hi], texts[lo:hi], {} if only else answered, answered if only else None)
         if not len(lines.sizes):
             continue
         for at in range(0, len(lines.sizes), 1 << 16):
@@ -188,7 +190,7 @@ def _post(docs: pa.Table, answers: pa.Table, steps: np.ndarray, buckets: int, al
             in_prefix = place < (sizes - (NUM * sizes + DEN - 1) // DEN + 1)[number.astype(np.int64)]
             own = number[in_prefix].astype(np.int64)
             token = packed.mixed(code[in_prefix])  # tokens that meet in its lower half only bring more candidates
-            columns = {n: lines.key[n][at + own] for n in _KEY} | {"codes": token & np.uint64(0xFFFFFFFF), "sizes": sizes[own], "places": place[in_prefix], "one": one[own], "two": two[own], "asks": lines.asks[at + own]}
+            columns = {n: lines.key[n][at + own] for n in _KEY} | {"codes": token & np.uint64(0xFFFFFFFF), "sizes": sizes[own], "places": place[in_prefix], "one": one[own], "two": two[own]}
             out.append(_pack(((token >> np.uint64(32)) % np.uint64(buckets)).astype(np.int64), columns, _POST_SCHEMA))
     return pa.concat_tables(out) if out else _pack(np.zeros(0, np.int64), {n: np.zeros(0, _TYPES[n]) for n in _TYPES}, _POST_SCHEMA)
 
@@ -198,12 +200,23 @@ def _overlap(total: np.ndarray) -> np.ndarray:
     return (NUM * total + NUM + DEN - 1) // (NUM + DEN)
 
 
-def _candidates(table: pa.Table, shards: int, offered: int | None) -> pa.Table:
-    """Requests for both lines of candidate pairs that share a prefix token, `offered` for each later line (None: all)."""
-    got = _open(table, *_KEY, "codes", "sizes", "places", "one", "two", "asks")
-    if not got["asks"].all():
-        with_asks = np.isin(got["codes"], np.unique(got["codes"][got["asks"] == 1]))
-        got = {n: v[with_asks] for n, v in got.items()}
+def _marks(got: dict[str, np.ndarray]) -> np.ndarray:
+    return packed.mixed(packed.mixed(got["doc_ids"].astype(np.uint64)) + got["variants"].astype(np.uint64) * np.uint64(1 << 32) + got["lines"].astype(np.uint64))
+
+
+def _candidates(table: pa.Table, shards: int, offered: int | None, asking: pa.Table | None = None) -> pa.Table:
+    """Requests for both lines of candidate pairs that share a prefix token.
+
+    Each later line gets `offered` partners; or the later lines that asking names get all of theirs.
+    """
+    got = _open(table, *_KEY, "codes", "sizes", "places", "one", "two")
+    if asking is not None:
+        want = _open(asking, *_KEY, "codes")
+        some = np.isin(got["codes"], want["codes"])
+        got = {n: v[some] for n, v in got.items()}
+        got["asks"] = np.isin(_marks(got), _marks(want))
+    else:
+        got["asks"] = np.ones(len(got["codes"]), bool)
     order = np.lexsort((got["lines"], got["variants"], got["doc_ids"], got["sizes"], got["codes"]))
     same = np.diff(got["codes"][order]) == 0
     shared = np.zeros(len(order), bool)
@@ -230,7 +243,7 @@ def _candidates(table: pa.Table, shards: int, offered: int | None) -> pa.Table:
         fit = (bound >= least) & (differ <= total - 2 * least)
         a, b = live[fit], j[fit]
         a, b = np.where(rank[a] < rank[b], a, b), np.where(rank[a] < rank[b], b, a)
-        wanted = asks[b] == 1
+        wanted = asks[b]
         if offered is not None:
             wanted &= count[b] < offered
         a, b = a[wanted], b[wanted]
@@ -241,7 +254,7 @@ def _candidates(table: pa.Table, shards: int, offered: int | None) -> pa.Table:
     a, b = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (early, late))
     more = (count[b] >= offered if offered is not None else np.zeros(len(b), bool)).astype(np.uint8)
     key = {m: got[m][order] for m in _KEY}
-    mark = packed.mixed(packed.mixed(key["doc_ids"].astype(np.uint64)) + key["variants"].astype(np.uint64) * np.uint64(1 << 32) + key["lines"].astype(np.uint64))
+    mark = _marks(key)
     pair = packed.mixed(mark[a] * np.uint64(3) + mark[b])
     pair, first = np.unique(pair, return_index=True)
     a, b, more = a[first], b[first], more[first]
@@ -304,10 +317,11 @@ def _judged(docs: DataFrame) -> tuple[DataFrame, int]:
     equal = cut(survey.where("bucket >= 0").groupBy("bucket").applyInArrow(lambda t: _repeats(t, shards), _GONE_SCHEMA), "equal")
     release(spark)
 
-    def joined(settled: DataFrame, offered: int | None) -> DataFrame:
-        posts = packed.by_shard(docs, settled, shards, lambda d, a: _post(d, a, steps.value, buckets, offered is not None), _POST_SCHEMA)
-        asks = cut(posts.groupBy("bucket").applyInArrow(lambda t: _candidates(t, shards, offered), _ASK_SCHEMA), "candidates")
-        del posts
+    def posts_of(answers: DataFrame, only: bool) -> DataFrame:
+        return packed.by_shard(docs, answers, shards, lambda d, a: _post(d, a, steps.value, buckets, only), _POST_SCHEMA)
+
+    def checked(asks: DataFrame) -> DataFrame:
+        asks = cut(asks, "candidates")
         release(spark)
         lines = packed.by_shard(docs, asks, shards, lambda d, a: _bring(d, a, buckets), _VERIFY_SCHEMA)
         out = cut(lines.groupBy("bucket").applyInArrow(lambda t: _verify(t, shards), _ASK_SCHEMA), "verified")
@@ -324,13 +338,16 @@ def _judged(docs: DataFrame) -> tuple[DataFrame, int]:
 
         return verified.groupBy("shard").applyInArrow(run, _GONE_SCHEMA)
 
-    settled = equal.withColumn("open", F.lit(0))
-    first = joined(settled, OFFERED)
+    posts = cut(posts_of(equal, False), "posts")
+    release(spark)
+    first = checked(posts.groupBy("bucket").applyInArrow(lambda t: _candidates(t, shards, OFFERED), _ASK_SCHEMA))
     gone = equal.unionByName(part_of(first))
     left = cut(_open_lines(first, shards), "open-lines")
     if left.limit(1).count():
         # Those had more candidates than were offered, and none of those held: now all of theirs.
-        gone = gone.unionByName(part_of(joined(settled.unionByName(left.withColumn("open", F.lit(1))), None)))
+        asking = posts_of(left, True).groupBy("bucket")
+        again = posts.groupBy("bucket").cogroup(asking).applyInArrow(lambda t, a: _candidates(t, shards, None, a), _ASK_SCHEMA)
+        gone = gone.unionByName(part_of(checked(again)))
     return gone, shards
 
 
