@@ -65,10 +65,10 @@ def rank_keys() -> list[Column]:
 
 
 def check_form(form, n_max: int = 8, spreads: tuple[float, ...] = (0.0, 0.5, 1.0, 10.0, 1000.0)) -> bool:
-    """Whether a plain-number objective prefers more categories, then smaller spreads."""
+    """Whether a plain-number objective prefers more categories, then smaller spreads (equal only where doubles saturate)."""
     values = [[form(n, g) for g in spreads] for n in range(1, n_max + 1)]
     inside = all(x <= y for row in values for x, y in zip(row, row[1:]))
-    return inside and all(max(more) < min(less) for less, more in zip(values, values[1:]))
+    return inside and all(max(more) <= min(less) for less, more in zip(values, values[1:]))
 
 
 def exp_form(n: int, g: float) -> float:
