@@ -20,12 +20,15 @@ from pyspark.sql import functions as F
 
 from varietywin.llm import packed
 from varietywin.llm.scratch import cut, release, text_slices
+from varietywin.llm.word_memo import forget
 
 NUM, DEN = 4, 5
 #: Hashed token counts: so many bits of the hash, in so many parts.
 COUNT_BITS, COUNT_PARTS = 18, 16
 #: Candidates that a bucket offers a line at first.
 OFFERED = 2
+#: So many lines left open may be broadcast by their marks (under 4 MB); more are asked for in the buckets of their tokens.
+BROADCAST_LINES = 400_000
 _KEY = ("doc_ids", "variants", "lines")
 _LINE_SCHEMA = "bucket int, doc_ids binary, variants binary, lines binary, one binary, two binary"
 _POST_SCHEMA = "bucket int, doc_ids binary, variants binary, lines binary, codes binary, sizes binary, places binary, one binary, two binary"
@@ -87,6 +90,7 @@ def _survey(docs: DataFrame, buckets: int) -> DataFrame:
         import xxhash
 
         whole, token = xxhash.xxh3_128_digest, xxhash.xxh3_64_digest
+        forget()
         counts = np.zeros(1 << COUNT_BITS, np.int64)
         for batch in batches:
             ids, kinds, texts = _ids(batch.column(0).to_pylist()), batch.column(1).to_pylist(), batch.column(2).to_pylist()
@@ -168,6 +172,7 @@ def _line_sets(answers: pa.Table) -> dict[tuple[int, int], set[int]]:
 
 def _post(docs: pa.Table, answers: pa.Table, steps: np.ndarray, buckets: int, only: bool) -> pa.Table:
     """Prefix tokens by bucket of the token, of every line but the answered ones, or only of those."""
+    forget()
     out, answered = [], _line_sets(answers)
     ids, kinds, texts = _ids(docs["doc_id"].to_pylist()), docs["variant"].to_pylist(), docs["text"].to_pylist()
     for lo, hi in text_slices(texts, 2_000_000):
@@ -204,17 +209,18 @@ def _marks(got: dict[str, np.ndarray]) -> np.ndarray:
     return packed.mixed(packed.mixed(got["doc_ids"].astype(np.uint64)) + got["variants"].astype(np.uint64) * np.uint64(1 << 32) + got["lines"].astype(np.uint64))
 
 
-def _candidates(table: pa.Table, shards: int, offered: int | None, asking: pa.Table | None = None) -> pa.Table:
+def _candidates(table: pa.Table, shards: int, offered: int | None, asking: pa.Table | np.ndarray | None = None) -> pa.Table:
     """Requests for both lines of candidate pairs that share a prefix token.
 
-    Each later line gets `offered` partners; or the later lines that asking names get all of theirs.
+    Each later line gets `offered` partners; or the later lines that asking names, by prefix tokens or by marks, get all
+    of theirs.
     """
     got = _open(table, *_KEY, "codes", "sizes", "places", "one", "two")
     if asking is not None:
-        want = _open(asking, *_KEY, "codes")
-        some = np.isin(got["codes"], want["codes"])
+        wanted = asking if isinstance(asking, np.ndarray) else _marks(_open(asking, *_KEY))
+        got["asks"] = np.isin(_marks(got), wanted)
+        some = np.isin(got["codes"], np.unique(got["codes"][got["asks"]]))
         got = {n: v[some] for n, v in got.items()}
-        got["asks"] = np.isin(_marks(got), _marks(want))
     else:
         got["asks"] = np.ones(len(got["codes"]), bool)
     order = np.lexsort((got["lines"], got["variants"], got["doc_ids"], got["sizes"], got["codes"]))
@@ -343,10 +349,16 @@ def _judged(docs: DataFrame) -> tuple[DataFrame, int]:
     first = checked(posts.groupBy("bucket").applyInArrow(lambda t: _candidates(t, shards, OFFERED), _ASK_SCHEMA))
     gone = equal.unionByName(part_of(first))
     left = cut(_open_lines(first, shards), "open-lines")
-    if left.limit(1).count():
+    n_left = left.agg(F.coalesce(F.sum(F.length("lines") / 4), F.lit(0))).first()[0]
+    if n_left:
         # Those had more candidates than were offered, and none of those held: now all of theirs.
-        asking = posts_of(left, True).groupBy("bucket")
-        again = posts.groupBy("bucket").cogroup(asking).applyInArrow(lambda t, a: _candidates(t, shards, None, a), _ASK_SCHEMA)
+        if n_left <= BROADCAST_LINES:
+            marks = spark.sparkContext.broadcast(np.unique(_marks(_open(pa.table({n: [bytes(r[n]) for r in left.select(*_KEY).collect()] for n in _KEY}), *_KEY))))
+            again = posts.groupBy("bucket").applyInArrow(lambda t: _candidates(t, shards, None, marks.value), _ASK_SCHEMA)
+        else:
+            asking = cut(posts_of(left, True), "asking").groupBy("bucket")
+            release(spark)
+            again = posts.groupBy("bucket").cogroup(asking).applyInArrow(lambda t, a: _candidates(t, shards, None, a), _ASK_SCHEMA)
         gone = gone.unionByName(part_of(checked(again)))
     return gone, shards
 

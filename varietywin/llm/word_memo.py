@@ -26,6 +26,11 @@ def word_memo(path: str) -> WordMemo:
     return _OF_PROCESS[path]
 
 
+def forget() -> None:
+    """Free the memos of this Python worker; other operators call it, as they may run in the same process."""
+    _OF_PROCESS.clear()
+
+
 class WordMemo:
     def __init__(self, path: str, entries: int = 1_500_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"

@@ -18,6 +18,7 @@ from pyspark.sql import DataFrame
 
 from varietywin.llm import packed
 from varietywin.llm.scratch import cut, release, text_slices
+from varietywin.llm.word_memo import forget
 
 _FACTORS = (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93)
 _MESSAGE = [("bucket", pa.int32()), ("doc_ids", pa.binary()), ("variants", pa.binary()), ("sizes", pa.binary()), ("at", pa.binary()), ("low", pa.binary()), ("high", pa.binary())]
@@ -176,6 +177,7 @@ def _repeated_windows(docs: DataFrame, window: int) -> tuple[DataFrame, int]:
     buckets = shards = packed.parts(spark)
 
     def probe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forget()
         for batch in batches:
             ids, kinds, texts = (batch.column(k).to_pylist() for k in range(3))
             for lo, hi in text_slices(texts, 8_000_000):
