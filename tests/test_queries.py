@@ -2,9 +2,9 @@
 
 import glob
 import os
+from decimal import Decimal
 
 import duckdb
-import pandas as pd
 import pytest
 
 import __spark_entry__
@@ -14,13 +14,14 @@ QUERIES, ORACLE = catalogue.queries(), catalogue.oracle_sql()
 
 
 def text(v):
-    if v is None or v is pd.NaT or isinstance(v, float) and v != v:
+    if v is None or isinstance(v, float) and v != v:
         return "null"
-    return str(round(v, 6) + 0.0) if isinstance(v, float) else str(v)
+    return str(round(float(v), 6) + 0.0) if isinstance(v, (float, Decimal)) else str(v)
 
 
-def rows(df):
-    return sorted(tuple(text(v) for v in r) for r in df[sorted(df.columns)].itertuples(index=False))
+def rows(names, values):
+    order = sorted(range(len(names)), key=lambda k: names[k])
+    return sorted(tuple(text(r[k]) for k in order) for r in values)
 
 
 @pytest.fixture(scope="module")
@@ -33,9 +34,9 @@ def duck(sf):
 
 @pytest.mark.parametrize("name", sorted(ORACLE))
 def test_same_as_sql(spark, sf, duck, name):
-    ours, theirs = QUERIES[name](spark, sf).toPandas(), duck.sql(ORACLE[name]).df()
+    ours, theirs = QUERIES[name](spark, sf), duck.sql(ORACLE[name])
     assert sorted(ours.columns) == sorted(theirs.columns)
-    assert rows(ours) == rows(theirs)
+    assert rows(ours.columns, ours.collect()) == rows(theirs.columns, theirs.fetchall())
 
 
 @pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLE)))
