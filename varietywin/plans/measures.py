@@ -39,8 +39,8 @@ def phase_times(poi: DataFrame, spec: SearchSpec, method: str = "striped", repea
 
 
 def quality(regions: DataFrame) -> DataFrame:
-    """The best penalty, beside the (n_categories, spread) that decide it."""
-    return regions.groupBy().agg(F.min("penalty").alias("penalty"), F.min_by(F.struct("n_categories", "spread"), F.struct(-F.col("n_categories"), "spread")).alias("_b")).select("penalty", "_b.n_categories", "_b.spread")
+    """The best penalty, beside the (n_categories, spread) that decide it; no row without regions."""
+    return regions.groupBy().agg(F.min("penalty").alias("penalty"), F.min_by(F.struct("n_categories", "spread"), F.struct(-F.col("n_categories"), "spread")).alias("_b")).where("penalty is not null").select("penalty", "_b.n_categories", "_b.spread")
 
 
 def gap(poi: DataFrame, spec: SearchSpec, method: str = "striped") -> DataFrame:
