@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from varietywin.llm import entries, line_join, packing, quality_rules, simhash, word_substrings
+from varietywin.llm import entries, line_join, near_copies, packing, quality_rules, word_substrings
 from varietywin.llm.scratch import cut
 
 
@@ -25,8 +25,8 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each component of close fingerprints stays."""
-    return simhash.simhash_dedup(docs)
+    """One document of each component of near copies (five-word shingles, Jaccard 0.8 or more) stays."""
+    return near_copies.near_dedup(docs)
 
 
 def substring_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
