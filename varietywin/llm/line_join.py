@@ -233,6 +233,8 @@ def _candidates(table: pa.Table, shards: int, offered: int | None, asking: pa.Ta
     line_order = np.lexsort((got["lines"][order], got["variants"][order], got["doc_ids"][order]))
     rank = np.empty(len(order), np.int64)
     rank[line_order] = np.arange(len(order))
+    own = np.zeros(len(order), np.int64)  # the number of each posting's line
+    own[line_order[1:]] = np.cumsum(np.logical_or.reduce([np.diff(got[n][order][line_order]) != 0 for n in _KEY]))
     n = len(order)
     count = np.zeros(n, np.int64)
     early, late = [], []
@@ -246,7 +248,7 @@ def _candidates(table: pa.Table, shards: int, offered: int | None, asking: pa.Ta
         least = _overlap(total)
         bound = np.minimum(place[live], place[j]) + 1 + np.minimum(size[live] - place[live], size[j] - place[j]) - 1
         differ = np.bitwise_count(one[live] ^ one[j]).astype(np.int64) + np.bitwise_count(two[live] ^ two[j])
-        fit = (bound >= least) & (differ <= total - 2 * least)
+        fit = (bound >= least) & (differ <= total - 2 * least) & (own[live] != own[j])
         a, b = live[fit], j[fit]
         a, b = np.where(rank[a] < rank[b], a, b), np.where(rank[a] < rank[b], b, a)
         wanted = asks[b]
@@ -261,9 +263,13 @@ def _candidates(table: pa.Table, shards: int, offered: int | None, asking: pa.Ta
     more = (count[b] >= offered if offered is not None else np.zeros(len(b), bool)).astype(np.uint8)
     key = {m: got[m][order] for m in _KEY}
     mark = _marks(key)
-    pair = packed.mixed(mark[a] * np.uint64(3) + mark[b])
-    pair, first = np.unique(pair, return_index=True)
+    # A pair found under several tokens keeps the flag of the one with further candidates.
+    found = np.lexsort((1 - more, own[b], own[a]))
+    a, b, more = a[found], b[found], more[found]
+    first = np.ones(len(a), bool)
+    first[1:] = (np.diff(own[a]) != 0) | (np.diff(own[b]) != 0)
     a, b, more = a[first], b[first], more[first]
+    pair = packed.mixed(mark[a] * np.uint64(3) + mark[b])
     both = np.concatenate((a, b))
     columns = {m: key[m][both] for m in _KEY} | {"pairs": np.tile(pair, 2), "later": np.repeat(np.array([0, 1], np.uint8), len(a)), "more": np.tile(more, 2)}
     return _pack(packed.shard_numbers(columns["doc_ids"], columns["variants"], shards), columns, _ASK_SCHEMA)
@@ -273,10 +279,10 @@ def _bring(docs: pa.Table, asks: pa.Table, buckets: int) -> pa.Table:
     """The words of the lines asked for, to the bucket of their pair."""
     got = _open(asks, *_KEY, "pairs", "later", "more")
     # Several tokens may have found a pair; a partner offered by one of them may be one of many for another.
-    order = np.lexsort((1 - got["more"], got["pairs"], got["lines"], got["variants"], got["doc_ids"]))
+    order = np.lexsort((1 - got["more"], got["later"], got["pairs"], got["lines"], got["variants"], got["doc_ids"]))
     got = {n: v[order] for n, v in got.items()}
     new = np.ones(len(order), bool)
-    new[1:] = (got["pairs"][1:] != got["pairs"][:-1]) | (got["lines"][1:] != got["lines"][:-1]) | (got["doc_ids"][1:] != got["doc_ids"][:-1]) | (got["variants"][1:] != got["variants"][:-1])
+    new[1:] = (got["later"][1:] != got["later"][:-1]) | (got["pairs"][1:] != got["pairs"][:-1]) | (got["lines"][1:] != got["lines"][:-1]) | (got["doc_ids"][1:] != got["doc_ids"][:-1]) | (got["variants"][1:] != got["variants"][:-1])
     got = {n: v[new] for n, v in got.items()}
     texts = {key: i for i, key in enumerate(zip(_ids(docs["doc_id"].to_pylist()), docs["variant"].to_pylist()))}
     words, last, lines = [], None, []
@@ -302,13 +308,26 @@ def _verify(table: pa.Table, shards: int) -> pa.Table:
         words += [raw[a:b] for a, b in zip([0, *e], e)]
     order = np.lexsort((got["later"], got["pairs"]))
     hit, open_ = [], []
-    for i, j in zip(order[::2].tolist(), order[1::2].tolist()):
-        a, b = set(words[i].split(b" ")), set(words[j].split(b" "))
-        both = len(a & b)
-        if DEN * both >= NUM * (len(a) + len(b) - both):
-            hit.append(j)
-        elif got["more"][j]:
-            open_.append(j)
+    edges = np.flatnonzero(np.append(np.diff(got["pairs"][order]) != 0, True)) + 1 if len(order) else []
+    keys = list(zip(*(got[n].tolist() for n in _KEY)))
+    lo = 0
+    for hi in map(int, edges):
+        # Two lines as a rule; pairs of equal number meet here with all their lines.
+        rows = order[lo:hi].tolist()
+        lo = hi
+        for j in rows:
+            if not got["later"][j]:
+                continue
+            b, matched = set(words[j].split(b" ")), False
+            for i in rows:
+                if not matched and not got["later"][i] and keys[i] < keys[j]:
+                    a = set(words[i].split(b" "))
+                    both = len(a & b)
+                    matched = DEN * both >= NUM * (len(a) + len(b) - both)
+            if matched:
+                hit.append(j)
+            elif got["more"][j]:
+                open_.append(j)
     at = np.array(hit + open_, np.int64)
     columns = {n: got[n][at] for n in _KEY} | {"pairs": got["pairs"][at], "later": np.repeat(np.array([1, 0], np.uint8), (len(hit), len(open_))), "more": got["more"][at]}
     return _pack(packed.shard_numbers(columns["doc_ids"], columns["variants"], shards), columns, _ASK_SCHEMA)
