@@ -1,6 +1,7 @@
 """What must hold whatever the data: equal methods, invariances, plans, streams, the SQL surface."""
 
 import dataclasses
+import re
 
 import pytest
 from hypothesis import HealthCheck, given, settings
@@ -10,7 +11,7 @@ from pyspark.sql import functions as F
 from varietywin.config import Closeness, Score, SearchSpec
 from varietywin.functions import score
 from varietywin.operators import cells, groups, kernels
-from varietywin.plans import measures, methods, unitsize, workloads
+from varietywin.plans import catalogue, measures, methods, unitsize, workloads
 from varietywin.sources import sinks, views
 from varietywin.streaming import live
 
@@ -53,7 +54,7 @@ def test_sweep_finds_every_maximal_group(spark):
         x, y = np.array(points).T
         order = np.argsort(x, kind="stable")
         ids = np.arange(1, len(points) + 1)[order]
-        found = kernels.sweep(x[order], y[order], ids, np.zeros(len(ids), int), np.ones(len(ids), bool), 6, 5, None)
+        found = kernels.sweep(x[order], y[order], np.zeros(len(ids), int), np.ones(len(ids), bool), 6, 5, None)
         assert {frozenset(ids[g].tolist()) for g in found} == top
 
 
@@ -108,19 +109,121 @@ def _plan(df):
 
 
 def test_plans(spark, sf):
-    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
-    spark.conf.set("spark.sql.adaptive.enabled", "false")
-    try:
-        poi, spec = views.poi_orders(spark, sf), SearchSpec(60, 80, n_labels=5)
-        plan = _plan(methods.striped(poi, spec))
-        assert "NestedLoop" not in plan and "Cartesian" not in plan
-        assert plan.count("Exchange hashpartitioning") <= 2  # one a side of the self-join, none after it
+    """One shuffle of points, with the rule on and AQE on."""
+    poi, spec = views.poi_orders(spark, sf), SearchSpec(60, 80, Closeness(12), n_labels=5)
+    for method in ("striped", "tiled", "kernel"):
+        best = methods.search(poi, spec, method, k=3)
+        plan = _plan(best)
+        assert "AdaptiveSparkPlan" in plan and "NestedLoop" not in plan and "Cartesian" not in plan
+        assert len(re.findall(r"Exchange (hash|range)partitioning", plan)) == 1
+        assert "REPARTITION_BY_NUM" in plan  # the number of partitions stays as asked for
         assert "ReadSchema: struct<o_orderkey:bigint,o_totalprice:double,o_orderdate:timestamp" in plan and "o_custkey" not in plan
-        best = _plan(methods.top_regions(methods.striped(poi, spec), spec, 3))
-        assert "TakeOrderedAndProject" in best
-    finally:
-        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
-        spark.conf.unset("spark.sql.adaptive.enabled")
+        assert "TakeOrderedAndProject" in plan
+
+
+def test_ranks_tell_tiny_spreads_apart(spark):
+    rows = [(1, 0.0, 0.0, "A"), (2, 4e-7, 0.0, "B"), (3, 5.0, 0.0, "A"), (4, 5.0, 0.0, "B")]
+    poi = spark.createDataFrame(rows, "id bigint, x double, y double, cat string")
+    for method, how in (("late_filter", Score()), ("striped", Score(scale=1e-6))):
+        for more in ({"k": 2}, {"k": None}, {"k": 2, "with_ties": True}):
+            got = methods.search(poi, SearchSpec(1, 1, score=how), method, **more).orderBy("rank").collect()
+            assert [(r.x_lo, r["rank"]) for r in got] == [(5.0, 1), (0.0, 2)], (method, how, more)
+
+
+def test_form_decides_the_order(spark):
+    """A form that puts distance first turns the order round."""
+    poi = frame(spark, [(0, 0, "A"), (9, 0, "B"), (9, 9, "C"), (50, 0, "A"), (50, 1, "B")])
+    near = Score(form=lambda n, g: g)
+    for method in ("late_filter", "striped"):
+        assert [methods.search(poi, SearchSpec(10, 10, score=how), method).first().x_lo for how in (Score(), near)] == [0, 50]
+        assert [r.x_lo for r in methods.search(poi, SearchSpec(10, 10, score=near), method, k=None).orderBy("rank").collect()] == [50, 0]
+
+
+def test_ranks_of_all_and_ties(spark, sf):
+    poi, spec = views.poi_orders(spark, sf), SearchSpec(60, 80, Closeness(12))
+    every = methods.search(poi, spec, k=None).orderBy("rank").collect()
+    assert [r["rank"] for r in every] == list(range(1, 14))
+    assert [(r.x_lo, r.y_lo) for r in methods.search(poi, spec, k=13).orderBy("rank").collect()] == [(r.x_lo, r.y_lo) for r in every]
+    twice = poi.unionByName(poi.withColumn("x", F.col("x") + 100_000).withColumn("id", F.col("id") + 10**9))
+    ties = methods.search(twice, spec, k=3, with_ties=True).collect()
+    assert sorted(r["rank"] for r in ties) == [1, 1, 3, 3]
+
+
+def test_salted_tiles_and_copies(spark, sf, monkeypatch):
+    poi, spec = views.poi_orders(spark, sf), SearchSpec(60, 80, Closeness(12))
+    copies = poi.where("id < 200").withColumn("_k", F.explode(F.sequence(F.lit(1), F.lit(4)))).withColumn("id", F.col("id") + F.col("_k").cast("long") * 10**9).drop("_k")
+    more = poi.unionByName(copies)
+    want = keys(methods.late_filter(more, spec))
+    assert keys(methods.striped(more, spec)) == want
+    monkeypatch.setattr(methods, "TILE_LOAD", 50.0)
+    assert keys(methods.striped(more, spec)) == keys(methods.tiled(more, spec)) == want
+
+
+def test_closed_axis(spark):
+    """Windows reach across the seam, once each."""
+    points = [(1, 179.0, 0.0, "A"), (2, -179.5, 0.5, "B"), (3, -178.0, 0.0, "A"), (4, 10.0, 0.0, "C")]
+    poi = spark.createDataFrame(points, "id bigint, x double, y double, cat string")
+    spec = SearchSpec(4.0, 2.0, wrap_x=(-180.0, 360.0))
+    for method in ("late_filter", "striped"):
+        got = methods.search(poi, spec, method, k=None).orderBy("rank").collect()
+        assert [(r.x_lo, r.x_hi, r.n_objects) for r in got] == [(179.0, 182.0, 3), (10.0, 10.0, 1)]
+    with pytest.raises(ValueError):
+        SearchSpec(200.0, 2.0, wrap_x=(-180.0, 360.0)).validate()
+
+
+def test_degrees_and_other_metrics(spark):
+    points = [(k, (k * 37 % 100) / 10, (k * 53 % 90) / 10, "AB"[k % 2]) for k in range(60)]
+    poi = spark.createDataFrame(points, "id bigint, x double, y double, cat string")
+    for metric, delta in (("haversine", 150_000.0), ("manhattan", 0.6), ("chebyshev", 0.5)):
+        spec = SearchSpec(1.5, 1.0, Closeness(delta), Score(metric=metric), n_labels=2)
+        want = keys(methods.brute_force(poi, spec))
+        assert want and keys(methods.striped(poi, spec)) == keys(methods.early_filter(poi, spec)) == want, metric
+    assert not SearchSpec(3, 4, Closeness(7), Score(metric="manhattan")).active_rule and SearchSpec(3, 4, Closeness(6.9), Score(metric="manhattan")).active_rule
+    assert not SearchSpec(3, 4, Closeness(4), Score(metric="chebyshev")).active_rule
+
+
+def test_exists(spark, sf):
+    poi = views.poi_orders(spark, sf)
+    for delta in (0, 1, 12):
+        spec = SearchSpec(60, 80, Closeness(delta))
+        assert methods.exists(poi, spec) == (methods.late_filter(poi, spec).count() > 0)
+    assert methods.exists(poi, SearchSpec(60, 80, Closeness(12, "each")))
+
+
+def test_array_engine_agrees(spark, sf):
+    poi, spec = views.poi_orders(spark, sf), SearchSpec(60, 80, Closeness(12))
+    want = keys(methods.late_filter(poi, spec))
+    assert keys(methods.striped(poi, spec, engine="array")) == keys(methods.tiled(poi, spec, engine="array")) == want
+
+
+def test_banded_counters(spark, sf):
+    poi, spec = views.poi_orders(spark, sf), SearchSpec(60, 80, Closeness(12))
+    early, banded = ({r.stage: r.n for r in measures.counters(poi, spec, m).collect()} for m in ("early_filter", "striped"))
+    assert banded["regions"] == early["regions"] == 13
+    assert all(banded[c] <= early[c] for c in ("neighbour_pairs", "groups_formed", "maximality_tests"))
+
+
+def test_search_each(spark, sf):
+    poi, spec = views.poi_orders(spark, sf).withColumn("part", F.col("id") % 3), SearchSpec(100, 160, Closeness(25), n_labels=5)
+    got = {r.part: (r.x_lo, r.y_lo, r.spread) for r in methods.search_each(poi, spec, "part").collect()}
+    for part in range(3):
+        one = methods.search(poi.where(F.col("part") == part), spec, "late_filter").first()
+        assert got.get(part) == (one and (one.x_lo, one.y_lo, one.spread))
+
+
+def test_large_windows_on_clusters_as_sql_says(spark, sf):
+    import duckdb
+
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW lineitem AS SELECT * FROM '{sf}/lineitem.parquet'")
+    ours = catalogue.queries()["quality_by_size_clustered"](spark, sf).collect()
+    assert sorted(map(tuple, ours)) == sorted(con.sql(catalogue.CLUSTERED_SIZES_SQL).fetchall())
+
+
+def test_unit_windows(spark, sf):
+    rows = catalogue.queries()["unit_windows"](spark, sf).collect()
+    assert {r.dataset for r in rows} == set(catalogue.SETS)
+    assert all((r.free_categories, -r.free_spread) >= (r.n_categories or 0, -(r.spread or 1e18)) for r in rows)
 
 
 def test_null_coordinates_and_labels_drop(spark):
@@ -215,6 +318,19 @@ def test_streamed_masks_and_dedup(spark, sf, tmp_path):
     assert got == want
 
 
+def test_stream_joins(spark, sf, tmp_path):
+    events = views.load(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    events.coalesce(1).write.parquet(str(tmp_path / "in"))
+    dim = spark.createDataFrame([("click", 0), ("view", 1)], "cat string, bit int")
+    _drain(live.with_labels(live.read_events(spark, str(tmp_path / "in")), dim).writeStream.format("memory").queryName("labelled").start())
+    assert spark.table("labelled").count() == events.where("event_type in ('click', 'view')").count() > 0
+    joined = live.purchases_after_views(live.read_events(spark, str(tmp_path / "in")), "view", "purchase", "2 days", "1 hour")
+    _drain(joined.writeStream.format("memory").queryName("bought").start())
+    a, b = events.where("event_type = 'view'").alias("a"), events.where("event_type = 'purchase'").alias("b")
+    want = b.join(a, F.expr("a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 2 days")).select("b.user_id", F.col("a.event_id").alias("first_id"), F.col("b.event_id").alias("then_id"))
+    assert sorted(map(tuple, spark.table("bought").collect())) == sorted(map(tuple, want.collect()))
+
+
 def test_cells_hold_negative_values(spark):
     rows = spark.createDataFrame([(-1.0,), (-10.0,), (0.0,), (9.9,)], "v double").select(cells.cell(F.col("v"), 10).alias("c")).collect()
     assert [r.c for r in rows] == [-1, -1, 0, 0]

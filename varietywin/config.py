@@ -50,7 +50,10 @@ class Score:
 
 @dataclass(frozen=True)
 class SearchSpec:
-    """A window of a x b, the closeness rule and the score."""
+    """A window of a x b, the closeness rule and the score.
+
+    wrap_x: (least x, period) of an axis that closes on itself, such as (-180, 360) for longitudes.
+    """
 
     a: float
     b: float
@@ -59,16 +62,22 @@ class SearchSpec:
     min_objects: int = 1
     keep_members: bool = False
     n_labels: int | None = None
+    wrap_x: tuple[float, float] | None = None
 
     def validate(self) -> SearchSpec:
         if self.a < 0 or self.b < 0:
             raise ValueError("a window has no negative sides")
+        if self.wrap_x and 2 * self.a >= self.wrap_x[1]:
+            raise ValueError("a window spans less than half of a closed axis")
         self.closeness.validate()
         self.score.validate()
         return self
 
     @property
     def active_rule(self) -> bool:
-        """A threshold at or above the diagonal is no constraint."""
+        """A threshold at or above the diagonal, as the metric measures it, is no constraint."""
         delta = self.closeness.delta
-        return delta is not None and not (self.score.metric == "euclid" and delta >= math.hypot(self.a, self.b))
+        if delta is None or self.score.metric == "haversine":
+            return delta is not None
+        diagonal = {"euclid": math.hypot(self.a, self.b), "manhattan": self.a + self.b, "chebyshev": max(self.a, self.b)}
+        return delta < diagonal[self.score.metric]

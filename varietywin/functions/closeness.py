@@ -26,14 +26,13 @@ def holds(members: Column, spec: SearchSpec) -> Column:
         return F.exists(members, lambda p: F.exists(members, lambda q: (q["id"] > p["id"]) & _related(spec, p, q) & _close(spec, p, q)))
     if rule.scope == "all_pairs":
         return F.forall(members, lambda p: F.forall(members, lambda q: (q["id"] <= p["id"]) | ~_related(spec, p, q) | _close(spec, p, q)))
-    # Every object sees whether its own category has a close pair: that of its label is enough for all of them.
-    def served(p: Column) -> Column:
-        pair = F.exists(members, lambda q: (q["cat"] == p["cat"]) & F.exists(members, lambda o: (o["id"] > q["id"]) & _related(spec, q, o) & _close(spec, q, o)))
-        if rule.lone == "pass":
-            return pair | ~F.exists(members, lambda q: (q["id"] != p["id"]) & _related(spec, p, q))
-        return pair
-
-    every = F.forall(members, served)
+    # Labels are decided once each: a label is served by a close pair that starts at one of its objects.
+    close = F.filter(members, lambda p: F.exists(members, lambda q: (q["id"] != p["id"]) & _related(spec, p, q) & _close(spec, p, q)))
+    served = F.transform(close, lambda p: p["cat"])
+    if rule.lone == "pass":
+        alone = F.filter(members, lambda p: ~F.exists(members, lambda q: (q["id"] != p["id"]) & _related(spec, p, q)))
+        served = F.concat(served, F.transform(alone, lambda p: p["cat"]))
+    every = F.size(F.array_except(F.transform(members, lambda p: p["cat"]), served)) == 0
     if rule.scope == "each_required":
         return every & (F.size(F.array_distinct(F.transform(members, lambda m: m["cat"]))) == F.lit(spec.n_labels))
     return every

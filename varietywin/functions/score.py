@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from varietywin.config import Score, SearchSpec
@@ -59,9 +59,34 @@ def with_score(groups: DataFrame, spec: SearchSpec) -> DataFrame:
     return out.withColumn("penalty", penalty(n, F.col("spread")) if spec.score.form == "exp" else -n + F.col("spread") / (1 + F.col("spread")))
 
 
-def rank_keys() -> list[Column]:
-    """More categories first, then the smaller spread; ties by place."""
-    return [F.desc("n_categories"), F.round("spread", 6), F.col("x_lo"), F.col("y_lo")]
+def rank_keys(score: Score = Score()) -> list[Column]:
+    """The order of regions: by a form of the caller's own, else more categories and then the smaller spread; ties by place.
+
+    The spread is compared as it is: sums are taken in a fixed order, so equal windows have equal spreads.
+    """
+    value = [F.col("penalty")] if callable(score.form) else []
+    return [*value, F.desc("n_categories"), F.col("spread"), F.col("x_lo"), F.col("y_lo")]
+
+
+def _level(value: Column) -> Column:
+    """A whole number that never falls as the value grows: sixteen steps a doubling."""
+    return (F.signum(value) * F.floor(16 * F.log2(1 + F.abs(value) * F.lit(2.0**60)))).cast("long")
+
+
+def with_rank(scored: DataFrame, score: Score, ties: bool = False) -> DataFrame:
+    """scored with its rank, without one window over all rows.
+
+    Regions fall into classes that their order never crosses (categories and the size of the spread, or of the form's
+    value); a class is ranked by itself and starts where the classes before it end. Classes are a few thousand at most.
+    """
+    own = callable(score.form)
+    keys = rank_keys(score)
+    scored = scored.withColumn("_c", F.struct(_level(F.col("penalty")).alias("u"), F.lit(0).alias("v"))) if own else scored.withColumn("_c", F.struct((-F.col("n_categories")).cast("long").alias("u"), _level(F.col("spread")).alias("v")))
+    before = Window.orderBy("_c").rowsBetween(Window.unboundedPreceding, -1)
+    starts = scored.groupBy("_c").agg(F.count("*").alias("_n")).select("_c", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_start"))
+    inside = Window.partitionBy("_c").orderBy(*(keys[: 3 if own else 2] if ties else keys))
+    ranked = scored.join(starts, "_c").withColumn("rank", (F.col("_start") + (F.rank() if ties else F.row_number()).over(inside)).cast("int"))
+    return ranked.drop("_c", "_start")
 
 
 def check_form(form, n_max: int = 8, spreads: tuple[float, ...] = (0.0, 0.5, 1.0, 10.0, 1000.0)) -> bool:

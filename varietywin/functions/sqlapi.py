@@ -6,24 +6,32 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 from pyspark.sql.pandas.functions import PandasUDFType
+from pyspark.sql.types import DoubleType, FloatType, IntegerType, LongType, StructField, StructType
+from pyspark.sql.udtf import AnalyzeResult
 
 from varietywin.operators import cells, groups
 
-_RETURNS = "x_lo bigint, x_hi bigint, y_lo bigint, y_hi bigint, n_objects int, n_categories int"
 
-
-@udtf(returnType=_RETURNS)
+@udtf
 class VarietyWindows:
     """variety_windows(TABLE(copies) PARTITION BY (stripe, row), a, b, delta): maximal groups that meet the rule (scope any).
 
-    copies: stripe, row, home, id, x, y, cat, as cells.replicate_tiles makes them; delta null: no rule.
+    copies: stripe, row, home, id, x, y, cat, as cells.replicate_tiles makes them; delta null: no rule. Coordinates come
+    out in the type they have in copies.
     """
 
+    @staticmethod
+    def analyze(row, a, b, delta):
+        kind = row.dataType["x"].dataType
+        kind = DoubleType() if isinstance(kind, (DoubleType, FloatType)) else LongType()
+        places = [StructField(c, kind) for c in ("x_lo", "x_hi", "y_lo", "y_hi")]
+        return AnalyzeResult(StructType([*places, StructField("n_objects", IntegerType()), StructField("n_categories", IntegerType())]))
+
     def __init__(self):
         self.rows, self.size = [], None
 
     def eval(self, row, a: float, b: float, delta: float):
-        self.rows.append((row["id"], row["x"], row["y"], row["cat"], row["home"]))
+        self.rows.append((row["x"], row["y"], row["cat"], row["home"]))
         self.size = (a, b, delta)
 
     def terminate(self):
@@ -33,13 +41,12 @@ class VarietyWindows:
 
         from varietywin.operators import kernels
 
-        self.rows.sort(key=lambda r: r[1])
-        ids, x, y = (np.array([r[k] for r in self.rows], np.int64) for k in range(3))
-        _, cat = np.unique(np.array([r[3] for r in self.rows], object), return_inverse=True)
-        home = np.array([r[4] for r in self.rows], bool)
+        x, y = (np.array([r[k] for r in self.rows]) for k in range(2))
+        _, cat = np.unique(np.array([r[2] for r in self.rows], object), return_inverse=True)
+        home = np.array([r[3] for r in self.rows], bool)
         a, b, delta = (None if v is None else float(v) for v in self.size)
-        for g in kernels.sweep(x, y, ids, cat, home, a, b, delta):
-            yield int(x[g].min()), int(x[g].max()), int(y[g].min()), int(y[g].max()), len(g), len(set(cat[g].tolist()))
+        for g in kernels.sweep(x, y, cat, home, a, b, delta):
+            yield x[g].min().item(), x[g].max().item(), y[g].min().item(), y[g].max().item(), len(g), len(set(cat[g].tolist()))
 
 
 def register(spark: SparkSession) -> None:
@@ -50,7 +57,7 @@ def register(spark: SparkSession) -> None:
 
 
 def windows_by_sql(poi: DataFrame, a: float, b: float, delta: float | None, tile: float = 16.0) -> DataFrame:
-    """The table function over tiles of a point view with whole coordinates."""
+    """The table function over tiles of a point view."""
     spark = poi.sparkSession
     register(spark)
     copies = cells.replicate_tiles(poi.select(*groups.POINT), a, b, tile * a, tile * b)

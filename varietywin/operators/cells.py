@@ -22,8 +22,9 @@ def around(value: Column, size: float) -> Column:
 def close_points(left: DataFrame, right: DataFrame, a: float, b: float, extra: list[str] = []) -> DataFrame:
     """Rows (left columns, right columns renamed with suffix _r) with |dx| <= a and |dy| <= b, by an equi-join on cells."""
     renamed = right.select(*(F.col(c).alias(f"{c}_r") for c in right.columns))
-    renamed = renamed.withColumn("_cx", F.explode(around(F.col("x_r"), a))).withColumn("_cy", F.explode(around(F.col("y_r"), b)))
-    keyed = left.withColumn("_cx", cell(F.col("x"), a)).withColumn("_cy", cell(F.col("y"), b))
+    wide, high = a * (1 + 1e-9), b * (1 + 1e-9)  # rounding must not put near points two cells apart
+    renamed = renamed.withColumn("_cx", F.explode(around(F.col("x_r"), wide))).withColumn("_cy", F.explode(around(F.col("y_r"), high)))
+    keyed = left.withColumn("_cx", cell(F.col("x"), wide)).withColumn("_cy", cell(F.col("y"), high))
     on = (keyed["_cx"] == renamed["_cx"]) & (keyed["_cy"] == renamed["_cy"])
     for c in extra:
         on = on & (keyed[c] == renamed[f"{c}_r"])
@@ -43,6 +44,27 @@ def replicate(points: DataFrame, halo: float, width: float) -> DataFrame:
 
 
 def replicate_tiles(points: DataFrame, halo_x: float, halo_y: float, width: float, height: float) -> DataFrame:
-    """The same with bands cut in y as well."""
+    """The same with bands cut in y as well; salt 0."""
     copies = points.withColumn("stripe", F.explode(bands(F.col("x"), halo_x, width))).withColumn("row", F.explode(bands(F.col("y"), halo_y, height)))
-    return copies.withColumn("home", (F.col("stripe") == cell(F.col("x"), width)) & (F.col("row") == cell(F.col("y"), height)))
+    home = (F.col("stripe") == cell(F.col("x"), width)) & (F.col("row") == cell(F.col("y"), height))
+    return copies.withColumn("home", home).withColumn("salt", F.lit(0))
+
+
+def cell_counts(points: DataFrame, a: float, b: float, by: list[str] = []) -> DataFrame:
+    """(by, _cx, _cy, n): points by a x b cell."""
+    return points.groupBy(*by, cell(F.col("x"), a).alias("_cx"), cell(F.col("y"), b).alias("_cy")).agg(F.count("*").cast("double").alias("n"))
+
+
+def tile_loads(counts: DataFrame, across: int, up: int, by: list[str] = []) -> DataFrame:
+    """(by, stripe, row, load): about how many pairs of near points each tile of across x up cells holds."""
+    tile = lambda c, k: F.floor(F.col(c) / F.lit(k)).cast("long")
+    return counts.groupBy(*by, tile("_cx", across).alias("stripe"), tile("_cy", up).alias("row")).agg(F.sum(9 * F.col("n") * F.col("n")).alias("load"))
+
+
+def salted(copies: DataFrame, heavy: DataFrame, by: list[str] = []) -> DataFrame:
+    """Tiles of heavy (by, stripe, row, salts) once for each salt, each with a share of the home points; the others as they are."""
+    dealt = copies.drop("salt").join(heavy, [*by, "stripe", "row"], "left").withColumn("salts", F.coalesce("salts", F.lit(1)))
+    dealt = dealt.withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)))
+    # By place, not by id: equal points stay one site.
+    mine = F.pmod(F.xxhash64("x", "y"), F.col("salts")) == F.col("salt")
+    return dealt.withColumn("home", F.col("home") & mine).drop("salts")

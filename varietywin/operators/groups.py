@@ -26,14 +26,19 @@ def neighbours(poi: DataFrame, a: float, b: float) -> DataFrame:
     return near.select(F.col("id").alias("i"), F.col("x").alias("xi"), F.col("y").alias("yi"), F.col("id_r").alias("j"), F.col("x_r").alias("xj"), F.col("y_r").alias("yj"), F.col("cat_r").alias("catj"))
 
 
+def _wide(a: float, b: float) -> tuple[float, float]:
+    return a * (1 + 1e-9), b * (1 + 1e-9)
+
+
 def neighbourhoods(poi: DataFrame, a: float, b: float) -> DataFrame:
-    """(id, x, y, nbh): one row a point with everything within (a, b)."""
-    near = cells.close_points(poi.select(*POINT), poi.select(*POINT), a, b)
+    """(id, x, y, nbh): one row a point with everything within (a, b), and a hair more: windows decide by their own edges."""
+    near = cells.close_points(poi.select(*POINT), poi.select(*POINT), *_wide(a, b))
     return near.groupBy("id").agg(F.first("x").alias("x"), F.first("y").alias("y"), F.collect_list(member("_r")).alias("nbh"))
 
 
 def striped_neighbourhoods(copies: DataFrame, a: float, b: float, keys: list[str]) -> DataFrame:
     """The same inside bands or tiles (keys): left ends are the points at home, partners any copy in the band."""
+    a, b = _wide(a, b)
     slim = copies.select(*keys, "home", *POINT)
     left = slim.where("home").withColumn("_cy", cells.cell(F.col("y"), b))
     right = slim.select(*(F.col(k).alias(f"{k}_r") for k in keys), *(F.col(c).alias(f"{c}_r") for c in POINT), F.explode(cells.around(F.col("y"), b)).alias("_cy_r"))
@@ -53,7 +58,7 @@ def anchors(nbh: DataFrame, a: float, b: float) -> DataFrame:
 def contents(anchored: DataFrame, a: float, b: float) -> DataFrame:
     """Members of each anchored window; of points that share the left edge the least id owns the group."""
     inside = F.filter("nbh", lambda p: geometry.in_box(p["x"], p["y"], F.col("x_lo"), F.col("x_lo") + a, F.col("y_lo"), F.col("y_lo") + b))
-    full = anchored.withColumn("members", inside)
+    full = anchored.where(F.col("y") <= F.col("y_lo") + b).withColumn("members", inside)
     owner = ~F.exists("members", lambda p: (p["x"] == F.col("x_lo")) & (p["id"] < F.col("id")))
     full = full.where(owner)
     full = full.withColumn("x_hi", F.array_max(F.transform("members", lambda p: p["x"]))).withColumn("y_hi", F.array_max(F.transform("members", lambda p: p["y"])))

@@ -2,118 +2,444 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from varietywin.config import SearchSpec
+from varietywin.config import Score, SearchSpec
 
 MEMBER = "struct<id: bigint, x: {c}, y: {c}, cat: string>"
 
 
+class _Ranges:
+    """combine (least, greatest) over ranges of an array, by tables of doubling lengths."""
+
+    def __init__(self, values: np.ndarray, combine, longest: int):
+        self.combine, self.levels, size = combine, [values], 1
+        while 2 * size <= longest:
+            below = self.levels[-1]
+            self.levels.append(combine(below[: len(below) - size], below[size:]))
+            size *= 2
+
+    def over(self, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+        """Of [lo, hi), each of at least one value."""
+        out = np.empty(len(lo), self.levels[0].dtype)
+        width = hi - lo
+        for k, values in enumerate(self.levels):
+            part = np.flatnonzero((width >> k) == 1)
+            out[part] = self.combine(values[lo[part]], values[hi[part] - (1 << k)])
+        return out
+
+
+def _spread_out(lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(index of the range, value) for all values of all ranges [lo, hi)."""
+    width = hi - lo
+    which = np.repeat(np.arange(len(lo)), width)
+    return which, np.arange(len(which)) + np.repeat(lo - (np.cumsum(width) - width), width)
+
+
+class _Rows:
+    """Points by (row, x): those of one row within an interval of x are a range of order."""
+
+    def __init__(self, row: np.ndarray, x: np.ndarray):
+        self.order = np.lexsort((x, row))
+        self.xs, rank = np.unique(x, return_inverse=True)
+        self.stride = len(self.xs) + 1
+        self.keys = (row * self.stride + rank)[self.order]
+
+    def between(self, row: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        base = row * self.stride
+        first = np.searchsorted(self.keys, base + np.searchsorted(self.xs, lo, "left"))
+        last = np.searchsorted(self.keys, base + np.searchsorted(self.xs, hi, "right"))
+        return first, np.maximum(first, last)
+
+
+def _rows_of(y: np.ndarray, height: float) -> np.ndarray:
+    """Rows of a height a little over the reach, so that rounding never puts near points two rows apart."""
+    if height <= 0:
+        return np.unique(y, return_inverse=True)[1].astype(np.int64) * 2
+    row = np.floor(y / (height * (1 + 1e-9))).astype(np.int64)
+    return row - row.min() if len(row) else row
+
+
 def _close_ends(x: np.ndarray, y: np.ndarray, cat: np.ndarray, delta: float) -> tuple[np.ndarray, np.ndarray]:
-    """Index pairs of one category within delta, by a sweep in x."""
-    order = np.lexsort((x, cat))
-    xs, ys, cs = x[order], y[order], cat[order]
-    out_i, out_j, live, step = [], [], np.arange(len(order)), 1
-    while True:
-        live = live[live + step < len(order)]
-        live = live[(cs[live] == cs[live + step]) & (xs[live + step] - xs[live] <= delta)]
-        if not len(live):
-            break
-        j = live + step
-        hit = (xs[j] - xs[live]) ** 2 + (ys[j] - ys[live]) ** 2 <= delta * delta
-        out_i.append(order[live[hit]])
-        out_j.append(order[j[hit]])
-        step += 1
-    empty = np.zeros(0, np.int64)
-    return (np.concatenate(out_i), np.concatenate(out_j)) if out_i else (empty, empty)
-
-
-def _pairs(x: np.ndarray, y: np.ndarray, a: float, b: float) -> tuple[np.ndarray, np.ndarray]:
-    """All ordered pairs (i, j) with 0 <= x_j - x_i <= a and |y_j - y_i| <= b, i = j included; x ascending."""
-    first, last = np.searchsorted(x, x, "left"), np.searchsorted(x, x + a, "right")
-    width = last - first
-    i = np.repeat(np.arange(len(x)), width)
-    j = np.arange(width.sum()) - np.repeat(np.cumsum(width) - width, width) + first[i]
-    near = (np.abs(y[j] - y[i]) <= b) & (x[j] - x[i] <= a)
-    return i[near], j[near]
-
-
-def sweep(x: np.ndarray, y: np.ndarray, ids: np.ndarray, cat: np.ndarray, home: np.ndarray, a: float, b: float, delta: float | None) -> list[np.ndarray]:
-    """Maximal groups (index arrays) whose left-most member is at home; delta: only those with a close same-category pair."""
-    n = len(x)
-    if not n:
-        return []
-    if delta is not None:
-        p, q = _close_ends(x, y, cat, delta)
-        partner: dict[int, list[int]] = {}
-        for u, v in zip(p.tolist(), q.tolist()):
-            partner.setdefault(u, []).append(v)
-    i, j = _pairs(x, y, a, b)
-    bounds = np.searchsorted(i, np.arange(n + 1))
-    out = []
-    for left in np.flatnonzero(home).tolist():
-        strip = j[bounds[left] : bounds[left + 1]]
-        ys = y[strip]
-        order = np.argsort(ys, kind="stable")
-        strip, ys = strip[order], ys[order]
-        lows = np.unique(ys[ys <= y[left]])
-        starts, ends = np.searchsorted(ys, lows, "left"), np.searchsorted(ys, lows + b, "right")
-        for s, e in zip(starts.tolist(), ends.tolist()):
-            own = strip[s:e]
-            edge = own[x[own] == x[left]]
-            if ids[edge].min() != ids[left]:
-                continue
-            if delta is not None:
-                inside = set(own.tolist())
-                if not any(v in inside for u in inside if u in partner for v in partner[u]):
+    """Index pairs (each once) of one category within delta."""
+    row = _rows_of(y, delta)
+    row += cat.astype(np.int64) * (int(row.max(initial=0)) + 3)
+    rows, me, partner = _Rows(row, x), [], []
+    for step in (0, 1):
+        lo, hi = rows.between(row + step, x - delta, x + delta)
+        i, at = _spread_out(lo, hi)
+        j = rows.order[at]
+        near = ((x[j] - x[i]) ** 2 + (y[j] - y[i]) ** 2 <= delta * delta) & ((i < j) if step == 0 else True)
+        me.append(i[near])
+        partner.append(j[near])
+    return np.concatenate(me), np.concatenate(partner)
+
+
+class Tile:
+    """All maximal groups with their left end at home, of one part of the plane and its halo.
+
+    Equal rows (x, y, category) are one site with a weight, so that copies add no work. Sites are numbered by (x, y,
+    category); a group belongs to its site of the least number. For each left end its strip, sorted by y, holds every
+    window as a range: extremes of ranges come from doubling tables, and a window can be extended only by the strip's
+    next site below or by a site to the left of the left end.
+    """
+
+    #: Pairs of sites looked at in one go.
+    PAIRS = 1 << 21
+
+    def __init__(self, x: np.ndarray, y: np.ndarray, cat: np.ndarray, home: np.ndarray, a: float, b: float, delta: float | None, reduce: bool = True, at_least: int = 0):
+        by = np.lexsort((cat, y, x))
+        xs, ys, cs = x[by], y[by], cat[by]
+        new = np.ones(len(by), bool)
+        new[1:] = (xs[1:] != xs[:-1]) | (ys[1:] != ys[:-1]) | (cs[1:] != cs[:-1])
+        first = np.flatnonzero(new)
+        self.rows, self.first, self.weight = by, np.append(first, len(by)), np.diff(np.append(first, len(by)))
+        self.x, self.y, self.cat, self.home = xs[first], ys[first], cs[first].astype(np.int64), home[by][first]
+        self.a, self.b, self.n = a, b, len(first)
+        self.by_y = np.argsort(self.y, kind="stable")
+        self.sorted_y = self.y[self.by_y]
+        self.y_rank = np.empty(self.n, np.int64)
+        self.y_rank[self.by_y] = np.arange(self.n)
+        self.row = _rows_of(self.y, b)
+        self.grid = _Rows(self.row, self.x)
+        self.left = np.flatnonzero(self.home)
+        if at_least > 1 and int(self.cat.max(initial=0)) < 63:
+            self.left = self.left[np.bitwise_count(self._reach(self.left)) >= at_least]
+        self._nearest: np.ndarray | None = None
+        self.below = None if delta is None else self._partners(delta, reduce)
+        self.work = {"objects": int(self.weight[self.left].sum()), "neighbour_pairs": 0, "groups_formed": 0, "maximality_tests": 0, "regions": 0}
+
+    def _partners(self, delta: float, reduce: bool) -> tuple[np.ndarray, np.ndarray]:
+        """(offsets, partners below or level) of every site; left ends out of reach of all close pairs go."""
+        p, q = _close_ends(self.x, self.y, self.cat, delta)
+        own = np.flatnonzero(self.weight > 1)
+        p, q = np.concatenate([p, own]), np.concatenate([q, own])
+        swap = self.y_rank[p] < self.y_rank[q]
+        p, q = np.where(swap, q, p), np.where(swap, p, q)
+        if reduce and len(p) < self.n:
+            a, b = self.a * (1 + 1e-9), self.b * (1 + 1e-9)  # rounding must not drop a left end
+            x_lo, x_hi = np.minimum(self.x[p], self.x[q]), np.maximum(self.x[p], self.x[q])
+            seen = np.zeros(self.n, bool)
+            for step in (-1, 0, 1):
+                lo, hi = self.grid.between(self.row[q] + step, x_hi - a, x_lo)
+                pair, at = _spread_out(lo, hi)
+                i = self.grid.order[at]
+                seen[i[(self.y[i] >= self.y[p][pair] - b) & (self.y[i] <= self.y[q][pair] + b)]] = True
+            self.left = self.left[seen[self.left]]
+        order = np.argsort(p, kind="stable")
+        return np.searchsorted(p[order], np.arange(self.n + 1)), q[order]
+
+    def _reach(self, left: np.ndarray) -> np.ndarray:
+        """Masks of the categories that windows with these left ends can hold, from masks of quarter cells."""
+        half = self.a / 2 * (1 + 1e-9)
+        rows = _rows_of(self.y, self.b / 2) + 2
+        column = np.floor(self.x / half).astype(np.int64)
+        column -= column.min(initial=0)
+        stride = int(rows.max(initial=0)) + 3
+        keys, which = np.unique(column * stride + rows, return_inverse=True)
+        masks = np.zeros(len(keys) + 1, np.int64)
+        np.bitwise_or.at(masks, which, np.int64(1) << self.cat)
+        out = np.zeros(len(left), np.int64)
+        for dx in range(3):
+            for dy in range(-2, 3):
+                asked = (column[left] + dx) * stride + rows[left] + dy
+                at = np.minimum(np.searchsorted(keys, asked), len(keys) - 1)
+                out |= np.where(keys[at] == asked, masks[at], 0)
+        return out
+
+    def _strip(self, left: np.ndarray, x_lo: np.ndarray, x_hi: np.ndarray) -> np.ndarray:
+        """Sorted keys (number of the left end, rank of y) of the sites within the interval of x and b in y."""
+        keys = []
+        for step in (-1, 0, 1):
+            t, at = _spread_out(*self.grid.between(self.row[left] + step, x_lo, x_hi))
+            j = self.grid.order[at]
+            near = np.abs(self.y[j] - self.y[left][t]) <= self.b * (1 + 1e-9)
+            keys.append(t[near] * self.n + self.y_rank[j[near]])
+        return np.sort(np.concatenate(keys))
+
+    def chunks(self):
+        """Dicts of arrays, one value a maximal group: x_lo, x_hi, y_lo, y_hi, n_objects, and its sites as [lo, hi) of sites."""
+        x, a = self.x, self.a
+        total = np.zeros(len(self.left), np.int64)
+        for step in (-1, 0, 1):
+            lo, hi = self.grid.between(self.row[self.left] + step, x[self.left] - a, x[self.left] + a)
+            total += hi - lo
+        cuts = np.flatnonzero(np.diff(np.cumsum(total) // self.PAIRS)) + 1
+        for left in np.split(self.left, cuts):
+            if len(left):
+                yield self._chunk(left)
+
+    def _chunk(self, left: np.ndarray) -> dict[str, np.ndarray]:
+        n, a, b, x = self.n, self.a, self.b, self.x
+        keys = self._strip(left, x[left], x[left] + a)
+        self.work["neighbour_pairs"] += len(keys)
+        t, rank = np.divmod(keys, n)
+        site, y = self.by_y[rank], self.sorted_y[rank]
+        fresh = np.ones(len(keys), bool)
+        fresh[1:] = (t[1:] != t[:-1]) | (y[1:] != y[:-1])
+        lo = np.flatnonzero(fresh & (y <= self.y[left][t]))
+        hi = np.searchsorted(keys, t[lo] * n + np.searchsorted(self.sorted_y, y[lo] + b, "right"))
+        longest = int((hi - lo).max(initial=1))
+        owned = _Ranges(site, np.minimum, longest).over(lo, hi) == left[t[lo]]
+        lo, hi = lo[owned], hi[owned]
+        self.work["groups_formed"] += len(lo)
+        if self.below is not None and len(lo):
+            offsets, partners = self.below
+            which, at = _spread_out(offsets[site], offsets[site + 1])
+            q = partners[at]
+            i = left[t[which]]
+            inside = (x[q] >= x[i]) & (x[q] <= x[i] + a)
+            deepest = np.full(len(keys), -1, np.int64)
+            np.maximum.at(deepest, which[inside], self.y_rank[q[inside]])
+            meets = _Ranges(deepest, np.maximum, longest).over(lo, hi) >= np.searchsorted(self.sorted_y, y[lo])
+            lo, hi = lo[meets], hi[meets]
+        self.work["maximality_tests"] += len(lo)
+        y_hi = y[hi - 1]
+        free = (lo == 0) | (t[lo - 1] != t[lo]) | (y[lo - 1] < y_hi - b)
+        lo, hi, y_hi = lo[free], hi[free], y_hi[free]
+        x_hi = x[_Ranges(site, np.maximum, longest).over(lo, hi)]
+        used = np.unique(t[lo])
+        own = left[used]
+        beside = self._strip(own, x[own] - a, np.nextafter(x[own].astype(float), -np.inf) if x.dtype.kind == "f" else x[own] - 1)
+        base = np.searchsorted(used, t[lo]) * n
+        s = np.searchsorted(beside, base + np.searchsorted(self.sorted_y, y_hi - b))
+        e = np.searchsorted(beside, base + np.searchsorted(self.sorted_y, y[lo] + b, "right"))
+        free = e <= s
+        asked = np.flatnonzero(~free)
+        if len(asked):
+            s, e = s[asked], e[asked]
+            nearest = _Ranges(self.by_y[beside % n], np.maximum, int((e - s).max())).over(s, e)
+            free[asked] = x[nearest] < x_hi[asked] - a
+        lo, hi = lo[free], hi[free]
+        self.work["regions"] += len(lo)
+        weights = np.concatenate(([0], np.cumsum(self.weight[site])))
+        if int(self.cat.max(initial=0)) < 63:
+            masks = _Ranges(np.int64(1) << self.cat[site], np.bitwise_or, longest).over(lo, hi)
+            labels = np.bitwise_count(masks).astype(np.int64)
+        else:
+            masks, labels = np.zeros(len(lo), np.int64), self._labels(site, lo, hi)
+        return {"x_lo": x[left[t[lo]]], "x_hi": x_hi[free], "y_lo": y[lo], "y_hi": y_hi[free], "n_objects": weights[hi] - weights[lo], "n_categories": labels, "masks": masks, "lo": lo, "hi": hi, "sites": site}
+
+    def _labels(self, sites: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+        """The number of categories of each range of sites, however many categories there are."""
+        out, kinds = np.zeros(len(lo), np.int64), int(self.cat.max()) + 1
+        for a, b in _budgeted(hi - lo, self.PAIRS):
+            group, at = _spread_out(lo[a:b], hi[a:b])
+            out[a:b] = np.bincount(np.unique(group * kinds + self.cat[sites[at]]) // kinds, minlength=b - a)
+        return out
+
+    def nearest(self) -> np.ndarray:
+        """[site, category]: least squared distance to a site of the category that one window could hold too."""
+        if self._nearest is None:
+            kinds = int(self.cat.max(initial=0)) + 1
+            out = np.full(self.n * kinds, np.inf)
+            every = np.arange(self.n)
+            for step in (-1, 0, 1):
+                lo, hi = self.grid.between(self.row + step, self.x - self.a, self.x + self.a)
+                for c, d in _budgeted(hi - lo, self.PAIRS):
+                    i, at = _spread_out(lo[c:d], hi[c:d])
+                    i, j = every[c:d][i], self.grid.order[at]
+                    square = (self.x[j] - self.x[i]) ** 2 + (self.y[j] - self.y[i]) ** 2
+                    np.minimum.at(out, i * kinds + self.cat[j], square.astype(float))
+            self._nearest = out.reshape(self.n, kinds)
+        return self._nearest
+
+    def least_spreads(self, found: dict[str, np.ndarray], score: Score, n_labels: int) -> np.ndarray:
+        """A bound from below of each group's spread: members' nearest others, inside the window or not.
+
+        Costs doubling tables for each two categories, not the square of a group's size. From 63 categories on: zero.
+        """
+        out = np.zeros(len(found["lo"]))
+        if int(self.cat.max(initial=0)) >= 63:
+            return out
+        near, sites = self.nearest(), found["sites"]
+        longest = int((found["hi"] - found["lo"]).max(initial=1))
+        for u in range(near.shape[1]):
+            for v in range(u + 1, near.shape[1]):
+                least = _Ranges(np.where(self.cat[sites] == u, near[sites, v], np.inf), np.minimum, longest).over(found["lo"], found["hi"])
+                both = np.int64(1 << u | 1 << v)
+                out += np.where(found["masks"] & both == both, np.sqrt(least), 0.0)
+        return self._divided(out * float(score.scale), found["n_categories"], score, n_labels) * (1 - 1e-9)
+
+    @staticmethod
+    def _divided(total: np.ndarray, n: np.ndarray, score: Score, n_labels: int) -> np.ndarray:
+        if score.norm == "global":
+            return total / float(n_labels)
+        return total / n if score.norm == "present" else total / np.maximum(n * (n - 1) / 2, 1.0)
+
+    def spreads(self, found: dict[str, np.ndarray], score: Score, n_labels: int) -> np.ndarray:
+        """The spread of each group, to the last bit as functions.score has it (Euclidean, across categories)."""
+        lo, hi, out = found["lo"], found["hi"], np.zeros(len(found["lo"]))
+        kinds = int(self.cat.max(initial=0)) + 1
+        u, v = np.triu_indices(kinds, 1)
+        number = np.zeros((kinds, kinds), np.int64)
+        number[u, v] = number[v, u] = np.arange(len(u))
+        size = hi - lo
+        for a, b in _budgeted(np.maximum(size * size, len(u) + 1), self.PAIRS):
+            group, at = _spread_out(lo[a:b], hi[a:b])
+            site = found["sites"][at]
+            least = np.full((b - a) * max(len(u), 1), np.inf)
+            end = np.repeat(np.cumsum(size[a:b]), size[a:b])
+            for c, d in _budgeted(end - np.arange(len(site)), self.PAIRS):
+                one, other = _spread_out(np.arange(c, d) + 1, end[c:d])
+                p, q = site[one + c], site[other]
+                apart = self.cat[p] != self.cat[q]
+                p, q, g = p[apart], q[apart], group[one[apart] + c]
+                square = (self.x[p] - self.x[q]) ** 2 + (self.y[p] - self.y[q]) ** 2
+                np.minimum.at(least, g * max(len(u), 1) + number[self.cat[p], self.cat[q]], square.astype(float))
+            distance = np.sort(np.sqrt(least.reshape(b - a, -1)) * float(score.scale), axis=1)
+            distance[np.isinf(distance)] = 0.0
+            for column in distance.T:
+                out[a:b] += column
+        return self._divided(out, found["n_categories"], score, n_labels)
+
+
+def _budgeted(cost: np.ndarray, most: int):
+    """Consecutive (from, to) of about most cost, one item at least each."""
+    cuts = np.flatnonzero(np.diff((np.cumsum(cost) - cost) // most)) + 1
+    ends = [0, *cuts.tolist(), len(cost)]
+    return [(a, b) for a, b in zip(ends, ends[1:]) if b > a]
+
+
+def _pick(found: dict[str, np.ndarray], chosen: np.ndarray) -> dict[str, np.ndarray]:
+    return {k: v if k == "sites" else v[chosen] for k, v in found.items()}
+
+
+def _first(found: dict[str, np.ndarray], order: str, k: int) -> dict[str, np.ndarray]:
+    """The k first groups by order (score, n_categories or n_objects), ties by place, with their sites alone."""
+    main = (found["spread"], -found["n_categories"]) if order == "score" else (-found[order],)
+    found = _pick(found, np.lexsort((found["y_lo"], found["x_lo"], *main))[:k])
+    _, at = _spread_out(found["lo"], found["hi"])
+    ends = np.cumsum(found["hi"] - found["lo"])
+    return found | {"sites": found["sites"][at], "lo": np.append(0, ends)[:-1], "hi": ends}
+
+
+def _joined(best: dict[str, np.ndarray] | None, found: dict[str, np.ndarray], order: str, k: int) -> dict[str, np.ndarray]:
+    found = _first(found, order, k)
+    if best is None:
+        return found
+    shift = len(best["sites"])
+    return _first({c: np.concatenate([best[c], v + shift if c in ("lo", "hi") else v]) for c, v in found.items()}, order, k)
+
+
+def _best(tile: Tile, chunks: Iterator[dict[str, np.ndarray]], order: str, k: int, score: Score, n_labels: int) -> Iterator[dict[str, np.ndarray]]:
+    """The k first groups of a tile; distances are taken only where categories and bounds do not rule a group out."""
+    best: dict[str, np.ndarray] | None = None
+    for found in chunks:
+        if order != "score":
+            best = _joined(best, found, order, k)
+            continue
+        n = found["n_categories"]
+        least = np.partition(n, len(n) - k)[len(n) - k] if len(n) > k else 0
+        if best is not None and len(best["lo"]) == k:
+            least = max(least, best["n_categories"].min())
+        found = _pick(found, np.flatnonzero(n >= least))
+        cost = (found["hi"] - found["lo"]) ** 2
+        bound = np.zeros(len(cost))
+        if cost.sum() > Tile.PAIRS:  # worth the tables of bounds
+            bound = tile.least_spreads(found, score, n_labels)
+            first = np.lexsort((bound, -found["n_categories"]))
+            found, cost, bound = _pick(found, first), cost[first], bound[first]
+        for lo, hi in _budgeted(cost, Tile.PAIRS // 8):
+            asked = np.arange(lo, hi)
+            if best is not None and len(best["lo"]) == k:
+                n, last = found["n_categories"][lo:hi], best["n_categories"][-1]
+                asked = asked[(n > last) | (n == last) & (bound[lo:hi] <= best["spread"][-1])]
+                if not len(asked):
+                    if bound.any():
+                        break  # they are in order of their bounds
                     continue
-            x_hi, y_lo, y_hi = x[own].max(), ys[s], ys[e - 1]
-            lo, hi = np.searchsorted(x, x_hi - a, "left"), np.searchsorted(x, x[left] + a, "right")
-            box = (y[lo:hi] >= y_hi - b) & (y[lo:hi] <= y_lo + b)
-            if int(box.sum()) == len(own):
-                out.append(own)
-    return out
+            part = _pick(found, asked)
+            part["spread"] = tile.spreads(part, score, n_labels)
+            best = _joined(best, part, order, k)
+    if best is not None:
+        yield best
+
 
+def tile_groups(copies: DataFrame, spec: SearchSpec, reduce: bool = True, members: bool = True, order: str | None = None, k: int | None = None, at_least: int = 0, by: list[str] = []) -> DataFrame:
+    """Maximal groups of every tile (by, stripe, row, salt) from copies made by cells.replicate_tiles.
 
-def tile_groups(copies: DataFrame, spec: SearchSpec, reduce: bool = True) -> DataFrame:
-    """Maximal groups of every tile (stripe, row) from copies made by cells.replicate_tiles."""
+    members: whether they come with their points. order and k: only the k first of each tile (score: most categories,
+    then the least spread). at_least: left ends that cannot reach so many categories are passed over.
+    """
     kind = dict(copies.dtypes)["x"]
     kind = "bigint" if kind in ("bigint", "int") else "double"
-    schema = f"x_lo {kind}, x_hi {kind}, y_lo {kind}, y_hi {kind}, n_objects int, n_categories int, members array<{MEMBER.format(c=kind)}>"
+    schema = f"x_lo {kind}, x_hi {kind}, y_lo {kind}, y_hi {kind}, n_objects int, n_categories int"
     number = pa.int64() if kind == "bigint" else pa.float64()
+    fields = [("x_lo", number), ("x_hi", number), ("y_lo", number), ("y_hi", number), ("n_objects", pa.int32()), ("n_categories", pa.int32())]
     member = pa.struct([("id", pa.int64()), ("x", number), ("y", number), ("cat", pa.string())])
+    if members:
+        schema += f", members array<{MEMBER.format(c=kind)}>"
+        fields.append(("members", pa.list_(member)))
+    types = dict(copies.dtypes)
+    schema = ", ".join([*(f"`{c}` {types[c]}" for c in by), schema])
+    a, b, least = spec.a, spec.b, spec.min_objects
+    delta, score, n_labels = (spec.closeness.delta if spec.active_rule else None), spec.score, spec.n_labels or 1
+
+    def listed(tile: Tile, found: dict[str, np.ndarray], ids: pa.Array, names: pa.Array) -> pa.Array:
+        group, at = _spread_out(found["lo"], found["hi"])
+        site = found["sites"][at]
+        which, row = _spread_out(tile.first[site], tile.first[site + 1])
+        flat = site[which]
+        sizes = np.bincount(group[which], minlength=len(found["lo"]))
+        columns = [ids.take(pa.array(tile.rows[row])), pa.array(tile.x[flat], number), pa.array(tile.y[flat], number), names.take(pa.array(tile.cat[flat]))]
+        return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(sizes))), pa.int32()), pa.StructArray.from_arrays(columns, fields=list(member)))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = pa.Table.from_batches(batches)
+        x, y = (table[c].to_numpy().astype(np.int64 if kind == "bigint" else float) for c in ("x", "y"))
+        home = table["home"].to_numpy(zero_copy_only=False)
+        names = pa.array(sorted(table["cat"].unique().to_pylist()), pa.string())
+        cat = pc.index_in(table["cat"], names).to_numpy().astype(np.int64)
+        tile = Tile(x, y, cat, home, a, b, delta, reduce, at_least)
+
+        def kept() -> Iterator[dict[str, np.ndarray]]:
+            for found in tile.chunks():
+                found = _pick(found, np.flatnonzero(found["n_objects"] >= least))
+                if len(found["lo"]):
+                    yield found
+
+        for found in kept() if k is None else _best(tile, kept(), order, k, score, n_labels):
+            for lo, hi in _budgeted(found["n_objects"], Tile.PAIRS):
+                part = _pick(found, np.arange(lo, hi))
+                columns = [pa.array(part[name], type_) for name, type_ in fields[:6]]
+                if members:
+                    columns.append(listed(tile, part, table["id"].combine_chunks(), names))
+                own = [table[c].combine_chunks().take(pa.array(np.zeros(hi - lo, np.int64))) for c in by]
+                yield pa.RecordBatch.from_arrays([*own, *columns], names=[*by, *(f[0] for f in fields)])
+
+    return copies.groupBy(*by, "stripe", "row", "salt").applyInArrow(run, schema)
+
+
+def tile_work(copies: DataFrame, spec: SearchSpec, reduce: bool = True) -> DataFrame:
+    """(stage, n): what the sweep of all tiles did, stage by stage."""
     a, b = spec.a, spec.b
     delta = spec.closeness.delta if spec.active_rule else None
 
     def run(table: pa.Table) -> pa.Table:
-        x, y = (table[c].to_numpy().astype(np.int64 if kind == "bigint" else float) for c in ("x", "y"))
-        ids, home = table["id"].to_numpy(), table["home"].to_numpy(zero_copy_only=False)
-        names, cat = np.unique(np.array(table["cat"].to_pylist(), object), return_inverse=True)
-        if delta is not None and reduce:
-            p, q = _close_ends(x, y, cat, delta)
-            keep = np.zeros(len(x), bool)
-            by_x = np.argsort(x, kind="stable")
-            sorted_x = x[by_x]
-            boxes = np.unique(np.stack([np.maximum(x[p], x[q]) - a, np.minimum(x[p], x[q]) + a, np.maximum(y[p], y[q]) - b, np.minimum(y[p], y[q]) + b], 1), axis=0)
-            for x_lo, x_hi, y_lo, y_hi in boxes:
-                part = by_x[np.searchsorted(sorted_x, x_lo, "left") : np.searchsorted(sorted_x, x_hi, "right")]
-                keep[part[(y[part] >= y_lo) & (y[part] <= y_hi)]] = True
-            x, y, ids, home, cat = x[keep], y[keep], ids[keep], home[keep], cat[keep]
-        order = np.argsort(x, kind="stable")
-        x, y, ids, home, cat = x[order], y[order], ids[order], home[order], cat[order]
-        found = sweep(x, y, ids, cat, home, a, b, delta)
-        sizes = np.array([len(g) for g in found], np.int64)
-        flat = np.concatenate(found) if found else np.zeros(0, np.int64)
-        stat = lambda f, v: pa.array([f(v[g]) for g in found], number)
-        members = pa.StructArray.from_arrays([pa.array(ids[flat], pa.int64()), pa.array(x[flat], number), pa.array(y[flat], number), pa.array(names[cat[flat]].astype(object), pa.string())], fields=list(member))
-        offsets = pa.array(np.concatenate(([0], np.cumsum(sizes))), pa.int32())
-        labels = pa.array([len(np.unique(cat[g])) for g in found], pa.int32())
-        columns = [stat(np.min, x), stat(np.max, x), stat(np.min, y), stat(np.max, y), pa.array(sizes, pa.int32()), labels, pa.ListArray.from_arrays(offsets, members)]
-        return pa.Table.from_arrays(columns, names=["x_lo", "x_hi", "y_lo", "y_hi", "n_objects", "n_categories", "members"])
-
-    return copies.groupBy("stripe", "row").applyInArrow(run, schema)
+        x, y = (table[c].to_numpy() for c in ("x", "y"))
+        cat = table["cat"].combine_chunks().dictionary_encode().indices.to_numpy().astype(np.int64)
+        tile = Tile(x, y, cat, table["home"].to_numpy(zero_copy_only=False), a, b, delta, reduce)
+        for _ in tile.chunks():
+            pass
+        return pa.table({"stage": list(tile.work), "n": pa.array(list(tile.work.values()), pa.int64())})
+
+    return copies.groupBy("stripe", "row", "salt").applyInArrow(run, "stage string, n bigint").groupBy("stage").agg(F.sum("n").alias("n"))
+
+
+def sweep(x: np.ndarray, y: np.ndarray, cat: np.ndarray, home: np.ndarray, a: float, b: float, delta: float | None) -> list[np.ndarray]:
+    """Maximal groups (index arrays) whose left end is at home; delta: only those with a close same-category pair."""
+    tile, out = Tile(x, y, cat, home, a, b, delta), []
+    for found in tile.chunks():
+        for lo, hi in zip(found["lo"].tolist(), found["hi"].tolist()):
+            out.append(np.concatenate([tile.rows[tile.first[s] : tile.first[s + 1]] for s in found["sites"][lo:hi]]))
+    return out
 
 
 def _peaks(low: np.ndarray, high: np.ndarray) -> np.ndarray:

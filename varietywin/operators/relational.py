@@ -30,9 +30,17 @@ def k_nearest(poi: DataFrame, a: float, b: float, k: int) -> DataFrame:
 
 
 def previous_same_label(events: DataFrame) -> DataFrame:
-    """As-of join of each event with the last strictly earlier one of its type."""
-    earlier = Window.partitionBy("event_type").orderBy(epoch("MICROSECOND", "ts")).rangeBetween(Window.unboundedPreceding, -1)
-    return events.withColumn("previous_ts", F.max("ts").over(earlier))
+    """As-of join of each event with the last strictly earlier one of its type.
+
+    By type and day: within the day by a range frame, and where the day has none, from the last day before it that has
+    any, taken from one row a type and day. No task holds a whole type.
+    """
+    day = events.withColumn("_day", F.to_date("ts"))
+    earlier = Window.partitionBy("event_type", "_day").orderBy(epoch("MICROSECOND", "ts")).rangeBetween(Window.unboundedPreceding, -1)
+    before = Window.partitionBy("event_type").orderBy("_day").rowsBetween(Window.unboundedPreceding, -1)
+    lasts = day.groupBy("event_type", "_day").agg(F.max("ts").alias("_last")).withColumn("_last", F.max("_last").over(before))
+    joined = day.withColumn("_own", F.max("ts").over(earlier)).join(lasts, ["event_type", "_day"])
+    return joined.withColumn("previous_ts", F.coalesce("_own", "_last")).select(*events.columns, "previous_ts")
 
 
 def label_cube(poi: DataFrame, tile: float) -> DataFrame:
@@ -51,9 +59,11 @@ def density_pivot(poi: DataFrame, width: float, cats: list[str]) -> DataFrame:
 
 
 def range_density(poi: DataFrame, a: float) -> DataFrame:
-    """Points in the strip [x - a, x] of each point's category."""
-    strip = Window.partitionBy("cat").orderBy("x").rangeBetween(-int(a), 0)
-    return poi.withColumn("in_strip", F.count("*").over(strip))
+    """Points in the strip [x - a, x] of each point's category, by category and stretch of 64 strips with a halo of one."""
+    strip = Window.partitionBy("cat", "_band").orderBy("x").rangeBetween(-int(a), 0)
+    ahead = poi.withColumn("_band", F.explode(F.array_distinct(F.array(cells.cell(F.col("x"), 64 * a), cells.cell(F.col("x") + a, 64 * a)))))
+    counted = ahead.withColumn("in_strip", F.count("*").over(strip))
+    return counted.where(F.col("_band") == cells.cell(F.col("x"), 64 * a)).drop("_band")
 
 
 def edge_turns(poi: DataFrame, a: float) -> DataFrame:

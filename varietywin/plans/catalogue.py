@@ -90,7 +90,7 @@ def _formed(poi: DataFrame, a: float, b: float) -> DataFrame:
 _add("anchors", lambda s, d: _formed(views.poi_events(s, d), EA, EB).select("x_lo", "x_hi", "y_lo", "y_hi", "n_objects"), f"{oracle.groups(oracle.EVENTS, EA, EB)} SELECT x_lo, x_hi, y_lo, y_hi, n_objects::INTEGER AS n_objects FROM boxed")
 for _name, _text in (("orders", oracle.ORDERS), ("clustered", oracle.clustered()), ("events", oracle.EVENTS)):
     _a, _b, _ = workloads.SETTINGS[_name]
-    _add(f"maximal_groups_{_name}", lambda s, d, n=_name, a=_a, b=_b: groups.maximal_groups(_VIEWS[n][0](s, d), a, b).drop("members"), f"{oracle.groups(_text, _a, _b)} SELECT x_lo, x_hi, y_lo, y_hi, n_objects::INTEGER AS n_objects, n_categories::INTEGER AS n_categories FROM grp")
+    _add(f"maximal_groups_{_name}", lambda s, d, n=_name, a=_a, b=_b: methods.maximal_groups(_VIEWS[n][0](s, d), a, b), f"{oracle.groups(_text, _a, _b)} SELECT x_lo, x_hi, y_lo, y_hi, n_objects::INTEGER AS n_objects, n_categories::INTEGER AS n_categories FROM grp")
 _add("anchored_by_range_frame", lambda s, d: relational.maximal_by_frame(views.poi_events(s, d), EA, EB), f"{oracle.groups(oracle.EVENTS, EA, EB)}, own AS (SELECT DISTINCT xi AS x_lo, i, yj AS y_lo FROM nb WHERE xj >= xi AND yj <= yi) SELECT DISTINCT o.x_lo, o.y_lo, n_objects FROM own o JOIN boxed USING (x_lo, y_lo)")
 _add("sweep_turns", lambda s, d: relational.edge_turns(views.poi_events(s, d), EA), f"WITH poi AS ({oracle.EVENTS}), e AS (SELECT cat, 2*x - {EA} AS edge, 0 AS upper, id FROM poi UNION ALL SELECT cat, 2*x + {EA}, 1, id FROM poi), t AS (SELECT *, lag(upper) OVER (PARTITION BY cat ORDER BY edge, upper, id) AS before FROM e) SELECT cat, count(*) AS n_turns FROM t WHERE upper = 1 AND before = 0 GROUP BY cat")
 
@@ -164,7 +164,7 @@ def topk_ties(spark: SparkSession, sf_dir: str) -> DataFrame:
     return methods.search(views.poi_orders(spark, sf_dir), _spec("orders"), "striped", k=5, with_ties=True).select("x_lo", "y_lo", "n_categories", "rank")
 
 
-_add("topk_ties", topk_ties, f"{oracle.groups(oracle.ORDERS, OA, OB)}, {oracle.passing(OD)}, {oracle.scored()}, r AS (SELECT x_lo, y_lo, n_categories::INTEGER AS n_categories, (rank() OVER (ORDER BY n_categories DESC, round(spread, 6)))::INTEGER AS rank FROM scored) SELECT * FROM r WHERE rank <= 5")
+_add("topk_ties", topk_ties, f"{oracle.groups(oracle.ORDERS, OA, OB)}, {oracle.passing(OD)}, {oracle.scored()}, r AS (SELECT x_lo, y_lo, n_categories::INTEGER AS n_categories, (rank() OVER (ORDER BY n_categories DESC, spread))::INTEGER AS rank FROM scored) SELECT * FROM r WHERE rank <= 5")
 _ALL_WINDOWS = f"""WITH {oracle.points(oracle.CUSTOMER)}, {oracle.neighbours(UA, UB)},
 ex AS (SELECT DISTINCT i, e FROM (SELECT i, xi, unnest([xj::DOUBLE, xj - {float(UA)}]) AS e FROM nb) WHERE e BETWEEN xi - {UA} AND xi),
 ey AS (SELECT DISTINCT i, e FROM (SELECT i, yi, unnest([yj::DOUBLE, yj - {float(UB)}]) AS e FROM nb) WHERE e BETWEEN yi - {UB} AND yi),
@@ -195,7 +195,7 @@ _add("max_enclosure", lambda s, d: methods.max_enclosure(views.poi_orders(s, d),
 _add("max_labels", lambda s, d: methods.max_labels(views.poi_orders(s, d), OA, OB, K), f"{oracle.groups(oracle.ORDERS, OA, OB)} SELECT {_PLAIN} FROM grp ORDER BY grp.n_categories DESC, x_lo, y_lo LIMIT {K}")
 for _name in ("orders", "clustered", "city"):
     _a, _b, _d = workloads.SETTINGS[_name]
-    _sql = f"{oracle.groups(_VIEWS[_name][1], _a, _b)}, {oracle.passing(_d).replace('ok AS', 'near AS')}, {oracle.passing(None)}, {oracle.scored()}, best AS (SELECT * FROM scored ORDER BY n_categories DESC, round(spread, 6), x_lo, y_lo LIMIT 1) SELECT {_PLAIN}, round(spread, 6) AS spread, EXISTS (SELECT 1 FROM near m WHERE m.x_lo = best.x_lo AND m.y_lo = best.y_lo) AS meets_closeness FROM best"
+    _sql = f"{oracle.groups(_VIEWS[_name][1], _a, _b)}, {oracle.passing(_d).replace('ok AS', 'near AS')}, {oracle.passing(None)}, {oracle.scored()}, best AS (SELECT * FROM scored ORDER BY n_categories DESC, spread, x_lo, y_lo LIMIT 1) SELECT {_PLAIN}, round(spread, 6) AS spread, EXISTS (SELECT 1 FROM near m WHERE m.x_lo = best.x_lo AND m.y_lo = best.y_lo) AS meets_closeness FROM best"
     _best = lambda df: df.select("x_lo", "x_hi", "y_lo", "y_hi", "n_objects", "n_categories", F.round("spread", 6).alias("spread"), "meets_closeness")
     _add(f"free_best_{_name}", lambda s, d, n=_name, f=_best: f(methods.free_best(_VIEWS[n][0](s, d), _spec(n))), _sql)
 _add("free_best_unpruned", lambda s, d, f=_best: f(methods.free_best(views.poi_orders(s, d), _spec("orders"), prune=False)), _SQL["free_best_orders"])
@@ -225,31 +225,91 @@ def _counter_sql(view: str, method: str) -> str:
 
 _add("counters_late", lambda s, d: measures.counters(views.poi_orders(s, d), _spec("orders"), "late_filter"), _counter_sql(oracle.ORDERS, "late_filter"))
 _add("counters_early", lambda s, d: measures.counters(views.poi_orders(s, d), _spec("orders"), "early_filter"), _counter_sql(_NEAR, "early_filter"))
-_add("counters_striped", lambda s, d: measures.counters(views.poi_orders(s, d), _spec("orders"), "striped"))
+_STRIPED_SQL = f"""{oracle.groups(oracle.ORDERS, OA, OB)}, {oracle.passing(OD)}, {_CLOSE},
+own AS (SELECT * FROM poi p WHERE EXISTS (SELECT 1 FROM cp WHERE p.x BETWEEN xh - {OA} AND xl AND p.y BETWEEN yh - {OB} AND yl + {OB})),
+owner AS (SELECT x_lo, y_lo, min(y) AS y FROM amem WHERE x = x_lo GROUP BY x_lo, y_lo),
+bands AS (SELECT unnest(range(floor((x-{OA})/{2 * OA})::BIGINT, floor((x+{OA})/{2 * OA})::BIGINT + 1)) AS stripe FROM poi)
+""" + " UNION ALL ".join(
+    f"SELECT 'striped' AS method, '{k}' AS stage, {v} AS n"
+    for k, v in {
+        "objects": "(SELECT count(*) FROM own)",
+        "neighbour_pairs": f"(SELECT count(*) FROM (SELECT DISTINCT o.x, o.y, o.cat, q.x, q.y, q.cat FROM own o JOIN poi q ON q.x BETWEEN o.x AND o.x + {OA} AND q.y BETWEEN o.y - {OB} AND o.y + {OB}))",
+        "groups_formed": "(SELECT count(*) FROM owner WHERE (x_lo, y) IN (SELECT (x, y) FROM own))",
+        "maximality_tests": f"(SELECT count(*) FROM (SELECT DISTINCT p.x_lo, p.y_lo FROM amem p JOIN amem q ON p.x_lo = q.x_lo AND p.y_lo = q.y_lo AND p.id < q.id AND p.cat = q.cat WHERE {oracle._D2} <= {OD * OD}))",
+        "regions": "(SELECT count(*) FROM ok)",
+        "replicas": "(SELECT count(*) FROM bands)",
+        "bands": "(SELECT count(DISTINCT stripe) FROM bands)",
+    }.items()
+)
+_add("counters_striped", lambda s, d: measures.counters(views.poi_orders(s, d), _spec("orders"), "striped"), _STRIPED_SQL)
 _add("stripe_replicas", lambda s, d: cells.replicate(views.poi_city(s, d), CA, 2 * CA).groupBy("stripe").agg(F.count("*").alias("n"), F.count_if("home").alias("n_home")), f"WITH p AS ({oracle.city()}), k AS (SELECT DISTINCT unnest([floor((x-{CA})/{2 * CA})::BIGINT, floor((x+{CA})/{2 * CA})::BIGINT]) AS stripe FROM p) SELECT stripe, count(*) AS n, count(*) FILTER (floor(x/{2 * CA}) = stripe) AS n_home FROM k JOIN p ON x + {CA} >= stripe*{2 * CA} AND x - {CA} < (stripe+1)*{2 * CA} GROUP BY stripe")
 
 # Experiments on quality, each grid one plan.
 
 
+SETS = ("city", "clustered", "orders", "events")
+
+
+def _case(spark: SparkSession, sf_dir: str, name: str, setting: object, **how) -> tuple:
+    return name, f"{setting}", _VIEWS[name][0](spark, sf_dir), workloads.spec_for(name, **how)
+
+
 def quality_by_size(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.quality_grid(spark, sf_dir, [("orders", f"{k}", views.poi_orders(spark, sf_dir), workloads.spec_for("orders", k)) for k in workloads.MULTIPLES])
+    return workloads.quality_grid(spark, sf_dir, [_case(spark, sf_dir, n, k, size=k) for n in SETS if n != "clustered" for k in workloads.MULTIPLES])
+
+
+def quality_by_size_clustered(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.quality_grid(spark, sf_dir, [_case(spark, sf_dir, "clustered", k, size=k) for k in workloads.MULTIPLES])
 
 
 def quality_by_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.quality_grid(spark, sf_dir, [("city", f"{n}", views.poi_city(spark, sf_dir, n), workloads.spec_for("city")) for n in workloads.LABELS])
+    made = {"city": views.poi_city, "clustered": views.poi_city_clustered}
+    return workloads.quality_grid(spark, sf_dir, [(m, f"{n}", made[m](spark, sf_dir, n), workloads.spec_for(m)) for m in made for n in workloads.LABELS], shared=False)
 
 
 def quality_by_delta(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.quality_grid(spark, sf_dir, [("orders", f"{k}", views.poi_orders(spark, sf_dir), workloads.spec_for("orders", divisor=k)) for k in workloads.DIVISORS])
+    cases = [_case(spark, sf_dir, n, k, divisor=k) for n in SETS for k in workloads.DIVISORS]
+    return workloads.quality_grid(spark, sf_dir, cases + [(n, "diagonal", _VIEWS[n][0](spark, sf_dir), workloads.unruled(n)) for n in SETS])
+
+
+def _grid_sql(cases: list[tuple[str, str, str, float, float, float | None]]) -> str:
+    best = lambda v, a, b, delta: oracle.regions(v, a, b, delta, 1)
+    return " UNION ALL ".join(
+        f"SELECT '{n}' AS dataset, '{k}' AS setting, o.n_categories, o.spread, f.n_categories AS free_categories, f.spread AS free_spread FROM ({best(v, a, b, None)}) f LEFT JOIN ({best(v, a, b, delta)}) o ON true"
+        for n, k, v, a, b, delta in cases
+    )
+
+
+def _sized(name: str, k: float) -> tuple[float, float, float]:
+    return tuple(v * k for v in workloads.SETTINGS[name])
+
+
+_add("quality_by_size", quality_by_size, _grid_sql([(n, str(k), _VIEWS[n][1], *_sized(n, k)) for n in SETS if n != "clustered" for k in workloads.MULTIPLES]))
+#: Too much for the SQL form on whole tables from sf0.01 on (some 600 million rows); a test runs it on the smallest ones.
+CLUSTERED_SIZES_SQL = _grid_sql([("clustered", str(k), oracle.clustered(), *_sized("clustered", k)) for k in workloads.MULTIPLES])
+_add("quality_by_size_clustered", quality_by_size_clustered)
+_add("quality_by_labels", quality_by_labels, _grid_sql([(m, str(n), t(n), CA, CB, CD) for m, t in (("city", oracle.city), ("clustered", oracle.clustered)) for n in workloads.LABELS]))
+_add(
+    "quality_by_delta",
+    quality_by_delta,
+    _grid_sql([(n, str(k), _VIEWS[n][1], *workloads.SETTINGS[n][:2], workloads.SETTINGS[n][0] / k) for n in SETS for k in workloads.DIVISORS] + [(n, "diagonal", _VIEWS[n][1], *workloads.SETTINGS[n][:2], None) for n in SETS]),
+)
+
+
+def unit_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Best region under the window that the unit rectangle gives, for every data set."""
+    return workloads.quality_grid(spark, sf_dir, [(n, "unit", poi := _VIEWS[n][0](spark, sf_dir), workloads.unit_spec(poi, n)) for n in SETS])
+
 
+_add("unit_windows", unit_windows)
+_add("exists", lambda s, d: _exists(s, d), f"{oracle.groups(oracle.ORDERS, OA, OB)}, {oracle.passing(OD)} SELECT 'within' AS rule, (SELECT count(*) FROM ok) > 0 AS found UNION ALL SELECT 'coincident', (SELECT max(n) FROM (SELECT count(*) AS n FROM poi GROUP BY x, y, cat)) > 1")
 
-def _grid_sql(cases: list[tuple[str, str, str, float, float, float]]) -> str:
-    return " UNION ALL ".join(f"SELECT '{n}' AS dataset, '{k}' AS setting, n_categories, spread FROM ({oracle.regions(v, a, b, delta, 1)})" for n, k, v, a, b, delta in cases)
 
+def _exists(spark: SparkSession, sf_dir: str) -> DataFrame:
+    poi = views.poi_orders(spark, sf_dir)
+    rows = [(name, methods.exists(poi, SearchSpec(OA, OB, Closeness(delta)))) for name, delta in (("within", OD), ("coincident", 0))]
+    return spark.createDataFrame(rows, "rule string, found boolean")
 
-_add("quality_by_size", quality_by_size, _grid_sql([("orders", str(k), oracle.ORDERS, OA * k, OB * k, OD * k) for k in workloads.MULTIPLES]))
-_add("quality_by_labels", quality_by_labels, _grid_sql([("city", str(n), oracle.city(n), CA, CB, CD) for n in workloads.LABELS]))
-_add("quality_by_delta", quality_by_delta, _grid_sql([("orders", str(k), oracle.ORDERS, OA, OB, OA / k) for k in workloads.DIVISORS]))
 
 # Relational operators around a search.
 _TOP = oracle.regions(oracle.ORDERS, OA, OB, OD, None)
@@ -278,7 +338,7 @@ def _pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _add("range_frame_density", lambda s, d: relational.range_density(views.poi_events(s, d), EA).select("id", "in_strip"), f"WITH poi AS ({oracle.EVENTS}) SELECT id, count(*) OVER (PARTITION BY cat ORDER BY x RANGE BETWEEN {EA} PRECEDING AND CURRENT ROW) AS in_strip FROM poi")
-_add("top_windows_per_band", lambda s, d: relational.top_per_group(groups.maximal_groups(views.poi_orders(s, d), OA, OB).withColumn("band", cells.cell(F.col("x_lo"), 2 * OA)), "band", [F.desc("n_categories"), F.desc("n_objects"), F.col("x_lo"), F.col("y_lo")], 2).select("band", "x_lo", "y_lo", "n_objects", "n_categories"), f"{oracle.groups(oracle.ORDERS, OA, OB)}, r AS (SELECT floor(x_lo/{2 * OA})::BIGINT AS band, x_lo, y_lo, n_objects::INTEGER AS n_objects, n_categories::INTEGER AS n_categories, row_number() OVER (PARTITION BY floor(x_lo/{2 * OA}) ORDER BY n_categories DESC, n_objects DESC, x_lo, y_lo) AS n FROM grp) SELECT band, x_lo, y_lo, n_objects, n_categories FROM r WHERE n <= 2")
+_add("top_windows_per_band", lambda s, d: relational.top_per_group(methods.maximal_groups(views.poi_orders(s, d), OA, OB).withColumn("band", cells.cell(F.col("x_lo"), 2 * OA)), "band", [F.desc("n_categories"), F.desc("n_objects"), F.col("x_lo"), F.col("y_lo")], 2).select("band", "x_lo", "y_lo", "n_objects", "n_categories"), f"{oracle.groups(oracle.ORDERS, OA, OB)}, r AS (SELECT floor(x_lo/{2 * OA})::BIGINT AS band, x_lo, y_lo, n_objects::INTEGER AS n_objects, n_categories::INTEGER AS n_categories, row_number() OVER (PARTITION BY floor(x_lo/{2 * OA}) ORDER BY n_categories DESC, n_objects DESC, x_lo, y_lo) AS n FROM grp) SELECT band, x_lo, y_lo, n_objects, n_categories FROM r WHERE n <= 2")
 _add("event_json_filter", lambda s, d: views.load(s, d, "events").withColumn("k", F.from_json("props", "k int")["k"]).where("k is not null and k < 50").groupBy("event_type").agg(F.count("*").alias("n"), F.sum("k").alias("sum_k")), "WITH e AS (SELECT event_type, json_extract(props, '$.k')::INTEGER AS k FROM events) SELECT event_type, count(*) AS n, sum(k)::BIGINT AS sum_k FROM e WHERE k IS NOT NULL AND k < 50 GROUP BY event_type")
 _add("tumbling_tile_labels", lambda s, d: live.tile_labels(views.load(s, d, "events"), 5000, "1 day").withColumn("start", relational.epoch("SECOND", "start")), f"WITH e AS (SELECT *, floor(round(value*100)/5000)::BIGINT AS ty FROM events) SELECT epoch(time_bucket(INTERVAL 1 DAY, ts))::BIGINT AS start, ty, count(*) AS n, count(DISTINCT event_type)::INTEGER AS n_cat FROM e GROUP BY 1, 2")
 _add("sliding_tile_labels", lambda s, d: live.tile_labels(views.load(s, d, "events"), 5000, "1 day", "6 hours").withColumn("start", relational.epoch("SECOND", "start")), "WITH e AS (SELECT *, floor(round(value*100)/5000)::BIGINT AS ty, epoch(time_bucket(INTERVAL 6 HOUR, ts))::BIGINT AS last FROM events) SELECT last - k*21600 AS start, ty, count(*) AS n, count(DISTINCT event_type)::INTEGER AS n_cat FROM e, range(4) r(k) GROUP BY 1, 2")

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from varietywin.config import SearchSpec
 from varietywin.functions import closeness
-from varietywin.operators import cells, groups
+from varietywin.operators import cells, groups, kernels
 from varietywin.plans import methods
 from varietywin.sources import sinks
 
@@ -56,29 +56,36 @@ def n_regions(poi: DataFrame, spec: SearchSpec, method: str = "striped") -> Data
 
 
 def counters(poi: DataFrame, spec: SearchSpec, method: str = "late_filter") -> DataFrame:
-    """(method, stage, n): work done at each stage of a method."""
+    """(method, stage, n): work done at each stage of a method.
+
+    objects (left ends for bands, points otherwise, after the reduction), neighbour_pairs, groups_formed,
+    maximality_tests, regions; bands also replicas and bands. For bands the sweep of the bands itself counts.
+    """
     spec = methods.prepared(poi, spec)
     a, b = spec.a, spec.b
     base = poi.select(*groups.POINT)
-    if method in ("early_filter", "striped") and spec.active_rule and methods.monotone(spec):
+    if method == "striped":
+        asked, whole = methods.swept(spec)
+        if not whole:
+            raise ValueError("bands count the rule of scope any only")
+        copies = methods.laid_out(base, spec, 2, None)
+        work = kernels.tile_work(copies, asked)
+        sizes = cells.replicate(base, a, 2 * a).agg(F.count("*").alias("replicas"), F.count_distinct("stripe").alias("bands"))
+        more = sizes.select(F.explode(F.create_map(F.lit("replicas"), "replicas", F.lit("bands"), "bands")).alias("stage", "n"))
+        return work.unionByName(more).select(F.lit(method).alias("method"), "stage", "n")
+    if method == "early_filter" and spec.active_rule and methods.monotone(spec):
         base = methods.near_close_pairs(poi, spec)
     nbh = groups.neighbourhoods(base, a, b)
-    anchored = groups.anchors(nbh, a, b)
-    full = groups.contents(anchored, a, b)
+    full = groups.contents(groups.anchors(nbh, a, b), a, b)
     rule = closeness.holds(F.col("members"), spec)
     tested = full if method == "late_filter" else full.where(rule)
-    kept = groups.maximal(full, a, b).where(rule)
     stages = {
         "objects": base.agg(F.count("*").alias("n")),
         "neighbour_pairs": nbh.agg(F.coalesce(F.sum(F.size("nbh")), F.lit(0)).cast("long").alias("n")),
         "groups_formed": full.agg(F.count("*").alias("n")),
         "maximality_tests": tested.agg(F.count("*").alias("n")),
-        "regions": kept.agg(F.count("*").alias("n")),
+        "regions": groups.maximal(full, a, b).where(rule).agg(F.count("*").alias("n")),
     }
-    if method == "striped":
-        copies = cells.replicate(base, a, 2 * a)
-        stages["replicas"] = copies.agg(F.count("*").alias("n"))
-        stages["bands"] = copies.agg(F.count_distinct("stripe").alias("n"))
     out = None
     for stage, row in stages.items():
         row = row.select(F.lit(method).alias("method"), F.lit(stage).alias("stage"), "n")

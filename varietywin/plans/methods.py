@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import dataclasses
+import math
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -30,16 +31,20 @@ def monotone(spec: SearchSpec) -> bool:
 
 
 def close_pairs(poi: DataFrame, spec: SearchSpec) -> DataFrame:
-    """(i, j, x, y, x_r, y_r) of same-category pairs within delta, by an equi-join on cells of delta."""
+    """(i, j, x, y, x_r, y_r) of same-category pairs within delta, by an equi-join on cells of delta.
+
+    Degrees (haversine): of pairs that fit one window, as no other can lie in one.
+    """
     delta = spec.closeness.delta
-    near = cells.close_points(poi, poi, delta, delta, ["cat"])
+    reach = (spec.a, min(spec.b, math.degrees(delta / geometry.EARTH_M) * 1.001)) if spec.score.metric == "haversine" else (delta, delta)
+    near = cells.close_points(poi, poi, *reach, ["cat"])
     pair = (F.col("id") < F.col("id_r")) & geometry.within(spec.score.metric, delta, F.col("x"), F.col("y"), F.col("x_r"), F.col("y_r"))
     return near.where(pair).select(F.col("id").alias("i"), F.col("id_r").alias("j"), "x", "y", "x_r", "y_r")
 
 
 def near_close_pairs(poi: DataFrame, spec: SearchSpec) -> DataFrame:
     """Points within (a, b) of both ends of some close pair: all that a window that meets the rule can hold or be extended by."""
-    a, b = spec.a, spec.b
+    a, b = spec.a * (1 + 1e-9), spec.b * (1 + 1e-9)  # rounding must not drop a point at the edge
     pairs = close_pairs(poi, spec).select(F.least("x", "x_r").alias("_xl"), F.greatest("x", "x_r").alias("_xh"), F.least("y", "y_r").alias("_yl"), F.greatest("y", "y_r").alias("_yh")).distinct()
     reach = pairs.withColumn("_cx", F.explode(cells.around(F.col("_xl"), a))).withColumn("_cy", F.explode(cells.around(F.col("_yl"), b)))
     keyed = poi.withColumn("_cx", cells.cell(F.col("x"), a)).withColumn("_cy", cells.cell(F.col("y"), b))
@@ -72,45 +77,125 @@ def early_filter(poi: DataFrame, spec: SearchSpec, reduce: bool = True) -> DataF
 
 
 def _in_parts(poi: DataFrame, spec: SearchSpec, keys: list[str], copies: DataFrame) -> DataFrame:
+    """The array form inside parts: a self-join by (keys, cell), everything above it in the same partitions."""
     a, b = spec.a, spec.b
-    # With this off, a shuffle by the band alone serves the joins and groupings on (band, ...) above it.
-    poi.sparkSession.conf.set("spark.sql.requireAllClusterKeysForCoPartition", "false")
     nbh = groups.striped_neighbourhoods(copies.repartition(*keys), a, b, keys)
     full = groups.contents(groups.anchors(nbh, a, b), a, b).where(F.col("n_objects") >= spec.min_objects)
     return groups.maximal(full.where(closeness.holds(F.col("members"), spec)), a, b).select(*GROUP)
 
 
-def striped(poi: DataFrame, spec: SearchSpec, width: float | None = None, reduce: bool = True) -> DataFrame:
-    """early_filter in bands of width 2a (or wider); a group belongs to the band of its left edge, so none repeats."""
+#: Pairs of near points that a task of the sweep should meet (PARTITION_LOAD) and may meet before its tile is salted.
+PARTITION_LOAD, TILE_LOAD, MOST_SALTS, BROADCAST_TILES = 2e6, 5e7, 64, 100_000
+#: Points that a tile should hold on average, where its size is free.
+TILE_POINTS = 8000
+
+
+def laid_out(poi: DataFrame, spec: SearchSpec, across: int | None, up: int | None, by: list[str] = []) -> DataFrame:
+    """Copies (of each value of by apart) by tiles of across x up windows (None: by density), behind the one shuffle of a sweep.
+
+    A small aggregate of counts by window-sized cell gives the size of tiles that sparse data want, the number of
+    partitions that the work asks for, and tiles with far too much of it. Those are salted: each salt has all points of
+    the tile and a share of the left ends. across must be whole, or counts would not add up to tiles.
+    """
+    slim = poi.select(*by, *groups.POINT)
+    counts = cells.cell_counts(slim, spec.a, spec.b, by)
+    n, full, most, load = counts.agg(F.sum("n"), F.count("*"), F.max("n"), F.sum(9 * F.col("n") * F.col("n"))).first()
+    mean = (n or 1) / max(full, 1)  # points of a cell that has any
+    if across is None:
+        across = up = min(256, max(4, round(math.sqrt(TILE_POINTS / mean))))
+    up = up or min(65536, max(4, round(TILE_POINTS / (mean * across))))
+    copies = cells.replicate_tiles(slim, spec.a, spec.b, across * spec.a, up * spec.b)
+    heavy = 0
+    if 9 * (most or 0) ** 2 * min(full, across * up) > TILE_LOAD:
+        salts = cells.tile_loads(counts, across, up, by).where(F.col("load") > TILE_LOAD).select(*by, "stripe", "row", F.least(F.ceil(F.col("load") / TILE_LOAD), F.lit(MOST_SALTS)).cast("int").alias("salts"))
+        heavy = salts.count()
+        if heavy:
+            copies = cells.salted(copies, F.broadcast(salts) if heavy <= BROADCAST_TILES else salts, by)
+    least = int(poi.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    wanted = math.ceil(max((load or 0) / PARTITION_LOAD, (n or 0) / 200_000))
+    return copies.repartition(max(least, wanted), *by, "stripe", "row", "salt")
+
+
+def swept(spec: SearchSpec) -> tuple[SearchSpec, bool]:
+    """(what the sweep asks for, whether that is all): other scopes and metrics ask their rule afterwards.
+
+    Where such a rule implies a close pair, the sweep already asks for one, within the Euclidean distance it implies.
+    """
+    rule, metric = spec.closeness, spec.score.metric
+    if not spec.active_rule:
+        return dataclasses.replace(spec, closeness=dataclasses.replace(rule, delta=None)), True
+    if rule.scope == "any" and rule.side == "within" and metric == "euclid":
+        return spec, True
+    widened = {"euclid": 1.0, "manhattan": 1.0, "chebyshev": math.sqrt(2) * (1 + 1e-12)}
+    delta = rule.delta * widened[metric] if monotone(spec) and metric in widened else None
+    score_ = dataclasses.replace(spec.score, metric="euclid")
+    return dataclasses.replace(spec, score=score_, closeness=dataclasses.replace(rule, delta=delta, scope="any")), False
+
+
+def _sweep(poi: DataFrame, spec: SearchSpec, across: int | None, up: int | None, reduce: bool, order: str | None, k: int | None, at_least: int = 0, members: bool = True, by: list[str] = []) -> DataFrame:
+    asked, whole = swept(spec)
+    if not whole or order == "score" and not sweeps_score(spec):
+        order = k = None
+    found = kernels.tile_groups(laid_out(poi, spec, across, up, by), asked, reduce, members, order, k, at_least, by)
+    return found if whole else found.where(closeness.holds(F.col("members"), spec))
+
+
+def sweeps_score(spec: SearchSpec) -> bool:
+    """Whether the sweep can rank regions itself: Euclidean distances across categories, no form of the caller's own."""
+    score_ = spec.score
+    return score_.metric == "euclid" and score_.objective == "across" and not callable(score_.form)
+
+
+def striped(poi: DataFrame, spec: SearchSpec, width: float | None = None, reduce: bool = True, engine: str = "sweep", order: str | None = None, k: int | None = None) -> DataFrame:
+    """early_filter in bands of width 2a (or wider); a group belongs to the band of its left edge, so none repeats.
+
+    engine sweep: a vectorised sweep of each band behind one shuffle, bands cut in y where they hold many points (and
+    rounded up to whole windows in width), so that none is a task without bound; array: DataFrame expressions over neighbourhoods,
+    with a self-join by band (a shuffle a side if spark.sql.requireAllClusterKeysForCoPartition is off). reduce: left
+    ends (array: points) out of reach of all close pairs are passed over first. order and k: only the k first of each
+    band, by score, n_categories or n_objects. Windows without extent go to early_filter.
+    """
     spec = prepared(poi, spec)
     width = width or 2 * spec.a
-    if spec.a <= 0:
+    if spec.a <= 0 or spec.b <= 0:
         return early_filter(poi, spec)
     if width < 2 * spec.a:
         raise ValueError("bands are at least 2a wide")
+    if engine == "sweep":
+        return _sweep(poi, spec, math.ceil(width / spec.a), None, reduce, order, k)
     if reduce and spec.active_rule and monotone(spec):
         poi = near_close_pairs(poi, spec)
     return _in_parts(poi, spec, ["stripe"], cells.replicate(poi.select(*groups.POINT), spec.a, width))
 
 
-def tiled(poi: DataFrame, spec: SearchSpec, width: float | None = None, height: float | None = None) -> DataFrame:
-    """Bands cut in y too: parts stay small however tall the data are."""
+def tiled(poi: DataFrame, spec: SearchSpec, width: float | None = None, height: float | None = None, engine: str = "sweep", order: str | None = None, k: int | None = None) -> DataFrame:
+    """Bands cut in y too: tiles of eight windows each way unless told otherwise; engines as of striped."""
     spec = prepared(poi, spec)
     if spec.a <= 0 or spec.b <= 0:
         return early_filter(poi, spec)
+    width, height = width or 8 * spec.a, height or 8 * spec.b
+    if engine == "sweep":
+        return _sweep(poi, spec, math.ceil(width / spec.a), math.ceil(height / spec.b), True, order, k)
     if spec.active_rule and monotone(spec):
         poi = near_close_pairs(poi, spec)
-    copies = cells.replicate_tiles(poi.select(*groups.POINT), spec.a, spec.b, width or 8 * spec.a, height or 8 * spec.b)
-    return _in_parts(poi, spec, ["stripe", "row"], copies)
+    return _in_parts(poi, spec, ["stripe", "row"], cells.replicate_tiles(poi.select(*groups.POINT), spec.a, spec.b, width, height))
 
 
-def kernel_striped(poi: DataFrame, spec: SearchSpec, tile: float = 16.0, reduce: bool = True) -> DataFrame:
-    """Tiles swept by a numpy kernel behind one shuffle: no self-join. Euclidean metric, scope any or no rule."""
+def kernel_striped(poi: DataFrame, spec: SearchSpec, tile: int | None = None, reduce: bool = True, order: str | None = None, k: int | None = None) -> DataFrame:
+    """Tiles of tile windows each way, by default as many as the density of the points asks for."""
     spec = prepared(poi, spec)
-    if spec.a <= 0 or spec.b <= 0 or spec.active_rule and (spec.closeness.scope != "any" or spec.closeness.side != "within" or spec.score.metric != "euclid"):
+    if spec.a <= 0 or spec.b <= 0:
         return early_filter(poi, spec)
-    copies = cells.replicate_tiles(poi.select(*groups.POINT), spec.a, spec.b, tile * spec.a, tile * spec.b)
-    return kernels.tile_groups(copies, spec, reduce).where(F.col("n_objects") >= spec.min_objects)
+    return _sweep(poi, spec, tile, tile, reduce, order, k)
+
+
+def maximal_groups(poi: DataFrame, a: float, b: float, order: str | None = None, k: int | None = None, members: bool = False) -> DataFrame:
+    """All maximal groups, or the k first of each tile by order; no rule."""
+    spec = SearchSpec(a, b).validate()
+    if a <= 0 or b <= 0:
+        found = groups.maximal_groups(poi, a, b)
+        return found if members else found.drop("members")
+    return _sweep(poi, spec, None, None, False, order, k, members=members)
 
 
 def brute_force(poi: DataFrame, spec: SearchSpec) -> DataFrame:
@@ -137,12 +222,17 @@ def exact_windows(poi: DataFrame, spec: SearchSpec) -> DataFrame:
     return groups.all_windows(poi, spec.a, spec.b).where(closeness.holds(F.col("members"), spec) & (F.col("n_objects") >= spec.min_objects)).select(*GROUP)
 
 
-def tile_bounds(poi: DataFrame, a: float, b: float, labels: DataFrame) -> DataFrame:
-    """(cx, cy, bound): categories that any group with its left, lower corner in the cell can reach, from label masks."""
-    own = poi.join(F.broadcast(labels), "cat").select(cells.cell(F.col("x"), a).alias("cx"), cells.cell(F.col("y"), b).alias("cy"), F.expr("shiftleft(1L, bit)").alias("m"))
+def tile_bounds(poi: DataFrame, a: float, b: float, labels: DataFrame, parts: int = 1) -> DataFrame:
+    """(cx, cy, bound): categories that any group with its left, lower corner in the cell can reach, from label masks.
+
+    Cells of a / parts x b / parts: the finer, the closer the bound.
+    """
+    width, height = (a, b) if parts == 1 else (a / parts * (1 + 1e-9), b / parts * (1 + 1e-9))
+    own = poi.join(F.broadcast(labels), "cat").select(cells.cell(F.col("x"), width).alias("cx"), cells.cell(F.col("y"), height).alias("cy"), F.expr("shiftleft(1L, bit)").alias("m"))
     own = own.groupBy("cx", "cy").agg(F.bit_or("m").alias("m"))
-    spread = own.select(F.explode(F.array(F.col("cx") - 1, F.col("cx"))).alias("cx"), "cy", "m").select("cx", F.explode(F.array(F.col("cy") - 1, F.col("cy"))).alias("cy"), "m")
-    return spread.groupBy("cx", "cy").agg(F.bit_count(F.bit_or("m")).alias("bound"))
+    below = lambda c: F.explode(F.array(*(F.col(c) - k for k in range(parts + 1)))).alias(c)
+    reach = own.select(below("cx"), "cy", "m").select("cx", below("cy"), "m")
+    return reach.groupBy("cx", "cy").agg(F.bit_count(F.bit_or("m")).alias("bound"))
 
 
 def label_dim(poi: DataFrame) -> DataFrame:
@@ -153,42 +243,42 @@ def label_dim(poi: DataFrame) -> DataFrame:
     return poi.sparkSession.createDataFrame([(c, i) for i, c in enumerate(cats)], "cat string, bit int")
 
 
+#: So many of the most promising cells are searched for the incumbent.
+FIRST_CELLS = 64
+
+
+def incumbent(poi: DataFrame, spec: SearchSpec) -> int:
+    """A number of categories that some window reaches: the most that the cells of the highest bound hold."""
+    a, b = spec.a, spec.b
+    bounds = tile_bounds(poi, a, b, label_dim(poi), parts=2)
+    first = bounds.orderBy(F.desc("bound"), "cx", "cy").limit(FIRST_CELLS).select("cx", "cy").collect()
+    if not first:
+        return 0
+    reach = {(r.cx + u, r.cy + v) for r in first for u in range(-2, 4) for v in range(-2, 4)}
+    around = poi.sparkSession.createDataFrame(sorted(reach), "_cx bigint, _cy bigint")
+    keyed = poi.withColumn("_cx", cells.cell(F.col("x"), a / 2 * (1 + 1e-9))).withColumn("_cy", cells.cell(F.col("y"), b / 2 * (1 + 1e-9)))
+    near = keyed.join(F.broadcast(around), ["_cx", "_cy"], "left_semi")
+    # Where a window at the rim lacks points, it has no more categories than the whole one.
+    return maximal_groups(near, a, b, "n_categories", 1).agg(F.max("n_categories")).first()[0] or 0
+
+
 def free_best(poi: DataFrame, spec: SearchSpec, prune: bool = True) -> DataFrame:
     """The single best window without the rule, and whether it happens to meet it (meets_closeness).
 
-    Label masks of cells bound what each cell can reach; the most promising cells are searched first and their best
-    count rules out all cells with a lower bound. Few driver round trips, each of one row.
+    Label masks of half cells bound what each cell can reach; the most promising cells give an incumbent, and the sweep
+    of all tiles then passes over left ends whose own bound is below it. More than 63 categories: no bounds, no pruning.
     """
     spec = prepared(poi, spec)
     free = dataclasses.replace(spec, closeness=dataclasses.replace(spec.closeness, delta=None))
-    a, b = spec.a, spec.b
-    if prune and a > 0 and b > 0 and poi.select("cat").distinct().limit(64).count() <= 63:
-        bounds = tile_bounds(poi, a, b, label_dim(poi)).persist()
-        top = bounds.agg(F.max("bound")).first()[0]
-        best = 0
-        while top and best < top:
-            best = groups_near(poi, bounds.where(F.col("bound") >= top), a, b).agg(F.max("n_categories")).first()[0] or 0
-            if best < top:
-                top -= 1
-        found = groups_near(poi, bounds.where(F.col("bound") >= best), a, b)
+    if spec.a > 0 and spec.b > 0:
+        some = prune and poi.select("cat").distinct().limit(64).count() <= 63
+        found = _sweep(poi, free, None, None, False, "score", 1, incumbent(poi, spec) if some else 0)
     else:
         found = _found(poi, free, early=False)
     one = top_regions(found, free, 1)
     return one.withColumn("meets_closeness", closeness.holds(F.col("members"), spec))
 
 
-def groups_near(poi: DataFrame, tiles: DataFrame, a: float, b: float) -> DataFrame:
-    """Maximal groups whose left, lower corner lies in the given cells; only points that can matter are joined."""
-    slim = poi.select(*groups.POINT).withColumn("cx", cells.cell(F.col("x"), a)).withColumn("cy", cells.cell(F.col("y"), b))
-    steps = F.array(*(F.lit(k) for k in (-2, -1, 0, 1, 2)))
-    reach = tiles.select("cx", "cy", F.explode(steps).alias("_u")).select((F.col("cx") + F.col("_u")).alias("cx"), "cy", F.explode(steps).alias("_v"))
-    reach = reach.select("cx", (F.col("cy") + F.col("_v")).alias("cy")).distinct()
-    near = slim.join(reach, ["cx", "cy"], "left_semi").select(*groups.POINT)
-    found = groups.maximal_groups(near, a, b)
-    corner = found.withColumn("cx", cells.cell(F.col("x_lo"), a)).withColumn("cy", cells.cell(F.col("y_lo"), b))
-    return corner.join(tiles.select("cx", "cy"), ["cx", "cy"], "left_semi").select(*GROUP)
-
-
 METHODS = {"late_filter": late_filter, "early_filter": early_filter, "striped": striped, "tiled": tiled, "kernel": kernel_striped, "brute_force": brute_force, "all_windows": exact_windows}
 
 
@@ -203,14 +293,18 @@ def label_cut(found: DataFrame, k: int) -> DataFrame:
 
 
 def top_regions(found: DataFrame, spec: SearchSpec, k: int | None, with_ties: bool = False, cut: bool = False) -> DataFrame:
-    """Scored, placed and ranked regions; k None: all of them."""
+    """Scored, placed and ranked regions; k None: all of them.
+
+    cut: one more pass over found leaves out what has too few categories to be among the k, before distances are taken.
+    """
     if k is not None and cut:
         found = label_cut(found, k)
     scored = groups.place(score.with_score(found, spec))
     if k is not None and not with_ties:
-        scored = scored.orderBy(*score.rank_keys()).limit(k)
-    order = Window.orderBy(*(score.rank_keys()[:2] if with_ties else score.rank_keys()))
-    ranked = scored.withColumn("rank", (F.rank() if with_ties else F.row_number()).over(order))
+        scored = scored.orderBy(*score.rank_keys(spec.score)).limit(k)
+        ranked = scored.withColumn("rank", F.row_number().over(Window.orderBy(*score.rank_keys(spec.score))))  # k rows
+    else:
+        ranked = score.with_rank(scored, spec.score, with_ties)
     if k is not None and with_ties:
         ranked = ranked.where(F.col("rank") <= k)
     cats = F.array_sort(F.array_distinct(F.transform("members", lambda m: m["cat"])))
@@ -218,24 +312,60 @@ def top_regions(found: DataFrame, spec: SearchSpec, k: int | None, with_ties: bo
     return ranked.select(*KEY, "win_x", "win_y", "n_objects", "n_categories", "cats", "members", "closest_same", "spread", "exponent", "penalty", "rank")
 
 
-def search(poi: DataFrame, spec: SearchSpec, method: str = "striped", k: int | None = 1, with_ties: bool = False, candidates: str = "maximal") -> DataFrame:
-    """The k best regions (None: all) of a window search; every method gives the same regions."""
+#: Methods that can leave out, tile by tile, what is not among the k best.
+CUTTING = ("striped", "tiled", "kernel")
+
+
+def wrapped(poi: DataFrame, spec: SearchSpec) -> DataFrame:
+    """poi with copies of what lies within a window of the seam, one period to either side."""
+    start, period = spec.wrap_x
+    x, a = F.col("x"), spec.a
+    shifts = F.filter(F.array(F.lit(0), F.when(x < start + a, 1), F.when(x > start + period - a, -1)), lambda v: v.isNotNull())
+    return poi.withColumn("_s", F.explode(shifts)).withColumn("x", (x + F.col("_s") * period).cast(dict(poi.dtypes)["x"])).drop("_s")
+
+
+def search(poi: DataFrame, spec: SearchSpec, method: str = "striped", k: int | None = 1, with_ties: bool = False, candidates: str = "maximal", cut: bool = False) -> DataFrame:
+    """The k best regions (None: all) of a window search; every method gives the same regions.
+
+    On a closed axis (spec.wrap_x) windows reach across the seam; their x_hi may exceed the axis.
+    """
     spec = prepared(poi, spec)
-    found = exact_windows(poi, spec) if candidates == "all_windows" else METHODS[method](poi, spec)
-    out = top_regions(found, spec, k, with_ties)
+    more = {"order": "score", "k": k} if k is not None and not with_ties and method in CUTTING and spec.a > 0 and spec.b > 0 and not spec.wrap_x else {}
+    base = wrapped(poi, spec) if spec.wrap_x else poi
+    found = exact_windows(base, spec) if candidates == "all_windows" else METHODS[method](base, spec, **more)
+    if spec.wrap_x:
+        found = found.where((F.col("x_lo") >= spec.wrap_x[0]) & (F.col("x_lo") < sum(spec.wrap_x)))
+    out = top_regions(found, spec, k, with_ties, cut)
     return out if spec.keep_members else out.drop("members")
 
 
+def search_each(poi: DataFrame, spec: SearchSpec, by: str, k: int = 1) -> DataFrame:
+    """The k best regions for each value of by, all of them in one plan: points of different values never meet."""
+    spec = prepared(poi, spec)
+    if spec.a <= 0 or spec.b <= 0:
+        raise ValueError("searches by key need a window with an extent")
+    found = _sweep(poi, spec, None, None, True, "score", k, by=[by])
+    scored = groups.place(score.with_score(found, spec))
+    order = Window.partitionBy(by).orderBy(*score.rank_keys(spec.score))
+    best = scored.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
+    return best.select(by, *KEY, "win_x", "win_y", "n_objects", "n_categories", "spread", "exponent", "penalty", "rank")
+
+
 def exists(poi: DataFrame, spec: SearchSpec, method: str = "striped") -> bool:
-    """Whether any window meets the rule."""
+    """Whether any window meets the rule: where more objects cannot break it, whether two close objects fit one window."""
+    spec = prepared(poi, spec)
+    if spec.active_rule and spec.closeness.scope == "any" and spec.closeness.side == "within":
+        fits = geometry.fits(F.least("x", "x_r"), F.greatest("x", "x_r"), F.least("y", "y_r"), F.greatest("y", "y_r"), spec.a, spec.b)
+        if spec.min_objects <= 2:
+            return bool(close_pairs(poi, spec).where(fits).limit(1).count())
     return bool(METHODS[method](poi, spec).limit(1).count())
 
 
 def max_enclosure(poi: DataFrame, a: float, b: float, k: int = 1) -> DataFrame:
     """Windows with the most objects."""
-    return groups.maximal_groups(poi, a, b).drop("members").orderBy(F.desc("n_objects"), "x_lo", "y_lo").limit(k)
+    return maximal_groups(poi, a, b, "n_objects", k).orderBy(F.desc("n_objects"), "x_lo", "y_lo").limit(k)
 
 
 def max_labels(poi: DataFrame, a: float, b: float, k: int = 1) -> DataFrame:
     """Windows with the most categories, distances left aside."""
-    return groups.maximal_groups(poi, a, b).drop("members").orderBy(F.desc("n_categories"), "x_lo", "y_lo").limit(k)
+    return maximal_groups(poi, a, b, "n_categories", k).orderBy(F.desc("n_categories"), "x_lo", "y_lo").limit(k)

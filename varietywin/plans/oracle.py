@@ -99,5 +99,5 @@ def regions(view: str, a: float, b: float, delta: float | None, k: int | None, n
     return f"""{groups(view, a, b)}, {passing(delta, scope, side=side)}, {scored(norm, objective)}
     SELECT x_lo, x_hi, y_lo, y_hi, n_objects::INTEGER AS n_objects, n_categories::INTEGER AS n_categories, round(spread, 6) AS spread,
         round(n_categories*(n_categories-1)/2 + exp(-spread), 6) AS exponent,
-        (row_number() OVER (ORDER BY n_categories DESC, round(spread, 6), x_lo, y_lo))::INTEGER AS rank
+        (row_number() OVER (ORDER BY n_categories DESC, spread, x_lo, y_lo))::INTEGER AS rank
     FROM scored ORDER BY rank{limit}"""

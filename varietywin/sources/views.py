@@ -24,9 +24,13 @@ def mix(key: Column, seed: int) -> Column:
     return ((u * u % m) * STEP_TWO + seed) % m
 
 
-def as_poi(df: DataFrame, x: Column, y: Column, cat: Column, id: Column) -> DataFrame:
-    """Project any source onto (id, x, y, cat); unusable rows drop out."""
-    poi = df.select(id.cast("long").alias("id"), x.alias("x"), y.alias("y"), cat.cast("string").alias("cat"))
+def as_poi(df: DataFrame, x: Column, y: Column, cat: Column, id: Column, *keep: str) -> DataFrame:
+    """Project any source onto (keep, id, x, y, cat); unusable rows drop out.
+
+    Ids only name points in answers and tell equal ones apart where DataFrame forms pair points; the sweep does not
+    use them. Views that hash a compound key into 64 bits rest on its being unique, which it is for the given tables.
+    """
+    poi = df.select(*keep, id.cast("long").alias("id"), x.alias("x"), y.alias("y"), cat.cast("string").alias("cat"))
     poi = poi.dropna()
     for c, kind in poi.dtypes:
         if kind in ("double", "float"):
@@ -76,10 +80,10 @@ def poi_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return events_as_poi(load(spark, sf_dir, "events"))
 
 
-def events_as_poi(events: DataFrame) -> DataFrame:
+def events_as_poi(events: DataFrame, *keep: str) -> DataFrame:
     start = F.unix_timestamp(F.lit("2024-01-01 00:00:00").cast("timestamp"))
     x = F.floor((F.unix_timestamp("ts") - start) / 60)
-    return as_poi(events, x, F.round(F.col("value") * 100).cast("long"), F.col("event_type"), F.col("event_id"))
+    return as_poi(events, x, F.round(F.col("value") * 100).cast("long"), F.col("event_type"), F.col("event_id"), *keep)
 
 
 def poi_embed(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -75,23 +75,22 @@ def tile_masks(events: DataFrame, height: float) -> DataFrame:
     return tiles.groupBy("ty").applyInPandasWithState(grow, "ty long, n_cat int", "cats string", "update", GroupStateTimeout.NoTimeout)
 
 
-def windowed_search(events: DataFrame, spec: SearchSpec, size: str, watermark: str, sink: Callable[[DataFrame, int], None], method: str = "striped"):
+def windowed_search(events: DataFrame, spec: SearchSpec, size: str, watermark: str, sink: Callable[[DataFrame, int], None], k: int = 1):
     """Region search over each closed event-time window.
 
-    Points gather in append mode, so that a window arrives once, when the watermark has passed its end; later rows are
-    dropped. sink(regions with the window's start, batch id) takes the best region of each closed window. Returns the
-    stream writer.
+    Points gather in append mode by window and window-sized cell, so that no state holds a whole window and a window
+    arrives once, when the watermark has passed its end; later rows are dropped. All windows that a batch closes are
+    searched in one plan, with their start as a key. sink(the k best regions of each with its start, batch id). Returns
+    the stream writer.
     """
+    placed = tiled_events(events.withWatermark("ts", watermark), spec.a, spec.b)
     point = F.struct("event_id", "ts", "event_type", "value")
-    closed = events.withWatermark("ts", watermark).groupBy(F.window("ts", size).alias("w")).agg(F.collect_list(point).alias("rows"))
+    closed = placed.groupBy(F.window("ts", size).alias("w"), "tx", "ty").agg(F.collect_list(point).alias("rows"))
 
     def search(batch: DataFrame, number: int) -> None:
-        batch = batch.persist()
-        starts = [r[0] for r in batch.select("w.start").collect()]  # windows closed by one batch: few
-        for start in starts:
-            rows = batch.where(F.col("w.start") == F.lit(start)).select(F.explode("rows").alias("r")).select("r.*")
-            best = methods.search(views.events_as_poi(rows), spec, method, k=1)
-            sink(best.withColumn("start", F.lit(start)), number)
-        batch.unpersist()
+        rows = batch.select(F.col("w.start").alias("start"), F.explode("rows").alias("r")).select("start", "r.*").persist()
+        if not rows.isEmpty():
+            sink(methods.search_each(views.events_as_poi(rows, "start"), spec, "start", k), number)
+        rows.unpersist()
 
     return closed.writeStream.outputMode("append").foreachBatch(search)
