@@ -36,7 +36,7 @@ def close_pairs(poi: DataFrame, spec: SearchSpec) -> DataFrame:
     Degrees (haversine): of pairs that fit one window, as no other can lie in one.
     """
     delta = spec.closeness.delta
-    reach = (spec.a, min(spec.b, math.degrees(delta / geometry.EARTH_M) * 1.001)) if spec.score.metric == "haversine" else (delta, delta)
+    reach = (spec.a * (1 + 1e-9), min(spec.b * (1 + 1e-9), math.degrees(delta / geometry.EARTH_M) * 1.001)) if spec.score.metric == "haversine" else (delta, delta)
     near = cells.close_points(poi, poi, *reach, ["cat"])
     pair = (F.col("id") < F.col("id_r")) & geometry.within(spec.score.metric, delta, F.col("x"), F.col("y"), F.col("x_r"), F.col("y_r"))
     return near.where(pair).select(F.col("id").alias("i"), F.col("id_r").alias("j"), "x", "y", "x_r", "y_r")
