@@ -127,14 +127,14 @@ WITH words AS (
 ), covered AS (
     SELECT doc_id, count(DISTINCT i + k)::BIGINT AS n FROM repeated, range(8) r(k) GROUP BY doc_id
 ), lines AS (
-    SELECT doc_id, count(*) - count(DISTINCT line) AS n
+    SELECT doc_id, count(*) AS n_lines, count(*) - count(DISTINCT line) AS n
     FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM words) WHERE regexp_matches(line, '[^\x20\x09-\x0D]') GROUP BY doc_id
 ), measured AS (
     SELECT d.doc_id, len(w)::BIGINT AS n_words, length(regexp_replace(text, '[\x20\x09-\x0D]+', '', 'g'))::BIGINT AS word_chars,
-        length(regexp_replace(text, '[^#*$%&|<>]+', '', 'g'))::BIGINT AS n_symbols, coalesce(l.n, 0)::BIGINT AS n_dup_lines, coalesce(c.n, 0)::BIGINT AS n_repeat_words
+        length(regexp_replace(text, '[^#*$%&|<>]+', '', 'g'))::BIGINT AS n_symbols, coalesce(l.n, 0)::BIGINT AS n_dup_lines, coalesce(l.n_lines, 0) AS n_lines, coalesce(c.n, 0)::BIGINT AS n_repeat_words
     FROM words d LEFT JOIN lines l USING (doc_id) LEFT JOIN covered c USING (doc_id)
 ), judged AS (SELECT *, n_words < 20 OR 100 * n_repeat_words > 30 * n_words AS base_failed FROM measured)
-SELECT *, NOT base_failed AND NOT (20 * n_dup_lines > n_words) AND NOT (2 * n_symbols > n_words)
+SELECT * EXCLUDE (n_lines), NOT base_failed AND NOT (5 * n_dup_lines > 3 * n_lines) AND NOT (2 * n_symbols > n_words)
     AND NOT (word_chars < 2 * n_words OR word_chars > 20 * n_words) AS kept FROM judged
 """
 

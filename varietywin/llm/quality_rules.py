@@ -8,6 +8,7 @@ only for documents that every earlier rule kept. The order changes the work, nev
 
 from __future__ import annotations
 
+import math
 import time
 from collections.abc import Callable
 from dataclasses import dataclass
@@ -51,8 +52,8 @@ def _n_symbols(df: DataFrame, guard: Column) -> DataFrame:
 
 def _n_dup_lines(df: DataFrame, guard: Column) -> DataFrame:
     lines = F.filter(F.split(F.coalesce("text", F.lit("")), "\n"), lambda line: _without(line, _SPACE) != "")
-    df = df.withColumn("_lines", F.when(guard, lines))
-    return df.withColumn("n_dup_lines", F.when(guard, (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long"))).drop("_lines")
+    df = df.withColumn("_lines", F.when(guard, lines)).withColumn("n_lines", F.when(guard, F.size("_lines").cast("long")))
+    return df.withColumn("n_dup_lines", F.when(guard, (F.col("n_lines") - F.size(F.array_distinct("_lines"))).cast("long"))).drop("_lines")
 
 
 def _n_repeat_words(df: DataFrame, guard: Column) -> DataFrame:
@@ -72,7 +73,7 @@ def _n_repeat_words(df: DataFrame, guard: Column) -> DataFrame:
     return df.withColumn("n_repeat_words", F.when(guard, F.coalesce(total, F.lit(0).cast("long")))).drop("_h", "_at", "_cover")
 
 
-_MEASURE: dict[str, Callable[[DataFrame, Column], DataFrame]] = {"n_words": _n_words, "word_chars": _word_chars, "n_symbols": _n_symbols, "n_dup_lines": _n_dup_lines, "n_repeat_words": _n_repeat_words}
+_MEASURE: dict[str, Callable[[DataFrame, Column], DataFrame]] = {"n_words": _n_words, "word_chars": _word_chars, "n_symbols": _n_symbols, "n_dup_lines": _n_dup_lines, "n_lines": _n_dup_lines, "n_repeat_words": _n_repeat_words}
 
 
 @dataclass(frozen=True)
@@ -90,7 +91,7 @@ class Rule:
 RULES = (
     Rule("few_words", ("n_words",), lambda m: m["n_words"] < 20, base=True),
     Rule("repeated_windows", ("n_words", "n_repeat_words"), lambda m: 100 * m["n_repeat_words"] > 30 * m["n_words"], base=True),
-    Rule("repeated_lines", ("n_words", "n_dup_lines"), lambda m: 20 * m["n_dup_lines"] > m["n_words"]),
+    Rule("repeated_lines", ("n_dup_lines", "n_lines"), lambda m: 5 * m["n_dup_lines"] > 3 * m["n_lines"]),
     Rule("symbols", ("n_words", "n_symbols"), lambda m: 2 * m["n_symbols"] > m["n_words"]),
     Rule("word_length", ("n_words", "word_chars"), lambda m: (m["word_chars"] < 2 * m["n_words"]) | (m["word_chars"] > 20 * m["n_words"])),
 )
@@ -112,19 +113,29 @@ def _texts(docs: DataFrame) -> DataFrame:
     return docs.select("text")
 
 
-def order_rules(docs: DataFrame, rules: tuple[Rule, ...] = RULES, sample_rows: int = 1000) -> list[Rule]:
-    """Rules by rejections per second on at most sample_rows rows (first those that reject most for their cost)."""
-    sample = _texts(docs).limit(sample_rows).persist()
-    try:
-        n = max(sample.count(), 1)
-        rated = []
-        for rule in rules:
-            began = time.perf_counter()
-            rejected = _measured(sample, rule.measures, F.lit(True)).agg(F.count_if(~_verdict(rule))).first()[0]
-            rated.append((rejected / n / (time.perf_counter() - began), rule))
-        return [rule for _, rule in sorted(rated, key=lambda x: -x[0])]
-    finally:
-        sample.unpersist()
+def order_rules(docs: DataFrame, rules: tuple[Rule, ...] = RULES, sample_rows: int = 1000, repeats: int = 3) -> list[Rule]:
+    """Rules by rejections for their cost on the first sample_rows rows, those first that reject most for it.
+
+    Only verdicts reach the driver, and only as many partitions are read as hold the sample. The cost is the least time
+    of some runs less that of fetching as many rows without a rule, in steps of a doubling, so that noise seldom counts;
+    ties keep the given order.
+    """
+    def run(df: DataFrame) -> tuple[float, list]:
+        began = time.perf_counter()
+        rows = df.take(sample_rows)
+        return time.perf_counter() - began, rows
+
+    def timed(df: DataFrame) -> tuple[float, list]:
+        runs = [run(df) for _ in range(repeats)]
+        return min(t for t, _ in runs), runs[0][1]
+
+    empty, _ = timed(_texts(docs).select(F.col("text").isNull().alias("rejected")))
+    rated = []
+    for place, rule in enumerate(rules):
+        seconds, rows = timed(_measured(_texts(docs), rule.measures, F.lit(True)).select((~_verdict(rule)).alias("rejected")))
+        cost = math.ceil(math.log2(max(seconds - empty, 0.01)))
+        rated.append((-sum(r.rejected for r in rows) / 2.0**cost, cost, place, rule))
+    return [rule for *_, rule in sorted(rated, key=lambda r: r[:3])]
 
 
 def cascade(docs: DataFrame, rules: list[Rule] | tuple[Rule, ...]) -> DataFrame:
@@ -152,7 +163,7 @@ def quality_filter(docs: DataFrame, rules: tuple[Rule, ...] = RULES, sample_rows
 def quality_report(docs: DataFrame, rules: tuple[Rule, ...] = RULES, sample_rows: int = 1000) -> DataFrame:
     """Every document with all measures, base_failed and kept; repeated rows each give a row."""
     ordered = order_rules(docs, rules, sample_rows)
-    df = _measured(docs.select("doc_id", "text"), MEASURES, F.lit(True))
+    df = _measured(docs.select("doc_id", "text"), (*MEASURES, "n_lines"), F.lit(True))
     failed, kept = F.lit(False), None
     for rule in (r for r in ordered if r.base):
         failed = failed | ~_verdict(rule)
