@@ -17,6 +17,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 BLOCK_ROWS, QUERY_ROWS = 1 << 15, 512
+#: Codes of a usable vector of d components are at most 2 ** 31 / sqrt(d) in size, so that every score fits 63 bits.
+MOST_CODE = 2.0**31
 CODES = "vec_id bigint, codes binary"
 RESULT = "query_id bigint, query_codes bigint, vec_id bigint, score bigint"
 
@@ -24,7 +26,8 @@ RESULT = "query_id bigint, query_codes bigint, vec_id bigint, score bigint"
 def quantise(vectors: DataFrame, scale: int = 64) -> DataFrame:
     """(vec_id, codes): floor(scale * component) as little-endian 64-bit integers, for usable vectors.
 
-    Null vectors, and those with a null or non-finite component, drop out; rows with a null vec_id too, as they can
+    Null vectors, and those with a null or non-finite component, drop out; so do vectors with a code beyond 2 ** 31
+    over the root of their length, whose scores a long might not hold; rows with a null vec_id too, as they can
     neither ask nor be named. Vectors of unequal length compare as if padded with zeros.
     """
 
@@ -35,9 +38,10 @@ def quantise(vectors: DataFrame, scale: int = 64) -> DataFrame:
                 if vec_id is None or not vector.is_valid or vector.values.null_count:
                     continue
                 x = vector.values.to_numpy(zero_copy_only=False).astype(np.float64)
-                if np.isfinite(x).all():
+                code = np.floor(scale * x)
+                if np.isfinite(code).all() and (np.abs(code) <= MOST_CODE / np.sqrt(max(1, len(code)))).all():
                     ids.append(vec_id)
-                    codes.append(np.floor(scale * x).astype("<i8").tobytes())
+                    codes.append(code.astype("<i8").tobytes())
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(codes, pa.binary())], ["vec_id", "codes"])
 
     return vectors.select("vec_id", "embedding").mapInArrow(run, CODES)
@@ -150,10 +154,10 @@ class SlicedBlock:
                     break
         places = lambda x: np.flatnonzero(np.unpackbits(x.view(np.uint8), bitorder="little"))
         rows = np.concatenate([places(sure), places(tied)[:need]])
-        scores = np.full(len(rows), constant, np.int64)
-        for b, s in enumerate(slices):
-            scores += (s[rows >> 6] >> (rows & 63).astype(np.uint64) & np.uint64(1)).astype(np.int64) << b
-        return self.vec_ids[rows], scores
+        scores = np.full(len(rows), constant & (1 << 64) - 1, np.uint64)  # parts may wrap round, scores fit
+        for b, s in enumerate(slices[:64]):
+            scores += (s[rows >> 6] >> (rows & 63).astype(np.uint64) & np.uint64(1)) << np.uint64(b)
+        return self.vec_ids[rows], scores.view(np.int64)
 
 
 def _matrix(codes: list[bytes]) -> np.ndarray:
