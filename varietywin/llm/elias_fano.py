@@ -64,10 +64,9 @@ class EliasFano:
         for _ in range(left):
             word &= word - 1
         place = 8 * byte + (word & -word).bit_length() - 1
-        low, at = 0, i * self.width
-        for k in range(self.width):
-            low |= (int(self.low[(at + k) >> 3]) >> ((at + k) & 7) & 1) << k
-        return (place - i) << self.width | low
+        at, end = i * self.width, (i + 1) * self.width
+        low = int.from_bytes(self.low[at >> 3 : (end + 7) >> 3].tobytes(), "little") >> (at & 7)
+        return (place - i) << self.width | low & (1 << self.width) - 1
 
     def decode(self) -> np.ndarray:
         """All values as int64."""

@@ -24,6 +24,8 @@ from varietywin.llm.word_memo import word_memo
 SEGMENT = 1 << 20
 #: Starts of so many segments (under 10 MB) may be broadcast.
 BROADCAST_SEGMENTS = 200_000
+#: Documents read from a segment at a time.
+READ_DOCS = 4096
 STORE_SCHEMA = "shard int, segment int, doc_ids array<bigint>, n_tokens bigint, id_bytes int, bounds binary, ids binary"
 READ_SCHEMA = "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint"
 
@@ -62,12 +64,15 @@ def write_tokens(docs: DataFrame, path: str, tokenizer_path: str, end_id: int) -
         if doc_ids:
             yield pa.RecordBatch.from_pylist([_segment(shard, number, doc_ids, parts, id_bytes)], _ARROW)
 
-    ordered = docs.select("doc_id", "text").repartitionByRange("doc_id").sortWithinPartitions("doc_id")
+    ordered = docs.select("doc_id", "text").repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
     ordered.mapInArrow(encode, STORE_SCHEMA).write.parquet(path)
 
 
 def read_tokens(spark: SparkSession, path: str) -> DataFrame:
-    """One row per document from the files: doc_id, start (ids of all documents before it), n_tokens, ids_crc32."""
+    """One row per document from the files: doc_id, start (ids of all documents before it), n_tokens, ids_crc32.
+
+    Boundaries are read from the compact form by select; no table of all of them is made.
+    """
     store = spark.read.schema(STORE_SCHEMA).parquet(path)
     size = store.select("shard", "segment", "n_tokens")
     # One row a shard is all that the unpartitioned window sees.
@@ -82,9 +87,22 @@ def read_tokens(spark: SparkSession, path: str) -> DataFrame:
         for batch in batches:
             for i in range(batch.num_rows):
                 base, doc_ids, id_bytes, bounds, raw = (batch.column(k)[i].as_py() for k in range(5))
-                ends = EliasFano.from_bytes(bounds).decode()
-                ids = np.frombuffer(raw, "<u2" if id_bytes == 2 else "<u4").astype("<u4").tobytes()
-                crc = [zlib.crc32(ids[4 * a : 4 * b]) for a, b in zip(ends[:-1].tolist(), ends[1:].tolist())]
-                yield pa.RecordBatch.from_arrays([pa.array(doc_ids, pa.int64()), pa.array(ends[:-1] + base), pa.array(np.diff(ends)), pa.array(crc, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
+                offsets = EliasFano.from_bytes(bounds)
+                ids = np.frombuffer(raw, "<u2" if id_bytes == 2 else "<u4")
+                for lo in range(0, len(doc_ids), READ_DOCS):
+                    own = doc_ids[lo : lo + READ_DOCS]
+                    at = [offsets.select(lo + k) for k in range(len(own) + 1)]
+                    crc = [zlib.crc32(ids[a:b].astype("<u4")) for a, b in zip(at, at[1:])]
+                    columns = [pa.array(own, pa.int64()), pa.array([base + a for a in at[:-1]], pa.int64()), pa.array([b - a for a, b in zip(at, at[1:])], pa.int64()), pa.array(crc, pa.int64())]
+                    yield pa.RecordBatch.from_arrays(columns, ["doc_id", "start", "n_tokens", "ids_crc32"])
 
     return placed.mapInArrow(decode, READ_SCHEMA)
+
+
+def token_ids(spark: SparkSession, path: str, doc_id: int) -> list[list[int]]:
+    """Ids of every row stored for a document: segments are skipped by their doc_ids, boundaries found by select."""
+    out = []
+    for row in spark.read.schema(STORE_SCHEMA).parquet(path).where(F.array_contains("doc_ids", doc_id)).select("doc_ids", "id_bytes", "bounds", "ids").toLocalIterator():
+        offsets, ids = EliasFano.from_bytes(row.bounds), np.frombuffer(row.ids, "<u2" if row.id_bytes == 2 else "<u4")
+        out += [ids[offsets.select(k) : offsets.select(k + 1)].tolist() for k, d in enumerate(row.doc_ids) if d == doc_id]
+    return out
