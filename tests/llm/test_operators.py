@@ -145,7 +145,7 @@ def _segmentations(model, text):
                 single = single or j == i + 1
                 walk(j, score + piece[1], ids + (piece[0],))
         if not single:
-            walk(i + 1, score + model.unknown_score, ids + model._fallback(text[i]))
+            walk(i + 1, score + model.unknown_score, ids + tuple(np.frombuffer(model._fallback(text[i]), '>u4')[::-1].tolist()))
 
     walk(0, 0.0, ())
     return sorted(found)
@@ -160,7 +160,7 @@ def test_n_best(spark):
         assert model.decode(got[0][1]) == text
     for chunk in ("▁the", "▁aaaaaaa", "▁===="):
         every = sorted(_segmentations(model, chunk), key=lambda x: (x[0], x[1][::-1]))
-        assert [(-s, ids) for s, ids in model.lattice_best(chunk, 6)] == every[:6]
+        assert [(-s, tuple(np.frombuffer(ids, "<u4").tolist())) for s, ids in model.lattice_best(chunk, 6)] == every[:6]
     assert len(model.lattice_best("▁" + "=" * 400, 4)) == 4  # very many equal paths
     rows = piece_lattice.encode_n_best(table(spark, ODD), entries.piece_bpe_path(), 3).collect()
     assert {r.doc_id for r in rows if r["rank"] == 1} == {i for i, _ in ODD}
@@ -328,6 +328,49 @@ def test_quality(spark):
         assert sorted(r.doc_id for r in quality_rules.cascade(table(spark, rows), order).collect()) == [1, 8]
 
 
+def test_short_lines_are_kept_and_order_is_steady(spark):
+    """A song with a refrain and short lines of a dialogue stay; lines of which most repeat go."""
+    song = "\n".join(w for k in range(12) for w in (f"verse {k} goes on {k}", f"so {k} we sing", *(["la la oh"] if k % 3 == 0 else [])))
+    spam = "\n".join([f"line {k}" for k in range(10)] + ["buy now at once"] * 30)
+    rows = [(1, song), (2, spam)]
+    assert {r.doc_id: r.kept for r in quality_rules.quality_report(table(spark, rows)).collect()}[1]
+    assert [r.doc_id for r in quality_rules.cascade(table(spark, rows), quality_rules.RULES[2:3]).collect()] == [1]
+    order = [r.name for r in quality_rules.order_rules(table(spark, rows * 50))]
+    assert sorted(order) == sorted(r.name for r in quality_rules.RULES)
+
+
+def test_huge_components(spark):
+    """Vectors whose scores no long holds take no part; nothing fails."""
+    rows = [(1, [1e30, 0.0]), (2, [1.0, 2.0]), (3, [-3.0, 4.5]), (4, [float("inf"), 1.0]), (5, [3e7, -3e7])]
+    codes = cut(bit_sliced_topk.quantise(spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")), "huge")
+    assert sorted(r.vec_id for r in codes.collect()) == [2, 3]
+    rows = [(k, [2.3e7 * (-1) ** (k >> b) for b in range(2)]) for k in range(4)]
+    codes = cut(bit_sliced_topk.quantise(spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")), "large")
+    got = bit_sliced_topk.search(codes, codes, 3).collect()
+    assert len(got) == 12 and max(r.score for r in got) == 0 and min(r.score for r in got) == -2 * (64 * 23_000_000) ** 2
+
+
+def test_ids_of_one_document(spark, tokenizer):
+    path = new_path(spark, "some-tokens")
+    rows = [(7, "one two"), (3, ""), (9, None), (3, "again and again")]
+    token_store.write_tokens(table(spark, rows), path, entries.word_bpe_path(), 2)
+    want = lambda t: [*tokenizer.encode(t or "", add_special_tokens=False).ids, 2]
+    assert token_store.token_ids(spark, path, 7) == [want("one two")]
+    assert sorted(token_store.token_ids(spark, path, 3)) == sorted([want(""), want("again and again")])
+    assert token_store.token_ids(spark, path, 8) == []
+
+
+def test_bins_against_the_lower_bound(spark, some):
+    """Within two per cent of the bound that total length sets, and no more sequences than plain greedy filling."""
+    counts: dict[int, int] = {}
+    for r in packing.cut_pieces(table(spark, some), entries.word_bpe_path(), 1, 4096).collect():
+        counts[r.length] = counts.get(r.length, 0) + 1
+    bins = sum(n for n, _ in packing.plan_bins(counts, 4096))
+    least = -(-sum(k * n for k, n in counts.items()) // 4096)
+    greedy = sum(n for n, _ in packing._fill(counts, 4096, False))
+    assert least <= bins <= min(greedy, 1.02 * least + 1)
+
+
 def test_changed_texts(spark):
     copied = " ".join(f"c{k}" for k in range(60))
     rows = [(1, "alpha\n" + copied), (2, "beta gamma\n" + copied + "\ndelta"), (3, copied), (4, None), (None, "epsilon")]

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from varietywin.llm import packed
-from varietywin.llm.scratch import cut, release
+from varietywin.llm.scratch import cut
 from varietywin.llm.suffix_bwt import repeated_starts
 
 GRAM = 32
@@ -208,7 +208,7 @@ def _transform(messages: pa.Table, window: int, shards: int) -> pa.Table:
 def repeated_runs(docs: DataFrame, window: int) -> tuple[DataFrame, int]:
     """Answers by shard: runs of window starts (lo, lo + span) that also start anywhere else; docs as of packed.numbered."""
     spark = docs.sparkSession
-    buckets = shards = packed.parts(spark)
+    buckets = shards = packed.parts(docs)
 
     def anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -218,10 +218,8 @@ def repeated_runs(docs: DataFrame, window: int) -> tuple[DataFrame, int]:
 
     sorted_out = docs.mapInArrow(anchors, _ANCHOR_SCHEMA).groupBy("bucket").applyInArrow(lambda t: _sort_out(t, shards), _ANSWER_SCHEMA)
     sorted_out = cut(sorted_out, "anchors")
-    release(spark)
     asked = packed.by_shard(docs, sorted_out.where("open = 1"), shards, lambda d, a: _bring(d, a, window, buckets), _SEGMENT_SCHEMA)
     more = cut(asked.groupBy("bucket").applyInArrow(lambda t: _transform(t, window, shards), _ANSWER_SCHEMA), "runs")
-    release(spark)
     return sorted_out.where("open = 0").unionByName(more), shards
 
 

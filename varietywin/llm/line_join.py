@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from varietywin.llm import packed
-from varietywin.llm.scratch import cut, release, text_slices
+from varietywin.llm.scratch import cut, text_slices
 from varietywin.llm.word_memo import forget
 
 NUM, DEN = 4, 5
@@ -336,22 +336,19 @@ def _verify(table: pa.Table, shards: int) -> pa.Table:
 def _judged(docs: DataFrame) -> tuple[DataFrame, int]:
     """Answers by shard: (doc_id, variant, line) of lines with an earlier match; docs as of packed.numbered."""
     spark = docs.sparkSession
-    buckets = shards = packed.parts(spark)
+    buckets = shards = packed.parts(docs)
     survey = cut(_survey(docs, buckets), "survey")
     steps = _rarity(spark, survey)
     equal = cut(survey.where("bucket >= 0").groupBy("bucket").applyInArrow(lambda t: _repeats(t, shards), _GONE_SCHEMA), "equal")
-    release(spark)
 
     def posts_of(answers: DataFrame, only: bool) -> DataFrame:
         return packed.by_shard(docs, answers, shards, lambda d, a: _post(d, a, steps.value, buckets, only), _POST_SCHEMA)
 
     def checked(asks: DataFrame) -> DataFrame:
         asks = cut(asks, "candidates")
-        release(spark)
         lines = packed.by_shard(docs, asks, shards, lambda d, a: _bring(d, a, buckets), _VERIFY_SCHEMA)
         out = cut(lines.groupBy("bucket").applyInArrow(lambda t: _verify(t, shards), _ASK_SCHEMA), "verified")
         del lines
-        release(spark)
         return out
 
     def part_of(verified: DataFrame) -> DataFrame:
@@ -364,7 +361,6 @@ def _judged(docs: DataFrame) -> tuple[DataFrame, int]:
         return verified.groupBy("shard").applyInArrow(run, _GONE_SCHEMA)
 
     posts = cut(posts_of(equal, False), "posts")
-    release(spark)
     first = checked(posts.groupBy("bucket").applyInArrow(lambda t: _candidates(t, shards, OFFERED), _ASK_SCHEMA))
     gone = equal.unionByName(part_of(first))
     left = cut(_open_lines(first, shards), "open-lines")
@@ -376,7 +372,6 @@ def _judged(docs: DataFrame) -> tuple[DataFrame, int]:
             again = posts.groupBy("bucket").applyInArrow(lambda t: _candidates(t, shards, None, marks.value), _ASK_SCHEMA)
         else:
             asking = cut(posts_of(left, True), "asking").groupBy("bucket")
-            release(spark)
             again = posts.groupBy("bucket").cogroup(asking).applyInArrow(lambda t, a: _candidates(t, shards, None, a), _ASK_SCHEMA)
         gone = gone.unionByName(part_of(checked(again)))
     return gone, shards

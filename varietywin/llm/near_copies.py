@@ -1,7 +1,9 @@
 """Near copies: documents whose sets of word shingles have a Jaccard similarity of NUM / DEN or more.
 
-Two such sets share one of the first n - ceil(n * NUM / DEN) + 1 shingles in hash order, so those are the block keys and
-no pair is missed by them. Rows under one key are compared by size and, bit-sliced, by SimHash fingerprint: a radius of
+Two such sets share one of the first n - ceil(n * NUM / DEN) + 1 shingles in hash order: those are the block keys of sets
+of up to SMALL shingles, and no pair is missed by them. Larger sets, and small ones within their reach, have KEYS least
+hashes under as many mixes as keys: two sets at the limit share none of them once in DEN ** KEYS pairs (4e-9), and the
+keys of a document do not grow with its length. Rows under one key are compared by size and, bit-sliced, by SimHash fingerprint: a radius of
 26 of 64 bits is five standard deviations beyond what sets at the limit differ by. Every candidate is then verified by
 the exact sizes of both sets' meet and union. First a chain of candidates a key is verified; then all candidates
 between documents not linked by those, so that a large group of copies never brings all its pairs.
@@ -16,12 +18,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from varietywin.llm import packed
 from varietywin.llm.components import components
-from varietywin.llm.scratch import cut, release, text_slices
+from varietywin.llm.scratch import cut, text_slices
 from varietywin.llm.simhash import CHUNK, _ones, _Sets
 
 NUM, DEN = 4, 5
 RADIUS, SHINGLE = 26, 5
+KEYS, SMALL = 12, 56
 _SET_SCHEMA = "doc_id bigint, node bigint, n int, fp bigint, tokens array<bigint>"
 
 
@@ -48,8 +52,22 @@ def _fingerprint(hashes: np.ndarray) -> int:
     return int(np.packbits(2 * total > len(hashes), bitorder="little").view("<i8")[0])
 
 
+def block_keys(hashes: np.ndarray) -> np.ndarray:
+    """Keys of a sorted shingle set, one of which every near copy shares."""
+    n = len(hashes)
+    prefix = hashes[: n - (NUM * n + DEN - 1) // DEN + 1] if n <= SMALL else hashes[:0]
+    if DEN * n < NUM * SMALL:
+        return prefix
+    seeds = packed.mixed(np.arange(1, KEYS + 1, dtype=np.uint64))
+    least = np.full(KEYS, ~np.uint64(0))
+    for at in range(0, n, 8192):
+        v = (hashes[None, at : at + 8192] ^ seeds[:, None]) * np.uint64(0x9E3779B97F4A7C15)
+        least = np.minimum(least, (v ^ (v >> np.uint64(29))).min(axis=1))
+    return np.concatenate([prefix, packed.mixed(least ^ seeds[::-1])])
+
+
 def _sets(docs: DataFrame, shingle: int, prefix: bool) -> DataFrame:
-    """Each row's node (equal sets: one node), size, fingerprint and shingles: all, or those of the prefix."""
+    """Each row's node (equal sets: one node), size, fingerprint and shingles: all, or block keys (prefix)."""
     import xxhash
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -58,7 +76,7 @@ def _sets(docs: DataFrame, shingle: int, prefix: bool) -> DataFrame:
             for lo, hi in text_slices(texts, 2_000_000):
                 sets = [shingle_set(t, shingle) for t in texts[lo:hi]]
                 nodes = np.array([xxhash.xxh3_64_intdigest(s.tobytes()) for s in sets], np.uint64).view(np.int64)
-                tokens = [s[: len(s) - (NUM * len(s) + DEN - 1) // DEN + 1] if prefix else s for s in sets]
+                tokens = [block_keys(s) if prefix else s for s in sets]
                 edges = np.cumsum([0, *map(len, tokens)]).astype(np.int32)
                 flat = pa.ListArray.from_arrays(pa.array(edges, pa.int32()), pa.array(np.concatenate(tokens).view(np.int64)))
                 fps = pa.array([_fingerprint(s) for s in sets] if prefix else [0] * len(sets), pa.int64())
@@ -190,7 +208,6 @@ def near_dedup(docs: DataFrame, radius: int = RADIUS, shingle: int = SHINGLE) ->
     rows = cut(_sets(docs, shingle, True), "shingle-prefixes")
     distinct = cut(rows.groupBy("node").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("tokens").alias("tokens")), "distinct-sets")
     keyed = cut(_keyed(distinct), "keyed")
-    release(spark)
 
     def pairs_of(rooted: DataFrame, chain: bool) -> DataFrame:
         rooted = rooted.select("token", "cell", "node", "fp", "n", "root").repartition("token", "cell").sortWithinPartitions("token", "cell")
@@ -198,12 +215,10 @@ def near_dedup(docs: DataFrame, radius: int = RADIUS, shingle: int = SHINGLE) ->
 
     tried = cut(pairs_of(keyed.withColumn("root", F.col("node")), True), "chained")
     links = cut(_verified(docs, distinct, tried, shingle), "near-links")
-    release(spark)
     roots = components(links).withColumnRenamed("root", "found")
     rooted = keyed.join(roots, "node", "left").withColumn("root", F.coalesce("found", "node"))
     left = cut(pairs_of(rooted, False).join(tried, ["a", "b"], "left_anti"), "left-pairs")
     links = cut(links.unionByName(_verified(docs, distinct, left, shingle)), "near-links")
-    release(spark)
     named = distinct.select("node", "rep").join(components(links), "node", "left").select(F.coalesce("root", "node").alias("root"), "rep")
     keep = named.groupBy("root").agg(F.min("rep").alias("doc_id")).where("doc_id is not null").select("doc_id").distinct()
     return docs.join(cut(keep, "kept"), "doc_id", "left_semi").select(docs.columns).unionByName(docs.where("doc_id is null"))

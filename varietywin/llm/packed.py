@@ -59,11 +59,12 @@ def numbered(docs: DataFrame) -> DataFrame:
 
 def shard_of(doc_id: str, variant: str, shards: int) -> F.Column:
     """The shard of a document; shard_numbers gives the same in numpy."""
-    return F.pmod(F.coalesce(F.col(doc_id), F.lit(NULL_ID)) + F.col(variant), F.lit(shards)).cast("int")
+    first = F.pmod(F.coalesce(F.col(doc_id), F.lit(NULL_ID)), F.lit(shards))
+    return F.pmod(first + F.pmod(F.col(variant), F.lit(shards)), F.lit(shards)).cast("int")  # no sum of two long numbers
 
 
 def shard_numbers(doc_ids: np.ndarray, variants: np.ndarray, shards: int) -> np.ndarray:
-    return np.mod(doc_ids + variants, shards)
+    return np.mod(np.mod(doc_ids, shards) + np.mod(variants, shards), shards)
 
 
 def by_shard(docs: DataFrame, answers: DataFrame, shards: int, run, schema: str) -> DataFrame:
@@ -72,8 +73,14 @@ def by_shard(docs: DataFrame, answers: DataFrame, shards: int, run, schema: str)
     return left.cogroup(answers.groupBy("shard")).applyInArrow(run, schema)
 
 
-def parts(spark) -> int:
-    return int(spark.conf.get("spark.sql.shuffle.partitions"))
+#: Bytes of text that one part should stand for.
+PART_BYTES = 64_000_000
+
+
+def parts(docs: DataFrame) -> int:
+    """Buckets, and shards, for a corpus: as many as its bytes ask for, and no fewer than shuffles have partitions."""
+    total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    return max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-total // PART_BYTES))
 
 
 def table(schema: list[tuple[str, pa.DataType]], columns: list[list]) -> pa.Table:

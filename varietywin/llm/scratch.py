@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -9,10 +10,17 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame, SparkSession
 
 
+#: Runtime setting by which Spark drops the shuffle files of a query as soon as it ends.
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named by spark.checkpoint.dir; a temporary one only where that is unset (tests)."""
+    """The folder named by spark.checkpoint.dir; one of this machine only where that is unset and all runs on this machine."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        master = spark.conf.get("spark.master", "")
+        if not re.fullmatch(r"local(\[[^\]]*\])?", master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         base = tempfile.mkdtemp(prefix="varietywin-")
         spark.conf.set("spark.checkpoint.dir", base)
     return f"{base.rstrip('/')}/varietywin"
@@ -23,10 +31,18 @@ def new_path(spark: SparkSession, name: str) -> str:
 
 
 def cut(df: DataFrame, name: str) -> DataFrame:
-    """Write df as Parquet in the shared folder and read it back: a lost executor costs no recomputation."""
-    path = new_path(df.sparkSession, name)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    """Write df as Parquet in the shared folder and read it back: a lost executor costs no recomputation.
+
+    The shuffle files of the write go when it ends.
+    """
+    spark = df.sparkSession
+    path, before = new_path(spark, name), spark.conf.get(_CLEANUP, None)
+    spark.conf.set(_CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.unset(_CLEANUP) if before is None else spark.conf.set(_CLEANUP, before)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def text_slices(texts: list[str | None], most_chars: int = 4_000_000) -> Iterator[tuple[int, int]]:
@@ -40,13 +56,3 @@ def text_slices(texts: list[str | None], most_chars: int = 4_000_000) -> Iterato
     if lo < len(texts):
         yield lo, len(texts)
 
-
-def release(spark: SparkSession) -> None:
-    """Let Spark drop the shuffle files of plans that nobody holds any more; it does so when the driver collects garbage."""
-    import gc
-    import time
-
-    for _ in range(2):  # the second round finds what the first one's objects held
-        gc.collect()
-        spark.sparkContext._jvm.System.gc()
-        time.sleep(0.3)

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from varietywin.llm import packed
-from varietywin.llm.scratch import cut, release, text_slices
+from varietywin.llm.scratch import cut, text_slices
 from varietywin.llm.word_memo import forget
 
 _FACTORS = (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93)
@@ -174,7 +174,7 @@ def _columns(docs: pa.Table) -> tuple[list, list, list]:
 def _repeated_windows(docs: DataFrame, window: int) -> tuple[DataFrame, int]:
     """Answers (by shard) with the places of every window that also starts in a document with a smaller doc_id."""
     spark, block = docs.sparkSession, (window + 1) // 2
-    buckets = shards = packed.parts(spark)
+    buckets = shards = packed.parts(docs)
 
     def probe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         forget()
@@ -203,10 +203,8 @@ def _repeated_windows(docs: DataFrame, window: int) -> tuple[DataFrame, int]:
 
     hits = docs.mapInArrow(probe, _MESSAGE_SCHEMA).groupBy("bucket").applyInArrow(lambda t: _hits(t, block, shards), _ANSWER_SCHEMA)
     hits = cut(hits, "hits")
-    release(spark)
     opened = packed.by_shard(docs, hits, shards, open_windows, _MESSAGE_SCHEMA)
     repeats = cut(opened.groupBy("bucket").applyInArrow(lambda t: _repeats(t, shards), _ANSWER_SCHEMA), "repeats")
-    release(spark)
     return repeats, shards
 
 
