@@ -5,8 +5,9 @@ of up to SMALL shingles, and no pair is missed by them. Larger sets, and small o
 hashes under as many mixes as keys: two sets at the limit share none of them once in DEN ** KEYS pairs (4e-9), and the
 keys of a document do not grow with its length. Rows under one key are compared by size and, bit-sliced, by SimHash fingerprint: a radius of
 26 of 64 bits is five standard deviations beyond what sets at the limit differ by. Every candidate is then verified by
-the exact sizes of both sets' meet and union. First a chain of candidates a key is verified; then all candidates
-between documents not linked by those, so that a large group of copies never brings all its pairs.
+the exact sizes of both sets' meet and union. First a chain of candidates a key is verified. Then rows that have a
+candidate outside their component bring their sets to the key, which counts all meets at once as a product of incidence
+matrices and gives a spanning set of links: no group, linked or only similar, ever brings its pairs as rows.
 """
 
 from __future__ import annotations
@@ -120,10 +121,10 @@ def close(fps: np.ndarray, radius: int, may: Callable[[int], np.ndarray]) -> Ite
         yield s, _ones(alive)
 
 
-def _pairs(columns: list[np.ndarray], run: np.ndarray, radius: int, chain: bool) -> list[tuple[int, int]]:
-    """Candidates among rows of equal, consecutive run numbers: a spanning set, or all whose roots differ."""
+def _found(columns: list[np.ndarray], run: np.ndarray, radius: int) -> Iterator[tuple[int, list[int]]]:
+    """(s, places i): rows i and i + s are candidates, of equal, consecutive run numbers and different roots."""
     fps, sizes, roots = columns
-    sizes, found, sets = sizes.astype(np.int64), [], _Sets(len(fps))
+    sizes = sizes.astype(np.int64)
 
     def may(s: int) -> np.ndarray | None:
         same = run[s:] == run[:-s]
@@ -132,34 +133,28 @@ def _pairs(columns: list[np.ndarray], run: np.ndarray, radius: int, chain: bool)
         a, b = sizes[s:], sizes[:-s]
         return same & (DEN * np.minimum(a, b) >= NUM * np.maximum(a, b)) & (roots[s:] != roots[:-s])
 
-    for s, places in close(fps, radius, may):
-        found += [(i, i + s) for i in places if not chain or sets.join(i, i + s)]
-    return found
+    return close(fps, radius, may)
 
 
-def _candidates(batches: Iterator[pa.RecordBatch], radius: int, chain: bool) -> Iterator[pa.RecordBatch]:
-    """Batches sorted by (token, cell). A run is held whole (2 CHUNK rows at most)."""
+def _over_runs(batches: Iterator[pa.RecordBatch], radius: int, judge: Callable[[pa.Table, Iterator], pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """judge(rows, [(places, candidates among them)]) of batches sorted by (token, cell). A run is held whole (2 CHUNK rows at most)."""
     rest = None
 
-    def judge(table: pa.Table) -> pa.RecordBatch:
-        token, cell, node, fp, n, root = (table.column(k).to_numpy() for k in range(6))
+    def parts(table: pa.Table) -> Iterator[tuple[np.ndarray, Iterator]]:
+        token, cell, _, fp, n, root = (table.column(k).to_numpy() for k in range(6))
         new = np.ones(len(token), bool)
         new[1:] = (token[1:] != token[:-1]) | (cell[1:] != cell[:-1])
         first = np.flatnonzero(new)
         count = np.diff(np.append(first, len(token)))
         mixed = np.minimum.reduceat(root, first) != np.maximum.reduceat(root, first)  # a run of one root has nothing to find
-        run, pairs = np.cumsum(new) - 1, []
+        run = np.cumsum(new) - 1
+        own = lambda part: (part, _found([fp[part], n[part], root[part]], run[part], radius))
         for lo, hi in ((2, 8), (9, 64)):  # runs of like length go together, so that shifts touch only rows that need them
             at = np.flatnonzero(((count >= lo) & (count <= hi) & mixed)[run])
             for k in range(0, len(at), 1 << 16):
-                part = at[k : k + (1 << 16) + hi]
-                pairs += [(part[i], part[j]) for i, j in _pairs([fp[part], n[part], root[part]], run[part], radius, chain)]
+                yield own(at[k : k + (1 << 16) + hi])
         for r in np.flatnonzero((count > 64) & mixed).tolist():
-            part = np.arange(first[r], first[r] + count[r])
-            pairs += [(part[i], part[j]) for i, j in _pairs([fp[part], n[part], root[part]], run[part], radius, chain)]
-        i, j = np.array(pairs, np.int64).reshape(-1, 2).T
-        a, b = np.minimum(node[i], node[j]), np.maximum(node[i], node[j])
-        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
+            yield own(np.arange(first[r], first[r] + count[r]))
 
     for batch in batches:
         if not batch.num_rows:
@@ -169,10 +164,68 @@ def _candidates(batches: Iterator[pa.RecordBatch], radius: int, chain: bool) ->
         token, cell = rest.column(0).to_numpy(), rest.column(1).to_numpy()
         last = int(np.flatnonzero((token != token[-1]) | (cell != cell[-1]))[-1]) + 1 if (token[0], cell[0]) != (token[-1], cell[-1]) else 0
         if last:
-            yield judge(rest.slice(0, last))
+            head = rest.slice(0, last)
+            yield judge(head, parts(head))
             rest = rest.slice(last).combine_chunks()
     if rest is not None and len(rest):
-        yield judge(rest)
+        yield judge(rest, parts(rest))
+
+
+def _chained(rows: pa.Table, parts: Iterator) -> pa.RecordBatch:
+    """A spanning set of the candidates of every run."""
+    node, pairs = rows.column(2).to_numpy(), []
+    for part, found in parts:
+        sets = _Sets(len(part))
+        pairs += [(part[i], part[i + s]) for s, places in found for i in places if sets.join(i, i + s)]
+    i, j = np.array(pairs, np.int64).reshape(-1, 2).T
+    a, b = np.minimum(node[i], node[j]), np.maximum(node[i], node[j])
+    return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
+
+
+def _open_rows(rows: pa.Table, parts: Iterator) -> pa.RecordBatch:
+    """Rows that have a candidate of another root in their run, once each."""
+    marked = np.zeros(len(rows), bool)
+    for part, found in parts:
+        for s, places in found:
+            at = np.asarray(places, np.int64)
+            marked[part[at]] = marked[part[at + s]] = True
+    chosen = np.flatnonzero(marked)
+    return pa.RecordBatch.from_arrays([rows.column(k).combine_chunks().take(pa.array(chosen)) for k in (0, 1, 2, 5)], ["token", "cell", "node", "root"])
+
+
+#: Cells of a dense incidence block.
+DENSE = 1 << 24
+
+
+def _spanned(rows: pa.Table) -> pa.Table:
+    """Links (a, b) that span the components of near copies among the sets of one run."""
+    node, lists = rows["node"].to_numpy(), rows["tokens"].combine_chunks()
+    sizes = np.diff(lists.offsets.to_numpy()).astype(np.int64)
+    r = len(node)
+    owner, token = np.repeat(np.arange(r), sizes), lists.flatten().to_numpy()
+    _, column, times = np.unique(token, return_inverse=True, return_counts=True)
+    shared = times[column] > 1
+    column = (np.cumsum(times > 1) - 1)[column[shared]]
+    by = np.argsort(column, kind="stable")
+    owner, column = owner[shared][by], column[by]
+    linked, width = np.zeros((r, r), bool), max(64, DENSE // r)
+    for lo in range(0, r, max(1, DENSE // r)):
+        hi = min(r, lo + max(1, DENSE // r))
+        meet = np.zeros((hi - lo, r), np.float32)
+        for first in range(0, int(column[-1]) + 1 if len(column) else 0, width):
+            a, b = np.searchsorted(column, [first, first + width])
+            block = np.zeros((r, width), np.float32)
+            block[owner[a:b], column[a:b] - first] = 1
+            meet += block[lo:hi] @ block.T
+        # Sizes are below 2 ** 24 / NUM, so that these sums are exact.
+        linked[lo:hi] = (DEN + NUM) * meet >= NUM * (sizes[lo:hi, None] + sizes[None]).astype(np.float64)
+    label, before = np.arange(r), None
+    while before is None or (label != before).any():
+        before = label
+        label = np.array([before[linked[i]].min(initial=before[i]) for i in range(r)])
+        label = label[label]
+    other = np.flatnonzero(label != np.arange(r))
+    return pa.table({"a": pa.array(node[label[other]]), "b": pa.array(node[other])})
 
 
 def _keyed(distinct: DataFrame) -> DataFrame:
@@ -187,13 +240,18 @@ def _keyed(distinct: DataFrame) -> DataFrame:
     return rows.select("token", F.explode(cells).alias("cell"), "node", "fp", "n")
 
 
-def _verified(docs: DataFrame, distinct: DataFrame, pairs: DataFrame, shingle: int) -> DataFrame:
-    """The pairs whose sets are at NUM / DEN or more. Sets are made again, of documents with a candidate only."""
-    nodes = cut(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "candidate-nodes")
+def _sets_of(docs: DataFrame, distinct: DataFrame, nodes: DataFrame, shingle: int) -> DataFrame:
+    """(node, tokens) of the nodes, made again from their documents alone."""
+    nodes = cut(nodes, "candidate-nodes")
     ids = distinct.join(nodes, "node").select(F.col("rep").alias("doc_id")).distinct()
     some = docs.join(ids, "doc_id", "left_semi").select("doc_id", "text").unionByName(docs.where("doc_id is null").select("doc_id", "text"))
     sets = _sets(some, shingle, False).select("node", "tokens").join(nodes, "node", "left_semi")
-    sets = cut(sets.dropDuplicates(["node"]), "candidate-sets")
+    return cut(sets.dropDuplicates(["node"]), "candidate-sets")
+
+
+def _verified(docs: DataFrame, distinct: DataFrame, pairs: DataFrame, shingle: int) -> DataFrame:
+    """The pairs whose sets are at NUM / DEN or more."""
+    sets = _sets_of(docs, distinct, pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), shingle)
     both = pairs.join(sets.select(F.col("node").alias("a"), F.col("tokens").alias("x")), "a").join(sets.select(F.col("node").alias("b"), F.col("tokens").alias("y")), "b")
     meet = F.size(F.array_intersect("x", "y"))
     return both.where(DEN * meet >= NUM * (F.size("x") + F.size("y") - meet)).select("a", "b")
@@ -209,16 +267,18 @@ def near_dedup(docs: DataFrame, radius: int = RADIUS, shingle: int = SHINGLE) ->
     distinct = cut(rows.groupBy("node").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("tokens").alias("tokens")), "distinct-sets")
     keyed = cut(_keyed(distinct), "keyed")
 
-    def pairs_of(rooted: DataFrame, chain: bool) -> DataFrame:
+    def over(rooted: DataFrame, judge: Callable, schema: str) -> DataFrame:
         rooted = rooted.select("token", "cell", "node", "fp", "n", "root").repartition("token", "cell").sortWithinPartitions("token", "cell")
-        return rooted.mapInArrow(lambda batches: _candidates(batches, radius, chain), "a bigint, b bigint").distinct()
+        return rooted.mapInArrow(lambda batches: _over_runs(batches, radius, judge), schema)
 
-    tried = cut(pairs_of(keyed.withColumn("root", F.col("node")), True), "chained")
+    tried = cut(over(keyed.withColumn("root", F.col("node")), _chained, "a bigint, b bigint").distinct(), "chained")
     links = cut(_verified(docs, distinct, tried, shingle), "near-links")
     roots = components(links).withColumnRenamed("root", "found")
     rooted = keyed.join(roots, "node", "left").withColumn("root", F.coalesce("found", "node"))
-    left = cut(pairs_of(rooted, False).join(tried, ["a", "b"], "left_anti"), "left-pairs")
-    links = cut(links.unionByName(_verified(docs, distinct, left, shingle)), "near-links")
+    left = cut(over(rooted, _open_rows, "token bigint, cell int, node bigint, root bigint"), "open-rows")
+    sets = _sets_of(docs, distinct, left.select("node").distinct(), shingle)
+    more = left.join(sets, "node").groupBy("token", "cell").applyInArrow(_spanned, "a bigint, b bigint")
+    links = cut(links.unionByName(more.distinct()), "near-links")
     named = distinct.select("node", "rep").join(components(links), "node", "left").select(F.coalesce("root", "node").alias("root"), "rep")
     keep = named.groupBy("root").agg(F.min("rep").alias("doc_id")).where("doc_id is not null").select("doc_id").distinct()
     return docs.join(cut(keep, "kept"), "doc_id", "left_semi").select(docs.columns).unionByName(docs.where("doc_id is null"))
