@@ -2,7 +2,7 @@
 
 Two such sets share one of the first n - ceil(n * NUM / DEN) + 1 shingles in hash order: those are the block keys of sets
 of up to SMALL shingles, and no pair is missed by them. Larger sets, and small ones within their reach, have KEYS least
-hashes under as many mixes as keys: two sets at the limit share none of them once in DEN ** KEYS pairs (4e-9), and the
+hashes under as many mixes as keys: two sets at the limit share none of them once in DEN ** KEYS (2.4e8) pairs, and the
 keys of a document do not grow with its length. Rows under one key are compared by size and, bit-sliced, by SimHash fingerprint: a radius of
 26 of 64 bits is five standard deviations beyond what sets at the limit differ by. Every candidate is then verified by
 the exact sizes of both sets' meet and union. First a chain of candidates a key is verified. Then rows that have a
