@@ -54,7 +54,7 @@ def run(experiment: str, name: str, poi: DataFrame, spec: SearchSpec, method: st
 
 def by_dataset(spark: SparkSession, sf_dir: str, repeats: int = 10) -> Iterator[tuple]:
     """Time of every method on every data set."""
-    for name in ("city", "clustered", "orders", "events"):
+    for name in ("orders", "events", "city", "clustered"):
         for method in TIMED:
             yield run("E2", name, dataset(spark, sf_dir, name), spec_for(name), method, repeats)
 
