@@ -174,7 +174,7 @@ def test_closed_axis(spark):
 def test_degrees_and_other_metrics(spark):
     points = [(k, (k * 37 % 100) / 10, (k * 53 % 90) / 10, "AB"[k % 2]) for k in range(60)]
     poi = spark.createDataFrame(points, "id bigint, x double, y double, cat string")
-    for metric, delta in (("haversine", 150_000.0), ("manhattan", 0.6), ("chebyshev", 0.5)):
+    for metric, delta in (("haversine", 150_000.0), ("manhattan", 1.6), ("chebyshev", 1.1)):
         spec = SearchSpec(1.5, 1.0, Closeness(delta), Score(metric=metric), n_labels=2)
         want = keys(methods.brute_force(poi, spec))
         assert want and keys(methods.striped(poi, spec)) == keys(methods.early_filter(poi, spec)) == want, metric

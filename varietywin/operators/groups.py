@@ -68,8 +68,11 @@ def contents(anchored: DataFrame, a: float, b: float) -> DataFrame:
 
 def maximal(groups: DataFrame, a: float, b: float) -> DataFrame:
     """Groups that no other point can join."""
-    slack = F.filter("nbh", lambda p: geometry.in_box(p["x"], p["y"], F.col("x_hi") - a, F.col("x_lo") + a, F.col("y_hi") - b, F.col("y_lo") + b))
-    return groups.where(F.size(slack) == F.col("n_objects"))
+    def joins(p: Column) -> Column:
+        slack = geometry.in_box(p["x"], p["y"], F.col("x_hi") - a, F.col("x_lo") + a, F.col("y_hi") - b, F.col("y_lo") + b)
+        return slack & ~geometry.in_box(p["x"], p["y"], F.col("x_lo"), F.col("x_hi"), F.col("y_lo"), F.col("y_hi"))
+
+    return groups.where(~F.exists("nbh", joins))
 
 
 def maximal_groups(poi: DataFrame, a: float, b: float) -> DataFrame:
