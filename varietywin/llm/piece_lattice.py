@@ -24,7 +24,7 @@ from varietywin.llm.scratch import text_slices
 
 MARK = "▁"
 _UNKNOWN_PENALTY = 10.0
-RESULT_SCHEMA = "doc_id bigint, rank int, n_pieces bigint, score double, ids_crc32 bigint"
+RESULT_SCHEMA = "doc_id bigint, rank int, n_pieces bigint, score double, ids_crc32 bigint, ids binary"
 Ranked = list[tuple[float, bytes]]
 _NEVER = float("inf")
 
@@ -209,7 +209,7 @@ def piece_model(path: str) -> PieceModel:
 
 
 def encode_n_best(docs: DataFrame, model_path: str, n: int = 4) -> DataFrame:
-    """doc_id, rank (from 1), n_pieces, score, ids_crc32 (little-endian unsigned 32-bit ids) for the n best of each text.
+    """doc_id, rank (from 1), n_pieces, score, ids_crc32 and ids (little-endian unsigned 32-bit) for the n best of each text.
 
     Null texts are empty; an empty text has one segmentation. Texts with fewer than n segmentations give what they
     have. Repeated rows each give theirs; extra columns are ignored.
@@ -221,8 +221,8 @@ def encode_n_best(docs: DataFrame, model_path: str, n: int = 4) -> DataFrame:
         for batch in batches:
             ids, texts = (batch.column(k).to_pylist() for k in range(2))
             for lo, hi in text_slices(texts):
-                rows = [(d, rank, len(x) // 4, s, zlib.crc32(x)) for d, t in zip(ids[lo:hi], texts[lo:hi]) for rank, (s, x) in enumerate(model.n_best(t or "", n), 1)]
-                kinds = (pa.int64(), pa.int32(), pa.int64(), pa.float64(), pa.int64())
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], ["doc_id", "rank", "n_pieces", "score", "ids_crc32"])
+                rows = [(d, rank, len(x) // 4, s, zlib.crc32(x), x) for d, t in zip(ids[lo:hi], texts[lo:hi]) for rank, (s, x) in enumerate(model.n_best(t or "", n), 1)]
+                kinds = (pa.int64(), pa.int32(), pa.int64(), pa.float64(), pa.int64(), pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], ["doc_id", "rank", "n_pieces", "score", "ids_crc32", "ids"])
 
     return docs.select("doc_id", "text").mapInArrow(run, RESULT_SCHEMA)
