@@ -1,7 +1,10 @@
 """Pages whose attributes only look like noise."""
 
+from random import Random
+
 import pytest
 
+from varietywin.llm import wrapper_induction
 from varietywin.llm.wrapper_induction import extract
 
 LINES = ["Heading", "Some words and a link in a paragraph.", "More words."]
@@ -109,3 +112,40 @@ def test_single_pages(page, want):
 def test_large_page():
     page = "<article>" + "<p>some words in a paragraph</p><h2>x</h2>" * 30_000 + "</article>"
     assert extract([page, None, page])[0].count("\n\n") == 59_999
+
+
+class _Plain:
+    def __init__(self, label, *kids):
+        self.label, self.kids = label, list(kids)
+
+
+def test_wide_lists_of_children_get_the_best_match():
+    left = _Plain("body", _Plain("x"), *(_Plain(c) for _ in range(300) for c in "pq"))
+    right = _Plain("body", *(_Plain(c) for _ in range(300) for c in "pq"), _Plain("x"))
+    size, pairs = wrapper_induction.tree_match(left, right)
+    assert size == len(pairs) == 601 and all(a.label == b.label for a, b in pairs)
+    number = {id(k): i for node in (left, right) for i, k in enumerate(node.kids)}
+    assert sorted((number[id(a)], number[id(b)]) for a, b in pairs[1:]) == [(k + 1, k) for k in range(600)]
+
+
+def _random_tree(random, depth):
+    kids = [_random_tree(random, depth - 1) for _ in range(random.randrange(6))] if depth else []
+    return _Plain(random.choice("ab"), *kids)
+
+
+def _plain_size(a, b):
+    if a.label != b.label:
+        return 0
+    best = [[0] * (len(b.kids) + 1) for _ in range(len(a.kids) + 1)]
+    for i, u in enumerate(a.kids):
+        for j, v in enumerate(b.kids):
+            best[i + 1][j + 1] = max(best[i][j + 1], best[i + 1][j], best[i][j] + _plain_size(u, v))
+    return best[-1][-1] + 1
+
+
+def test_tree_match_is_the_best():
+    random = Random(7)
+    for _ in range(60):
+        a, b = (_Plain("root", *(_random_tree(random, 2) for _ in range(random.randrange(9)))) for _ in range(2))
+        size, pairs = wrapper_induction.tree_match(a, b)
+        assert size == len(pairs) == _plain_size(a, b)

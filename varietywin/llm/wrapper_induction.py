@@ -15,9 +15,11 @@ its own, so that a large host is no single task.
 from __future__ import annotations
 
 import html as html_entities
+import math
 import re
 from collections import Counter, defaultdict
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -31,8 +33,8 @@ CONSTANT_SHARE, CONSTANT_PAGES = 0.5, 4
 HINT, FEW, HINT_FEW = 2.0, 8, 32.0
 #: A slot is made of links from this share of its characters on.
 LINK_SHARE = 0.6
-#: Lists of children whose product is larger are matched in order of first fit.
-WIDE = 1 << 18
+#: Cells of rows of weights that an alignment holds at a time.
+ROW_CELLS = 1 << 22
 #: Texts from this length on tell copies of one article.
 LONG = 40
 RESULT_SCHEMA = "page_id bigint, url string, text string, n_chars bigint"
@@ -203,60 +205,143 @@ class TemplateNode:
         self.label, self.kids, self.number = label, [], number
 
 
-def _aligned(left: list, right: list, size) -> tuple[int, list[tuple[int, int]]]:
-    """The best order-preserving match of two lists of children; size(i, j) is 0 where labels differ."""
-    m, n = len(left), len(right)
-    if m * n > WIDE:
-        total, pairs, j = 0, [], 0
-        for i, kid in enumerate(left):
-            at = next((k for k in range(j, n) if right[k].label == kid.label), None)
+class _Shapes:
+    """Subtrees by number, one for all that are equal: label, numbers of the children, nodes and height of each."""
+
+    def __init__(self):
+        self.label, self.kids, self.nodes, self.height = [], [], [], []
+        self._known: dict[tuple, int] = {}
+
+    def numbered(self, root) -> dict[int, int]:
+        """Number of every node's subtree, by the node's id."""
+        order, out = [root], {}
+        for node in order:
+            order.extend(node.kids)
+        for node in reversed(order):
+            kids = tuple(out[id(k)] for k in node.kids)
+            number = self._known.setdefault((node.label, kids), len(self.label))
+            if number == len(self.label):
+                self.label.append(node.label)
+                self.kids.append(kids)
+                self.nodes.append(1 + sum(self.nodes[k] for k in kids))
+                self.height.append(1 + max((self.height[k] for k in kids), default=0))
+            out[id(node)] = number
+        return out
+
+    def open(self, p: int, q: int) -> bool:
+        """Whether the size of the match of two subtrees with one label is to be found out."""
+        return p != q and bool(self.kids[p]) and bool(self.kids[q])
+
+
+class _Alignment:
+    """The best order-preserving match of two lists of subtrees; size(p, q) is asked for equal labels only.
+
+    Of the table of best sums by (left, right) children, rows stay at root distance, and those between are made again on
+    the way back, so that wide lists need little memory.
+    """
+
+    def __init__(self, left: tuple[int, ...], right: tuple[int, ...], shapes: _Shapes, size):
+        self.left, self.right, self.size, self.label = left, right, size, shapes.label
+        self._rows: dict[int, np.ndarray] = {}
+        places: dict[str, list[int]] = defaultdict(list)
+        for j, q in enumerate(right):
+            places[shapes.label[q]].append(j)
+        self._places = {label: np.array(at) for label, at in places.items()}
+        self._step = math.isqrt(len(left)) + 1
+
+    def _weights(self, i: int) -> np.ndarray:
+        p = self.left[i]
+        if p not in self._rows:
+            if len(self._rows) * len(self.right) > ROW_CELLS:
+                self._rows.clear()
+            row, at = np.zeros(len(self.right), np.int32), self._places.get(self.label[p])
             if at is not None:
-                pairs.append((i, at))
-                total, j = total + size(i, at), at + 1
-        return total, pairs
-    best = [[0] * (n + 1) for _ in range(m + 1)]
-    for i in range(1, m + 1):
-        for j in range(1, n + 1):
-            best[i][j] = max(best[i - 1][j], best[i][j - 1], best[i - 1][j - 1] + size(i - 1, j - 1))
-    pairs, i, j = [], m, n
-    while i and j:
-        own = size(i - 1, j - 1)
-        if own and best[i][j] == best[i - 1][j - 1] + own:
-            i, j = i - 1, j - 1
-            pairs.append((i, j))
-        elif best[i][j] == best[i - 1][j]:
-            i -= 1
-        else:
-            j -= 1
-    return best[m][n], pairs
+                row[at] = [self.size(p, self.right[j]) for j in at.tolist()]
+            self._rows[p] = row
+        return self._rows[p]
+
+    def _next(self, row: np.ndarray, i: int) -> np.ndarray:
+        out = np.zeros_like(row)
+        np.maximum.accumulate(np.maximum(row[1:], row[:-1] + self._weights(i)), out=out[1:])
+        return out
+
+    def total(self) -> int:
+        row = np.zeros(len(self.right) + 1, np.int32)
+        for i in range(len(self.left)):
+            row = self._next(row, i)
+        return int(row[-1])
+
+    def pairs(self) -> list[tuple[int, int]]:
+        """Matched places, from the last back."""
+        row, kept = np.zeros(len(self.right) + 1, np.int32), []
+        for i in range(len(self.left)):
+            if i % self._step == 0:
+                kept.append(row)
+            row = self._next(row, i)
+        out, i, j = [], len(self.left), len(self.right)
+        first, rows = i, []  # rows of the table from first on
+        while i and j:
+            if i <= first:
+                first = (i - 1) // self._step * self._step
+                rows = [kept[first // self._step]]
+                while first + len(rows) <= i:
+                    rows.append(self._next(rows[-1], first + len(rows) - 1))
+            best, above, own = rows[i - first][j], rows[i - 1 - first], self._weights(i - 1)[j - 1]
+            if own and best == above[j - 1] + own:
+                i, j = i - 1, j - 1
+                out.append((i, j))
+            elif best == above[j]:
+                i -= 1
+            else:
+                j -= 1
+        return out
 
 
 def tree_match(a, b) -> tuple[int, list[tuple]]:
     """Simple tree matching: (size of the largest order-preserving match of two trees with equal roots, matched pairs).
 
-    Pairs of nodes with equal labels and matched places are listed from the roots down and measured from the last back.
+    Sizes are found by pair of different subtrees, the lower ones first, so that records that repeat cost nothing more.
+    Pairs of nodes are listed from the roots down.
     """
     if a.label != b.label:
         return 0, []
-    met, at = [(a, b)], 0
-    while at < len(met):
-        x, y = met[at]
-        at += 1
-        if len(x.kids) * len(y.kids) > WIDE:
-            met += [(x.kids[i], y.kids[j]) for i, j in _aligned(x.kids, y.kids, lambda i, j: 1)[1]]  # noqa: B023
-        else:
-            met += [(u, v) for u in x.kids for v in y.kids if u.label == v.label]
+    shapes = _Shapes()
+    mine, other = shapes.numbered(a), shapes.numbered(b)
+    met = [(mine[id(a)], other[id(b)])]
+    seen = set(met)
+    for p, q in met:
+        if not shapes.open(p, q):
+            continue
+        named: dict[str, list[int]] = defaultdict(list)
+        for v in set(shapes.kids[q]):
+            named[shapes.label[v]].append(v)
+        for u in set(shapes.kids[p]):
+            fresh = [(u, v) for v in named.get(shapes.label[u], ()) if (u, v) not in seen and shapes.open(u, v)]
+            seen.update(fresh)
+            met += fresh
     sizes: dict[tuple[int, int], int] = {}
-    chosen: dict[tuple[int, int], list[tuple[int, int]]] = {}
-    for x, y in reversed(met):
-        total, pairs = _aligned(x.kids, y.kids, lambda i, j: sizes.get((id(x.kids[i]), id(y.kids[j])), 0))  # noqa: B023
-        sizes[id(x), id(y)], chosen[id(x), id(y)] = total + 1, pairs
-    matched, at = [(a, b)], 0
-    while at < len(matched):
-        x, y = matched[at]
-        at += 1
-        matched += [(x.kids[i], y.kids[j]) for i, j in chosen[id(x), id(y)]]
-    return sizes[id(a), id(b)], matched
+
+    def size(p: int, q: int) -> int:
+        if p == q:
+            return shapes.nodes[p]
+        return sizes.get((p, q), 1)  # one of them has no children
+
+    def aligned(p: int, q: int) -> _Alignment:
+        return _Alignment(shapes.kids[p], shapes.kids[q], shapes, size)
+
+    for p, q in sorted(met, key=lambda m: shapes.height[m[0]]):
+        if shapes.open(p, q):
+            sizes[p, q] = aligned(p, q).total() + 1
+    matched, chosen = [(a, b)], {}
+    for x, y in matched:
+        p, q = mine[id(x)], other[id(y)]
+        if p == q:
+            matched += reversed(list(zip(x.kids, y.kids)))
+        elif shapes.open(p, q):
+            if (p, q) not in chosen:
+                chosen[p, q] = aligned(p, q).pairs()
+            matched += [(x.kids[i], y.kids[j]) for i, j in chosen[p, q]]
+    return size(*met[0]), matched
 
 
 class Template:
