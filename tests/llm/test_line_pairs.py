@@ -1,8 +1,11 @@
 """The exact way behind the offered partners, inside one bucket."""
 
+import timeit
+
 import numpy as np
 
 from varietywin.llm import line_join as lj
+from varietywin.llm import packed
 
 
 def _asks(rows):
@@ -32,3 +35,19 @@ def test_pairs_of_equal_number_are_verified_apart():
     table = lj._pack(same, columns, lj._VERIFY_SCHEMA.removesuffix(", words binary")).append_column("words", [[b"".join(words)]])
     got = lj._open(lj._verify(table, 1), "doc_ids", "later")
     assert dict(zip(got["doc_ids"].tolist(), got["later"].tolist())) == {3: 1, 4: 0}
+
+
+def test_planes_keep_their_layout_and_take_no_more_than_a_copy():
+    values = np.random.default_rng(1).integers(0, 1 << 40, 200_000).astype("<u8")
+    view = values.view(np.uint8).reshape(-1, 8).T
+    assert packed.planes(values) == view.tobytes()
+    for kind in ("<u8", "<i4", "u1"):
+        some = values[:1000].astype(kind)
+        assert (packed.from_planes(packed.planes(some), kind) == some).all() and not len(packed.from_planes(b"", kind))
+
+    def least(f, *args):
+        return min(timeit.repeat(lambda: f(*args), number=1, repeat=7))
+
+    assert least(packed.planes, values) < 4 * least(lambda: np.ascontiguousarray(view).tobytes())
+    raw = packed.planes(values)
+    assert least(packed.from_planes, raw, "<u8") < 5 * least(lambda: np.ascontiguousarray(view).tobytes())
