@@ -51,3 +51,18 @@ def test_planes_keep_their_layout_and_take_no_more_than_a_copy():
     assert least(packed.planes, values) < 4 * least(lambda: np.ascontiguousarray(view).tobytes())
     raw = packed.planes(values)
     assert least(packed.from_planes, raw, "<u8") < 5 * least(lambda: np.ascontiguousarray(view).tobytes())
+
+
+def test_suffixes_are_sorted_by_several_symbols_at_first(monkeypatch):
+    from varietywin.llm import suffix_bwt
+
+    sorts = []
+    argsort = np.argsort
+    monkeypatch.setattr(suffix_bwt.np, "argsort", lambda *a, **b: sorts.append(1) or argsort(*a, **b))
+    symbols = np.array([a for x in range(8) for y in range(8) for a in (x, y, 8 + x)], np.int64)  # no six of them come twice
+    order, rank = suffix_bwt.suffix_array(symbols)
+    assert len(sorts) == 1
+    assert order.tolist() == sorted(range(len(symbols)), key=lambda i: symbols[i:].tolist()) and (rank[order] == np.arange(len(symbols))).all()
+    for n in (1, 2, 5, 40):
+        few = np.random.default_rng(n).integers(0, 2, n).astype(np.int64)
+        assert suffix_bwt.suffix_array(few)[0].tolist() == sorted(range(n), key=lambda i: few[i:].tolist())

@@ -11,17 +11,25 @@ import numpy as np
 
 
 def suffix_array(symbols: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(suffix array, its inverse) by doubling; only suffixes not yet told apart are sorted again."""
+    """(suffix array, its inverse) by doubling; only suffixes not yet told apart are sorted again.
+
+    As many symbols as an integer holds are sorted at once to begin with; symbols are not negative, and the end is below all.
+    """
     n = len(symbols)
-    order = np.argsort(symbols, kind="stable")
-    sorted_ = symbols[order]
+    bits = int(symbols.max(initial=0) + 1).bit_length()
+    packed, wide = symbols + 1, max(1, min(63 // bits, n))
+    for k in range(1, wide):
+        packed <<= bits
+        packed[: n - k] |= symbols[k:] + 1
+    order = np.argsort(packed)
+    sorted_ = packed[order]
     new = np.ones(n, bool)
     new[1:] = sorted_[1:] != sorted_[:-1]
     start = np.maximum.accumulate(np.where(new, np.arange(n), 0))
     rank = np.empty(n, np.int64)
     rank[order] = start
     alone = new & np.append(new[1:], True)
-    active, step = order[~alone], 1
+    active, step = order[~alone], wide
     while len(active):
         after = active + step
         second = np.where(after < n, rank[np.minimum(after, n - 1)] + 1, 0)
