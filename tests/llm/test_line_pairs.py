@@ -66,3 +66,60 @@ def test_suffixes_are_sorted_by_several_symbols_at_first(monkeypatch):
     for n in (1, 2, 5, 40):
         few = np.random.default_rng(n).integers(0, 2, n).astype(np.int64)
         assert suffix_bwt.suffix_array(few)[0].tolist() == sorted(range(n), key=lambda i: few[i:].tolist())
+
+
+def _split_hashes(texts):
+    ids = list(range(len(texts)))
+    lines = lj._Lines(ids, [0] * len(ids), texts, {})
+    ends = np.append(0, np.cumsum(lines.counts))
+    return {(int(d), int(k)): lines.hashes[ends[n] : ends[n + 1]].tolist() for n, (d, k) in enumerate(zip(lines.key["doc_ids"], lines.key["lines"]))}
+
+
+def test_words_of_a_slice_are_hashed_as_split_has_them():
+    texts = [None, "", "\n", "a b\n\n  \x0b\nc\td", "\x1c x\x00 x\u2028y\r\n", "e", "12345678 123456789 1234567890123456 12345678901234567 123456789 é" + "é" * 30, "last"]
+    texts += ["w" * k + " " + "w" * k for k in range(1, 40)]
+    got, of = _split_hashes(texts), {}
+    for d, text in enumerate(texts):
+        for k, line in enumerate((text or "").encode().split(b"\n")):
+            words = line.split()
+            assert len(got.pop((d, k), [])) == len(words)
+            for word, h in zip(words, _split_hashes(texts).get((d, k), [])):
+                assert of.setdefault(word, h) == h
+    assert not got and len(set(of.values())) == len(of)
+
+
+def test_words_whose_upper_hashes_collide_stay_two():
+    one = np.uint64(5 << 40)
+    hashes, counts = np.array([one, one + np.uint64(1), one, 7, 7, 9, 7], np.uint64), np.array([4, 3])
+    code, sizes = lj._distinct(hashes, counts, np.zeros(1 << lj.COUNT_BITS, np.uint8))
+    assert sizes.tolist() == [3, 2] and len(code) == 5 and (np.diff(code.astype(np.int64)) >= 0).all()
+    code, sizes = lj._distinct(hashes << np.uint64(22), counts, np.zeros(1 << lj.COUNT_BITS, np.uint8))
+    assert sizes.tolist() == [3, 2] and len(code) == 5
+
+
+def test_documents_with_an_asked_line_pass_and_few_others():
+    r = np.random.default_rng(3)
+    docs = np.append(r.integers(-(1 << 62), 1 << 62, 5000), packed.NULL_ID)
+    kinds, asked = r.integers(0, 3, len(docs)), np.append(r.random(5000) < 0.1, True)
+    for shards in (1, 7):
+        shard = packed.shard_numbers(docs, kinds, shards)
+        asks = lj._pack(shard[asked], {n: np.zeros(asked.sum(), np.int64) for n in lj._TYPES} | {"doc_ids": docs[asked], "variants": kinds[asked]}, lj._ASK_SCHEMA)
+        rows = [lj._asked_bits(asks.slice(k, 1), shards).to_pylist()[0] for k in range(asks.num_rows)]
+        got = lj._may_have({x["shard"]: np.frombuffer(x["bits"], np.uint8) for x in rows}, docs, kinds, shards)
+        assert got[asked].all() and got.sum() < asked.sum() + 20
+
+
+def test_words_cost_less_than_a_split_and_a_hash_each():
+    import xxhash
+
+    r = np.random.default_rng(4)
+    words = [f"w{k}" for k in r.integers(0, 1 << 30, 50_000)]
+    texts = ["\n".join(" ".join(words[k] for k in r.integers(0, len(words), 40)) for _ in range(50)) for _ in range(50)]
+
+    def least(f):
+        return min(timeit.repeat(f, number=1, repeat=5))
+
+    def singly():
+        return [b"".join(map(xxhash.xxh3_64_digest, set(line.split()))) for t in texts for line in t.encode().split(b"\n")]
+
+    assert least(lambda: lj._Lines([0] * 50, [0] * 50, texts, {})) < 0.8 * least(singly)
