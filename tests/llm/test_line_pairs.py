@@ -3,6 +3,7 @@
 import timeit
 
 import numpy as np
+import pyarrow as pa
 
 from varietywin.llm import line_join as lj
 from varietywin.llm import packed
@@ -109,6 +110,13 @@ def test_documents_with_an_asked_line_pass_and_few_others():
         assert got[asked].all() and got.sum() < asked.sum() + 20
 
 
+def test_slices_of_rows_hold_every_row_once():
+    for texts in ([], [None], ["a" * 9, None, "é" * 5, "", "b" * 30, "c"], ["a"] * 100):
+        got = lj._row_slices(pa.chunked_array([texts[:2], texts[2:]], pa.string()), 10)
+        assert [k for lo, hi in got for k in range(lo, hi)] == list(range(len(texts))) and all(lo < hi for lo, hi in got)
+        assert all(sum(len((t or "").encode()) for t in texts[lo : hi - 1]) <= 20 for lo, hi in got)
+
+
 def test_words_cost_less_than_a_split_and_a_hash_each():
     import xxhash
 
@@ -117,7 +125,7 @@ def test_words_cost_less_than_a_split_and_a_hash_each():
     texts = ["\n".join(" ".join(words[k] for k in r.integers(0, len(words), 40)) for _ in range(50)) for _ in range(50)]
 
     def least(f):
-        return min(timeit.repeat(f, number=1, repeat=5))
+        return min(timeit.repeat(f, number=1, repeat=15))
 
     def singly():
         return [b"".join(map(xxhash.xxh3_64_digest, set(line.split()))) for t in texts for line in t.encode().split(b"\n")]
